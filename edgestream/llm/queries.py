@@ -6,7 +6,7 @@ from edgestream import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from edgestream.llm import bpe, labelled, quality, token_files, toxicity
+from edgestream.llm import bpe, labelled, mixing, quality, token_files, toxicity
 from edgestream.session import drop_path, save, scratch, table
 
 MULTI = "byte_bpe_multi_50k.tiktoken"
@@ -39,6 +39,10 @@ def op1_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     return scored.select("doc_id", held.alias("held_out"), "score", (F.col("score") >= 0.7).cast("int").alias("predicted"))
 
 
+def op2_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return mixing.mix(table(spark, sf_dir, "documents"))
+
+
 def op5_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs, labels = table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels")
     held = labelled.fold(F.col("doc_id"), 5) == 0
@@ -48,7 +52,7 @@ def op5_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict:
-    return {"op1_toxicity": op1_toxicity, "op5_quality": op5_quality, "op10_bpe": op10_bpe, "op7_token_counts": op7_token_counts}
+    return {"op1_toxicity": op1_toxicity, "op2_mix": op2_mix, "op5_quality": op5_quality, "op10_bpe": op10_bpe, "op7_token_counts": op7_token_counts}
 
 
 def oracle_sql() -> dict[str, str]:
