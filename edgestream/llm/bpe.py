@@ -5,8 +5,10 @@ exactly if every two neighbouring tokens encode to themselves. So the encoding o
 a prefix is known from the prefixes one token shorter, and reading a byte only
 needs the starts at which a token can still be open. A state of the transducer is
 that set of open starts, with the tokens not yet settled; states and steps are made
-when first reached. A token is emitted once all open starts agree on it, which is
-at most the longest token's length later. Work is linear in the bytes of a piece.
+when first reached and kept. A token is emitted once all open starts agree on it, which
+is at most the longest token's length later. Pieces of a few bytes (nearly all words)
+run through the same automaton undetermined, and their ids are remembered. Either way
+the work is linear in the bytes of a piece.
 
 Decoding. Token bytes are joined in chunks; a state machine over UTF-8 keeps the
 bytes of a character cut by a chunk's end for the next chunk.
@@ -21,15 +23,19 @@ replaces one of the same name.
 from __future__ import annotations
 
 import base64
+import hashlib
 from collections.abc import Iterable, Iterator
 from functools import lru_cache
 
+import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-#: Memory bounds of one worker: remembered pieces, states of the transducer.
-MEMO, STATES = 100_000, 50_000
+#: Memory bounds of one worker: entries of each generation of remembered pieces, and states of the transducer.
+MEMO, STATES, FITS = 250_000, 40_000, 400_000
+#: A piece of at most so many bytes is over before determined states pay off.
+SHORT = 32
 
 
 def read_ranks(path: str) -> dict[bytes, int]:
@@ -56,8 +62,7 @@ class Transducer:
                     self.token.append(-1)
                 node = nxt
             self.token[node] = i
-        self._fits: dict[tuple[int, int], bool] = {}
-        self._own: dict[int, bool] = {}
+        self._fits: dict[int, bool] = {}
         self._forget()
 
     def _forget(self) -> None:
@@ -77,56 +82,113 @@ class Transducer:
             parts[at : at + 2] = [parts[at] + parts[at + 1]]
         return [ranks[p] for p in parts]
 
-    def _reachable(self, t: int) -> bool:
-        known = self._own.get(t)
+    def _closes(self, last: int, t: int) -> bool:
+        """Whether ``t`` encodes to itself and goes on from ``last`` (-1: the start)."""
+        key = (last + 1) << 32 | t
+        known = self._fits.get(key)
         if known is None:
-            known = self._own[t] = self.merged(self.bytes_of[t]) == [t]
-        return known
-
-    def _compatible(self, a: int, b: int) -> bool:
-        known = self._fits.get((a, b))
-        if known is None:
-            if len(self._fits) > 4 * STATES:
+            if len(self._fits) > FITS:
                 self._fits.clear()
-            known = self._fits[a, b] = self.merged(self.bytes_of[a] + self.bytes_of[b]) == [a, b]
+            data = self.bytes_of[t]
+            known = self.merged(data) == [t] if last < 0 else self._closes(-1, t) and self.merged(self.bytes_of[last] + data) == [last, t]
+            self._fits[key] = known
         return known
 
+    def _simulate(self, data: bytes) -> list[int]:
+        """The same automaton over one short piece, without making states: depth first, longest token first.
+
+        A prefix has one encoding, so an end that was left once is left for good and work stays linear.
+        """
+        child, token, fits, n = self.child, self.token, self._fits, len(data)
+        out: list[int] = []
+        held: list[list] = []
+        dead: set[int] = set()
+        at, high = 0, 0
+        ways = None
+        while at < n:
+            if ways is None:
+                ways, node = [], 0
+                for i in range(at, n):
+                    node = child[node].get(data[i])
+                    if node is None:
+                        break
+                    t = token[node]
+                    if t >= 0:
+                        ways.append((i + 1, t))
+            while ways:
+                end, t = ways.pop()
+                ok = fits.get(high | t)
+                if ok is None:
+                    ok = self._closes((high >> 32) - 1, t)
+                if ok and end not in dead:
+                    out.append(t)
+                    held.append((at, ways))
+                    at, high, ways = end, (t + 1) << 32, None
+                    break
+            else:
+                dead.add(at)
+                if not out:
+                    raise ValueError("the vocabulary can't express these bytes")
+                out.pop()
+                at, ways = held.pop()
+                high = (out[-1] + 1) << 32 if out else 0
+        return out
+
     def _step(self, state: int, byte: int) -> tuple[int, tuple[int, ...]]:
-        open_, closed = [], None
+        open_, closed, child, token = [], None, self.child, self.token
         for node, last, chain in self.states[state]:
-            nxt = self.child[node].get(byte)
+            nxt = child[node].get(byte)
             if nxt is None:
                 continue
-            t = self.token[nxt]
-            if closed is None and t >= 0 and self._reachable(t) and (last < 0 or self._compatible(last, t)):
-                closed = (0, t, (*chain, t))
-            if self.child[nxt]:
+            if closed is None:
+                t = token[nxt]
+                if t >= 0 and self._closes(last, t):
+                    closed = (0, t, (*chain, t))
+            if child[nxt]:
                 open_.append((nxt, last, chain))
         if closed is None:
             raise ValueError(f"the vocabulary can't express byte {byte}")
-        open_.append(closed)
-        shortest = min(open_, key=lambda h: len(h[2]))[2]
-        agreed = next((k for k in range(len(shortest)) if any(h[2][k] != shortest[k] for h in open_)), len(shortest))
-        new = tuple((node, last, chain[agreed:]) for node, last, chain in open_)
-        number = self.number.get(new)
+        if open_:
+            open_.append(closed)
+            shortest = min((h[2] for h in open_), key=len)
+            agreed = 0
+            for k, t in enumerate(shortest):
+                if any(h[2][k] != t for h in open_):
+                    break
+                agreed = k + 1
+            new = tuple([(node, last, chain[agreed:]) for node, last, chain in open_]) if agreed else tuple(open_)
+            told = shortest[:agreed]
+        else:
+            told = closed[2]
+            new = ((0, closed[1], ()),)
+        out = self.steps[state][byte] = (self._state(new), told)
+        return out
+
+    def _state(self, hyps: tuple) -> int:
+        number = self.number.get(hyps)
         if number is None:
-            number = self.number[new] = len(self.states)
-            self.states.append(new)
+            number = self.number[hyps] = len(self.states)
+            self.states.append(hyps)
             self.steps.append({})
-        out = self.steps[state][byte] = (number, shortest[:agreed])
-        return out
+        return number
 
     def encode(self, data: bytes) -> list[int]:
         """Ids of one piece."""
         whole = self.ranks.get(data)
         if whole is not None:
             return [whole]
-        if len(self.states) > STATES:
-            self._forget()
+        if len(data) <= SHORT:
+            return self._simulate(data)
         out: list[int] = []
         state, steps = 0, self.steps
         for b in data:
-            hit = steps[state].get(b) or self._step(state, b)
+            hit = steps[state].get(b)
+            if hit is None:
+                if len(self.states) >= STATES:
+                    hyps = self.states[state]
+                    self._forget()
+                    state, steps = self._state(hyps), self.steps
+                hit = self._step(state, b)
             state = hit[0]
             if hit[1]:
                 out += hit[1]
@@ -134,31 +196,61 @@ class Transducer:
         return out
 
 
+class Memo(dict):
+    """Remembers what ``make`` gave for a key; keys not asked for in a generation go."""
+
+    def __init__(self, make, most: int = MEMO):
+        super().__init__()
+        self.make, self.most, self.old = make, most, {}
+
+    def __missing__(self, key):
+        if len(self) >= self.most:
+            self.old = dict(self)
+            self.clear()
+        value = self.old.get(key)
+        if value is None:
+            value = self.make(key)
+        self[key] = value
+        return value
+
+
 class Encoder:
-    """Texts to ids: pieces by the pattern, each through the transducer, common ones remembered."""
+    """Texts to ids: pieces by the pattern, each through the transducer, common ones remembered.
+
+    No match of the pattern goes on from a character that is not white space into white
+    space, so a text may be cut before any run of white space.
+    """
 
     def __init__(self, ranks: dict[bytes, int], pattern: str):
         import regex
 
         self.fst = Transducer(ranks)
         self.pieces = regex.compile(pattern)
-        # No match of the pattern goes on from a character that is not white space into white space.
-        self.chunks = regex.compile(r"\s*+\S++|\s++")
-        self.memo: dict[str, list[int]] = {}
-
-    def encode(self, text: str | None) -> list[int]:
-        out: list[int] = []
-        memo, fst = self.memo, self.fst
-        for chunk in self.chunks.findall(text or ""):
-            ids = memo.get(chunk)
-            if ids is None:
-                ids = [i for p in self.pieces.findall(chunk) for i in fst.encode(p.encode("utf-8"))]
-                if len(chunk) <= 64:
-                    if len(memo) >= MEMO:
-                        memo.clear()
-                    memo[chunk] = ids
-            out += ids
-        return out
+        self.runs = regex.compile(r"\s*+\S++|\s++")
+        self.double = regex.compile(r"\s\s")
+        self.piece = Memo(self._piece)
+        self.cut = Memo(self._cut)
+        self.word = Memo(lambda w: self._cut(w if w[:1] == "\n" else " " + w))
+
+    def _piece(self, piece: str) -> bytes:
+        return np.array(self.fst.encode(piece.encode("utf-8")), "<i4").tobytes()
+
+    def _cut(self, chunk: str) -> bytes:
+        found = self.pieces.findall(chunk)
+        return b"".join([self.piece[p] if len(p) <= 64 else self._piece(p) for p in found])
+
+    def encode(self, text: str | None) -> np.ndarray:
+        text = text or ""
+        if self.double.search(text):
+            parts = [self.cut[c] if len(c) <= 64 else self._cut(c) for c in self.runs.findall(text)]
+        else:
+            # Single white space only: words are cut at blanks and before new lines.
+            words = text.replace("\n", " \n").split(" ")
+            first = self._cut(words[0])
+            word = self.word
+            parts = [word[w] if len(w) <= 64 else word.make(w) for w in words[1:]]
+            parts.insert(0, first)
+        return np.frombuffer(b"".join(parts), "<i4")
 
 
 #: UTF-8 states: fixed values. From a lead byte to the continuation bytes still due and the range of the next one.
@@ -266,11 +358,20 @@ def decode_documents(df: DataFrame, path: str, ids: str = "ids", out: str = "dec
 
 
 def digests(df: DataFrame, path: str, pattern: str, key: str = "doc_id", text: str = "text") -> DataFrame:
-    """Ids and decoded bytes of every text, as counts and digests."""
-    both = decode_documents(encode_documents(df.select(key, text), path, pattern, text), path)
-    return both.select(
-        key,
-        F.size("ids").cast("long").alias("n_tokens"),
-        F.sha2(F.array_join(F.col("ids").cast("array<string>"), ",").cast("binary"), 256).alias("ids_sha256"),
-        F.sha2("decoded", 256).alias("decoded_sha256"),
-    )
+    """Ids and decoded bytes of every text, as counts and digests, in one pass: encode, decode the ids, hash both."""
+    raw = df.sparkSession.sparkContext.broadcast(_raw(path))
+    schema = "n_tokens long, ids_sha256 string, decoded_sha256 string"
+
+    def run(batches: Iterator[pd.Series]) -> Iterator[pd.DataFrame]:
+        enc = _encoder(raw.value, pattern)
+        dec = Decoder(enc.fst.ranks)
+        shown = Memo(str, 1 << 20)
+        sha = hashlib.sha256
+        for texts in batches:
+            rows = []
+            for t in texts:
+                ids = enc.encode(t).tolist()
+                rows.append((len(ids), sha(",".join(map(shown.__getitem__, ids)).encode()).hexdigest(), sha(dec.decode(ids)).hexdigest()))
+            yield pd.DataFrame(rows, columns=["n_tokens", "ids_sha256", "decoded_sha256"], index=texts.index)
+
+    return df.select(key, F.pandas_udf(run, schema)(F.col(text)).alias("_d")).select(key, "_d.n_tokens", "_d.ids_sha256", "_d.decoded_sha256")
