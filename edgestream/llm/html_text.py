@@ -326,8 +326,11 @@ def labelled_pages(n: int = 160, seed: int = 3) -> list[str]:
     def prose(a: int = 1, b: int = 6) -> str:
         return " ".join(sentence() for _ in range(rng.randint(a, b)))
 
+    def filler() -> str:
+        return rng.choice([prose(1, 2), prose(1, 6), prose(3, 9), words(1, 30)])
+
     def links(k: int, item: str = "li") -> str:
-        return "".join(f'<{item}><a href="/{words(1, 1)}">{words(1, 3)}</a></{item}>' for _ in range(k))
+        return "".join(f'<{item}><a href="/{words(1, 1)}">{words(1, 3)}{rng.choice(["", "", ".", ","])}</a></{item}>' for _ in range(k))
 
     def maybe(p: float, s: str) -> str:
         return s if rng.random() < p else ""
@@ -336,13 +339,13 @@ def labelled_pages(n: int = 160, seed: int = 3) -> list[str]:
         return rng.choice(['<nav><ul>{}</ul></nav>', '<div class="menu"><ul>{}</ul></div>', '<div id="navigation"><ul>{}</ul></div>', '<ul class="nav">{}</ul>', '<div role="navigation"><ul>{}</ul></div>']).format(links(rng.randint(3, 12)))
 
     def advert() -> str:
-        return rng.choice(['<div class="ad">{}</div>', '<div class="ads">{}</div>', '<div class="advert"><p>{}</p></div>', '<div id="ad-slot"><a href="/x">{}</a></div>', '<div class="sponsored"><p>{}</p></div>', '<aside class="promo"><p>{}</p></aside>']).format(prose(1, 3))
+        return rng.choice(['<div class="ad">{}</div>', '<div class="ads">{}</div>', '<div class="advert"><p>{}</p></div>', '<div id="ad-slot"><a href="/x">{}</a></div>', '<div class="sponsored"><p>{}</p></div>', '<aside class="promo"><p>{}</p></aside>']).format(filler())
 
     def notice() -> str:
-        return rng.choice(['<div class="cookie-notice"><p>{}</p><button>Ok</button></div>', '<div id="consent">{}</div>', '<div class="notice">{}</div>', '<dialog><p>{}</p></dialog>', '<div class="popup"><p>{}</p></div>']).format(prose(1, 2))
+        return rng.choice(['<div class="cookie-notice"><p>{}</p><button>Ok</button></div>', '<div id="consent">{}</div>', '<div class="notice">{}</div>', '<dialog><p>{}</p></dialog>', '<div class="popup"><p>{}</p></div>']).format(filler())
 
     def side() -> str:
-        body = f"<h3>{words(1, 3)}</h3><ul>{links(rng.randint(2, 8))}</ul>" + maybe(0.5, f"<p>{prose(1, 2)}</p>")
+        body = f"<h3>{words(1, 3)}</h3><ul>{links(rng.randint(2, 8))}</ul>" + maybe(0.5, f"<p>{filler()}</p>")
         return rng.choice(["<aside>{}</aside>", '<div class="sidebar">{}</div>', '<div id="sidebar" class="widget">{}</div>', '<div class="related">{}</div>']).format(body)
 
     def form() -> str:
@@ -357,11 +360,11 @@ def labelled_pages(n: int = 160, seed: int = 3) -> list[str]:
         return rng.choice(["<header><h1>{0}</h1>{1}</header>", '<div id="header"><p>{0}</p>{1}</div>', '<header><div class="logo"><a href="/">{0}</a></div>{1}</header>', '<div class="masthead">{0}{1}</div>']).format(words(1, 3), maybe(0.7, menu()))
 
     def footer() -> str:
-        return rng.choice(["<footer>{}</footer>", "<footer><p>{}</p></footer>", '<div id="footer">{}</div>', '<div class="footer"><p>{}</p></div>', '<footer><div class="copyright">{}</div></footer>']).format(f"&copy; {words(1, 2)} &middot; {prose(1, 2)}" + maybe(0.4, f"<ul>{links(4)}</ul>"))
+        return rng.choice(["<footer>{}</footer>", "<footer><p>{}</p></footer>", '<div id="footer">{}</div>', '<div class="footer"><p>{}</p></div>', '<footer><div class="copyright">{}</div></footer>']).format(f"&copy; {words(1, 2)} &middot; {filler()}" + maybe(0.4, f"<ul>{links(4)}</ul>"))
 
     def piece() -> str:
         return rng.choices(
-            ["<p>" + prose() + "</p>", "<p><b>" + prose() + "<br>", f"<h2>{words(2, 7)}</h2>", f'<p>{prose()} <a href="/y">{words(1, 3)}</a> {prose(1, 2)}</p>', "<ul>" + "".join(f"<li>{sentence()}</li>" for _ in range(rng.randint(2, 5))) + "</ul>", f"<blockquote><p>{prose()}</p></blockquote>", f"<pre>{words(3, 20)}</pre>", f"<figure><img src=i><figcaption>{sentence()}</figcaption></figure>", "<table>" + "".join(f"<tr><td>{words(1, 3)}</td><td>{words(1, 3)}</td></tr>" for _ in range(3)) + "</table>", f"<div>{prose()}</div>", f"<p>{words(1, 2)}.</p>"],
+            ["<p>" + rng.choice([prose(), prose(), words(1, 12), words(5, 60)]) + "</p>", "<p><b>" + prose() + "<br>", f"<h2>{words(2, 7)}</h2>", f'<p>{prose()} <a href="/y">{words(1, 3)}</a> {prose(1, 2)}</p>', "<ul>" + "".join(f"<li>{sentence()}</li>" for _ in range(rng.randint(2, 5))) + "</ul>", f"<blockquote><p>{prose()}</p></blockquote>", f"<pre>{words(3, 20)}</pre>", f"<figure><img src=i><figcaption>{sentence()}</figcaption></figure>", "<table>" + "".join(f"<tr><td>{words(1, 3)}</td><td>{words(1, 3)}</td></tr>" for _ in range(3)) + "</table>", f"<div>{prose()}</div>", f"<p>{words(1, 2)}.</p>"],
             [10, 3, 3, 3, 2, 1.5, 0.7, 1, 0.7, 1.5, 2],
         )[0]
 

@@ -6,7 +6,7 @@ from edgestream import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from edgestream.llm import bpe, labelled, mixing, quality, token_files, toxicity
+from edgestream.llm import bpe, fingerprints, html_text, labelled, mixing, quality, token_files, toxicity
 from edgestream.session import drop_path, save, scratch, table
 
 MULTI = "byte_bpe_multi_50k.tiktoken"
@@ -43,6 +43,16 @@ def op2_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixing.mix(table(spark, sf_dir, "documents"))
 
 
+def op4_main_text(spark: SparkSession, sf_dir: str) -> DataFrame:
+    model = html_text.fit(html_text.labelled_pages())
+    out = model.extract(table(spark, sf_dir, "pages").select("page_id", "url", "html"))
+    return out.select("page_id", "url", "text", F.char_length("text").cast("long").alias("n_chars"))
+
+
+def op6_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return fingerprints.edited_pairs(table(spark, sf_dir, "documents"))
+
+
 def op5_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs, labels = table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels")
     held = labelled.fold(F.col("doc_id"), 5) == 0
@@ -52,7 +62,7 @@ def op5_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict:
-    return {"op1_toxicity": op1_toxicity, "op2_mix": op2_mix, "op5_quality": op5_quality, "op10_bpe": op10_bpe, "op7_token_counts": op7_token_counts}
+    return {"op1_toxicity": op1_toxicity, "op2_mix": op2_mix, "op4_main_text": op4_main_text, "op5_quality": op5_quality, "op6_fingerprints": op6_fingerprints, "op10_bpe": op10_bpe, "op7_token_counts": op7_token_counts}
 
 
 def oracle_sql() -> dict[str, str]:

@@ -26,6 +26,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from edgestream.llm import labelled
+from edgestream.session import save
 
 BITS, SIZES = 20, (4, 5, 6, 7)
 
@@ -77,9 +78,10 @@ class Model:
         return df.withColumn(out, F.pandas_udf(run, "double")(F.col(text)))
 
 
-def fit(docs: DataFrame, labels: DataFrame, label: str, eligible: Column, bound: int = 20_000, features: int = 3_072, smooth: float = 1.0, penalty: float = 1e-3, steps: int = 200) -> Model:
+def fit(docs: DataFrame, labels: DataFrame, label: str, eligible: Column, bound: int = 12_000, features: int = 3_072, smooth: float = 1.0, penalty: float = 1e-3, steps: int = 200) -> Model:
     """Fit on at most ``bound`` labelled rows, with the ``features`` n-grams of the strongest ratios."""
-    rows = labelled.sample(docs, labels, label, eligible, bound)
+    # Few rows by now: they're written once, and in few parts, so that partial counts stay few.
+    rows = save(labelled.sample(docs, labels, label, eligible, bound).repartition(8), "toxicity-sample").coalesce(8)
 
     def tally(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         counts, once = np.zeros((2, 1 << BITS), np.int64), Once()
@@ -92,17 +94,17 @@ def fit(docs: DataFrame, labels: DataFrame, label: str, eligible: Column, bound:
         yield pd.DataFrame({"code": np.append(used, -1), "c0": np.append(counts[0, used], n[0]), "c1": np.append(counts[1, used], n[1])})
 
     sums = rows.mapInPandas(tally, "code long, c0 long, c1 long").groupBy("code").agg(F.sum("c0").alias("c0"), F.sum("c1").alias("c1"))
-    sums = sums.where("code < 0 OR c0 + c1 >= 4").toPandas()
-    n0, n1 = (int(x) for x in sums.loc[sums.code < 0, ["c0", "c1"]].to_numpy().reshape(-1, 2).sum(0))
+    sums = save(sums.where("code < 0 OR c0 + c1 >= 4"), "toxicity-counts")
+    both = sums.where("code < 0").agg(F.sum("c0"), F.sum("c1")).head()
+    n0, n1 = int(both[0] or 0), int(both[1] or 0)
     if not n0 or not n1:
         raise ValueError(f"labelled rows of both classes are needed; there are {n0} and {n1}")
-    sums = sums[sums.code >= 0]
-    p, q = (sums.c1.to_numpy() + smooth) / (n1 + 2 * smooth), (sums.c0.to_numpy() + smooth) / (n0 + 2 * smooth)
-    ratio = np.log(p / q)
+    share = lambda c, n: (F.col(c) + smooth) / (n + 2 * smooth)
+    ratio = F.log(share("c1", n1) / share("c0", n0))
     # A ratio counts for as much as it stands above the noise of its counts.
-    strength = np.abs(ratio) / np.sqrt(1 / (sums.c1.to_numpy() + smooth) + 1 / (sums.c0.to_numpy() + smooth))
-    best = np.sort(np.lexsort((sums.code.to_numpy(), -strength))[:features])
-    codes, ratio = sums.code.to_numpy()[best], ratio[best]
+    strength = F.abs(F.col("ratio")) / F.sqrt(1 / (F.col("c1") + smooth) + 1 / (F.col("c0") + smooth))
+    best = sums.where("code >= 0").withColumn("ratio", ratio).orderBy(strength.desc(), "code").limit(features).select("code", "ratio").toPandas().sort_values("code")
+    codes, ratio = best.code.to_numpy(), best.ratio.to_numpy()
     place = np.full(1 << BITS, -1, np.int32)
     place[codes] = np.arange(len(codes))
     sent = docs.sparkSession.sparkContext.broadcast(place)
@@ -118,9 +120,10 @@ def fit(docs: DataFrame, labels: DataFrame, label: str, eligible: Column, bound:
     lists = [np.frombuffer(x, "<u2") for x in got.own]
     order = sorted(range(len(lists)), key=lambda i: (len(lists[i]), got.own[i], y[i]))  # the same fit whatever the order of rows
     y, lists = y[order], [lists[i] for i in order]
-    doc = np.repeat(np.arange(len(lists)), [len(x) for x in lists])
-    col = np.concatenate(lists).astype(np.int64) if doc.size else np.empty(0, np.int64)
-    x = ratio[col]
+    del got
+    doc = np.repeat(np.arange(len(lists), dtype=np.int32), [len(x) for x in lists])
+    col = np.concatenate(lists).astype(np.int32) if doc.size else np.empty(0, np.int32)
+    x = ratio[col].astype(np.float32)
     w, b = np.zeros(len(codes)), float(np.log(n1 / n0))
     m, v, mb, vb = np.zeros_like(w), np.zeros_like(w), 0.0, 0.0
     for t in range(1, steps + 1):
