@@ -5,6 +5,7 @@ from __future__ import annotations
 import os
 import tempfile
 import uuid
+import zipfile
 
 from pyspark.sql import DataFrame, SparkSession
 
@@ -30,6 +31,23 @@ def scratch(spark: SparkSession, name: str) -> str:
     return f"{shared_dir(spark)}/{name}-{uuid.uuid4().hex}"
 
 
+def ship(spark: SparkSession) -> None:
+    """Give the Python workers this package, once for each application, wherever it lies on the driver."""
+    sc = spark.sparkContext
+    if getattr(sc, "_edgestream_shipped", False):
+        return
+    root = os.path.dirname(os.path.abspath(__file__))
+    base = os.path.join(tempfile.mkdtemp(prefix="edgestream-"), "edgestream")
+    with zipfile.ZipFile(base + ".zip", "w") as z:
+        for folder, _, names in os.walk(root):
+            for name in names:
+                if name.endswith(".py"):
+                    full = os.path.join(folder, name)
+                    z.write(full, os.path.relpath(full, os.path.dirname(root)))
+    sc.addPyFile(base + ".zip")
+    sc._edgestream_shipped = True
+
+
 def drop_path(spark: SparkSession, path: str) -> None:
     """Delete a folder that ``scratch`` named (no error if it is gone)."""
     jvm = spark.sparkContext._jvm
