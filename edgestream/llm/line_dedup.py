@@ -39,19 +39,19 @@ def _lines(text: Column) -> Column:
 
 def parsed(docs: DataFrame) -> DataFrame:
     """A row for each line that has tokens: keys of the document, place, leaf, hash of the masked line, segments, context."""
-
-    def line(x: Column) -> Column:
-        tokens = F.filter(F.split(F.regexp_replace(x, "\\S*\\d\\S*", "<*>"), "\\s+"), lambda t: t != "")
-        return tokens
-
-    rows = docs.where(F.col("text").isNotNull()).select("doc_id", F.xxhash64("text").alias("th"), F.transform(_lines(F.col("text")), line).alias("tokens"))
-    rows = rows.select("doc_id", "th", "tokens", F.transform("tokens", lambda t: F.xxhash64(t)).alias("hs"))
-    rows = rows.select("doc_id", "th", "hs", F.posexplode("tokens").alias("i", "t")).where(F.size("t") > 0)
+    text = F.col("text")
+    # Most texts have neither odd white space nor digits; a look spares them the replacement.
+    text = F.when(text.rlike("[\\t\\r\\x0B\\f]|  | \n|\n | $|^ "), F.regexp_replace(F.regexp_replace(text, "[ \\t\\r\\x0B\\f]+", " "), "(?m)^ | $", "")).otherwise(text)
+    text = F.when(text.rlike("[0-9]"), F.regexp_replace(text, "(?<!\\S)[^\\s0-9]*+[0-9]\\S*", "<*>")).otherwise(text)
+    rows = docs.where(F.col("text").isNotNull()).select("doc_id", F.xxhash64("text").alias("th"), _lines(text).alias("lines"))
+    rows = rows.select("doc_id", "th", "lines", F.transform("lines", lambda x: F.xxhash64(x)).alias("hs"))
+    rows = rows.select("doc_id", "th", "hs", F.posexplode("lines").alias("i", "x")).where("x != ''")
+    rows = rows.select("doc_id", "th", "i", "hs", "x", F.split("x", " ").alias("t"))
     n = F.size("t")
     width = F.greatest(F.ceil(n / SEGMENTS).cast("int"), F.lit(1))
     segments = F.transform(F.sequence(F.lit(0), F.least(n, F.lit(SEGMENTS)) - 1), lambda s: F.hash(F.slice(F.col("t"), s * width + 1, width)))
     return rows.select(
-        "doc_id", "th", "i", n.alias("n"), F.xxhash64(n, F.slice("t", 1, LEADING)).alias("leaf"), F.get("hs", F.col("i")).alias("h"),
+        "doc_id", "th", "i", n.alias("n"), F.xxhash64(n, F.substring_index("x", " ", LEADING)).alias("leaf"), F.get("hs", F.col("i")).alias("h"),
         segments.alias("seg"), F.xxhash64(F.get("hs", F.col("i") - 1), F.get("hs", F.col("i") + 1)).alias("ctx"),
     )
 
