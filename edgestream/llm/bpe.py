@@ -375,3 +375,25 @@ def digests(df: DataFrame, path: str, pattern: str, key: str = "doc_id", text: s
             yield pd.DataFrame(rows, columns=["n_tokens", "ids_sha256", "decoded_sha256"], index=texts.index)
 
     return df.select(key, F.pandas_udf(run, schema)(F.col(text)).alias("_d")).select(key, "_d.n_tokens", "_d.ids_sha256", "_d.decoded_sha256")
+
+
+def encode_checked(df: DataFrame, path: str, pattern: str, text: str = "text", portion: int = 500) -> DataFrame:
+    """The columns of ``df`` but ``text``, with ``n_tokens``, ``ids`` and ``round_trip``: whether the decoded stream is the text.
+
+    Results leave in portions of rows, so that a batch of long texts is never held twice.
+    """
+    raw = df.sparkSession.sparkContext.broadcast(_raw(path))
+    kept = [c for c in df.columns if c not in (text, "n_tokens", "ids", "round_trip")]
+    schema = ", ".join([*(f"`{c}` {df.schema[c].dataType.simpleString()}" for c in kept), "n_tokens long, ids array<int>, round_trip boolean"])
+
+    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        enc = _encoder(raw.value, pattern)
+        dec = Decoder(enc.fst.ranks)
+        for pdf in batches:
+            for a in range(0, len(pdf), portion):
+                part = pdf.iloc[a : a + portion]
+                ids = [enc.encode(t) for t in part[text]]
+                same = [dec.decode(i.tolist()) == (t or "").encode("utf-8") for i, t in zip(ids, part[text], strict=True)]
+                yield part[kept].assign(n_tokens=[len(i) for i in ids], ids=ids, round_trip=same)
+
+    return df.select(*kept, text).mapInPandas(run, schema)

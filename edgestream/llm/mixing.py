@@ -85,7 +85,7 @@ def schedule(spark, slots: int, cuts: list[float], chunk: int = 1 << 14) -> Data
 def plan(docs: DataFrame, share: float = 1.5, most: float = 2.0, weights: tuple = WEIGHTS, block: int = 256, seed: int = 17) -> tuple[DataFrame, DataFrame, dict]:
     """Pieces of documents placed in the mix, sizes of all documents, and targets by the source's number.
 
-    Pieces are ``(row, doc_id, source, slot, from_word, n_words)``: the mix is their order by
+    Pieces are ``(row, doc_id, source, turn, slot, from_word, n_words)``: the mix is their order by
     slot and place; the slot is null where the schedule's slots ended before the source's blocks,
     and these blocks come last.
     """
@@ -102,7 +102,7 @@ def plan(docs: DataFrame, share: float = 1.5, most: float = 2.0, weights: tuple
     sized = sized.join(F.broadcast(few), sized.source.eqNullSafe(few.source)).select("row", "doc_id", "size", "h", "k", "source_size", "target")
     total = sum(goal.values())
     if not total:
-        return sized.select("row", "doc_id", F.col("k").alias("source"), F.lit(None).cast("long").alias("slot"), F.lit(0).cast("long").alias("from_word"), F.lit(0).cast("long").alias("n_words")).limit(0), sized, goal
+        return sized.select("row", "doc_id", F.col("k").alias("source"), F.lit(0).cast("long").alias("turn"), F.lit(None).cast("long").alias("slot"), F.lit(0).cast("long").alias("from_word"), F.lit(0).cast("long").alias("n_words")).limit(0), sized, goal
     # A source shorter than a block would hardly be dealt: its blocks shrink the block for all only down to 16 words.
     block = max(16, min(block, int(min(g for g in goal.values() if g) / 4) or 1))
     buckets = max(1, min(1 << 20, n // 20_000))
@@ -113,7 +113,7 @@ def plan(docs: DataFrame, share: float = 1.5, most: float = 2.0, weights: tuple
     live = live.withColumn("z", F.least(F.col("a") + F.col("size"), F.round("target").cast("long"))).where("a < z")
     pieces = live.select("row", "doc_id", "k", "a", "z", F.explode(F.expr(f"sequence(a div {block}, (z - 1) div {block})")).alias("rank"), "at", "turn", "source_size")
     pieces = pieces.select(
-        "row", "doc_id", "k", "rank", (F.greatest("a", F.col("rank") * block) - F.col("turn") * F.col("source_size") - F.col("at")).alias("from_word"),
+        "row", "doc_id", "k", "rank", "turn", (F.greatest("a", F.col("rank") * block) - F.col("turn") * F.col("source_size") - F.col("at")).alias("from_word"),
         (F.least("z", (F.col("rank") + 1) * block) - F.greatest("a", F.col("rank") * block)).alias("n_words"),
     )
     needed = {k: -(-round(g) // block) for k, g in goal.items()}
@@ -125,7 +125,7 @@ def plan(docs: DataFrame, share: float = 1.5, most: float = 2.0, weights: tuple
         cuts.append(sofar)
     dealt = schedule(spark, slots, cuts)
     mixed = pieces.join(dealt.withColumnRenamed("source", "k"), ["k", "rank"], "left")
-    return mixed.select("row", "doc_id", F.col("k").alias("source"), "slot", "from_word", "n_words"), sized, goal
+    return mixed.select("row", "doc_id", F.col("k").alias("source"), "turn", "slot", "from_word", "n_words"), sized, goal
 
 
 def mix(docs: DataFrame, **options) -> DataFrame:
@@ -133,3 +133,22 @@ def mix(docs: DataFrame, **options) -> DataFrame:
     pieces, sized, _ = plan(docs, **options)
     taken = pieces.groupBy("row").agg(F.sum("n_words").alias("taken"))
     return sized.join(taken, "row", "left").select("doc_id", "size", "source_size", "target", F.coalesce("taken", F.lit(0)).cast("long").alias("taken"))
+
+
+def mixed(docs: DataFrame, **options) -> DataFrame:
+    """The mix as rows of ``docs``, in the order of their first slots.
+
+    A document taken once more is another row; the last one a source takes may be cut after a word. Rows
+    that repeat an id and text are taken one after another and share one text. A document that the mix
+    takes nothing of has no row.
+    """
+    pieces, sized, _ = plan(docs, **options)
+    turns = pieces.groupBy("row", "turn").agg(F.sum("n_words").alias("take"), F.min("slot").alias("slot"))
+    seed = options.get("seed", 17)
+    takes = turns.join(sized.select("row", F.col("doc_id").alias("_id"), F.col("h").alias("_h"), "size"), "row").select("_id", "_h", "size", "take", "slot")
+    takes = save(takes, "mix-takes")
+    own = docs.withColumn("_k", F.xxhash64(F.lit(seed), "doc_id", "text")).dropDuplicates(["doc_id", "_k"])
+    both = own.join(takes, F.col("doc_id").eqNullSafe(F.col("_id")) & (F.col("_k") == F.col("_h")))
+    cut = F.regexp_extract(F.col("text"), F.concat(F.lit("^(?:[\\x20\\x09-\\x0D]*[^\\x20\\x09-\\x0D]++){"), F.col("take").cast("string"), F.lit("}")), 0)
+    text = F.when(F.col("take") == F.col("size"), F.col("text")).otherwise(cut)
+    return both.withColumn("text", text).orderBy(F.col("slot").asc_nulls_last(), "doc_id").select(*docs.columns)

@@ -6,7 +6,7 @@ from edgestream import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from edgestream.llm import bpe, fingerprints, html_text, labelled, line_dedup, mixing, near_dup, quality, token_files, toxicity
+from edgestream.llm import bpe, fingerprints, html_text, labelled, line_dedup, mixing, near_dup, neighbours, quality, token_files, toxicity
 from edgestream.session import drop_path, save, scratch, table
 
 MULTI = "byte_bpe_multi_50k.tiktoken"
@@ -53,6 +53,10 @@ def op6_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
     return fingerprints.edited_pairs(table(spark, sf_dir, "documents"))
 
 
+def op8_nearest(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return neighbours.search(table(spark, sf_dir, "embeddings"), F.col("vec_id") % 50 == 0)
+
+
 def op9_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     out = line_dedup.drop_lines(table(spark, sf_dir, "documents").select("doc_id", "text"))
     return out.select("doc_id", "n_lines", "n_dropped", F.char_length("text").cast("long").alias("n_chars"), F.sha2("text", 256).alias("text_sha256"))
@@ -71,7 +75,7 @@ def op5_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict:
-    return {"op1_toxicity": op1_toxicity, "op2_mix": op2_mix, "op3_near_duplicates": op3_near_duplicates, "op4_main_text": op4_main_text, "op5_quality": op5_quality, "op6_fingerprints": op6_fingerprints, "op10_bpe": op10_bpe, "op7_token_counts": op7_token_counts, "op9_line_dedup": op9_line_dedup}
+    return {"op1_toxicity": op1_toxicity, "op2_mix": op2_mix, "op3_near_duplicates": op3_near_duplicates, "op4_main_text": op4_main_text, "op5_quality": op5_quality, "op6_fingerprints": op6_fingerprints, "op10_bpe": op10_bpe, "op7_token_counts": op7_token_counts, "op8_nearest": op8_nearest, "op9_line_dedup": op9_line_dedup}
 
 
 def oracle_sql() -> dict[str, str]:
