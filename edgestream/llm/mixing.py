@@ -149,6 +149,7 @@ def mixed(docs: DataFrame, **options) -> DataFrame:
     takes = save(takes, "mix-takes")
     own = docs.withColumn("_k", F.xxhash64(F.lit(seed), "doc_id", "text")).dropDuplicates(["doc_id", "_k"])
     both = own.join(takes, F.col("doc_id").eqNullSafe(F.col("_id")) & (F.col("_k") == F.col("_h")))
-    cut = F.call_function("regexp_extract", F.col("text"), F.concat(F.lit("^(?:[\\x20\\x09-\\x0D]*[^\\x20\\x09-\\x0D]++){"), F.col("take").cast("string"), F.lit("}")), F.lit(0))
+    spans = F.regexp_extract_all(F.col("text"), F.lit("[\\x20\\x09-\\x0D]*[^\\x20\\x09-\\x0D]+"), F.lit(0))
+    cut = F.array_join(F.slice(spans, 1, F.col("take").cast("int")), "")
     text = F.when(F.col("take") == F.col("size"), F.col("text")).otherwise(cut)
     return both.withColumn("text", text).orderBy(F.col("slot").asc_nulls_last(), "doc_id").select(*docs.columns)
