@@ -76,7 +76,7 @@ def candidate_pairs(spark, d):
 
 def within_hour(spark, d):
     """Click to purchase by one user within an hour: a range join cut into hourly cells of equal keys."""
-    e = table(spark, d, "events").select("event_id", "user_id", "event_type", F.unix_micros("ts").alias("t"))
+    e = table(spark, d, "events").select("event_id", "user_id", "event_type", F.unix_micros(F.col("ts").cast("timestamp")).alias("t"))
     hour = 3_600_000_000
     click = e.where("event_type = 'click'").select("user_id", F.col("event_id").alias("click"), F.col("t").alias("t0"), F.explode(F.array(F.expr(f"t div {hour}"), F.expr(f"t div {hour} + 1"))).alias("cell"))
     buy = e.where("event_type = 'purchase'").select("user_id", F.col("event_id").alias("purchase"), F.col("t").alias("t1"), F.expr(f"t div {hour}").alias("cell"))
@@ -143,7 +143,7 @@ def grouping_sets(spark, d):
 
 
 def pivot(spark, d):
-    return _by(spark, d).groupBy("region").pivot("slot", [0, 1, 2]).agg(F.count("*")).select("region", F.col("0").alias("s0"), F.col("1").alias("s1"), F.col("2").alias("s2"))
+    return _by(spark, d).groupBy("region").pivot("slot", [0, 1, 2]).agg(F.count(F.lit(1))).select("region", F.col("0").alias("s0"), F.col("1").alias("s1"), F.col("2").alias("s2"))
 
 
 def approximate(spark, d):
@@ -231,7 +231,8 @@ def components(spark, d):
     found.createOrReplaceTempView("es_found")
     win.vocabulary.select("edge", "src", "dst").createOrReplaceTempView("es_edges")
     return spark.sql("""
-        WITH x AS (SELECT pattern, e.src, e.dst FROM es_found LATERAL VIEW explode(split(pattern, ' [+] ')) t AS edge JOIN es_edges e USING (edge)),
+        WITH t AS (SELECT pattern, explode(split(pattern, ' [+] ')) AS edge FROM es_found),
+        x AS (SELECT pattern, src, dst FROM t JOIN es_edges USING (edge)),
         both AS (SELECT pattern, src AS a, dst AS b FROM x UNION ALL SELECT pattern, dst, src FROM x),
         l1 AS (SELECT pattern, a, least(a, min(b)) AS l FROM both GROUP BY pattern, a),
         l2 AS (SELECT both.pattern, both.a, min(l1.l) AS l FROM both JOIN l1 ON l1.pattern = both.pattern AND l1.a = both.b GROUP BY both.pattern, both.a),
