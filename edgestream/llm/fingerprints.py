@@ -90,14 +90,14 @@ def differences(pairs: DataFrame, cells: float = 1.5, rounds: int = 5, levels: i
 def _peel(pairs: DataFrame, per_key: float, salt: int, rounds: int, recovered: bool) -> DataFrame:
     entry = lambda sign: lambda k: F.struct(k.alias("k"), F.lit(sign).cast("long").alias("n"))
     size = F.ceil((F.size("a") + F.size("b")) * F.lit(per_key)).cast("long") + 2
-    keys = pairs.repartition("pair").select("pair", size.alias("m"), F.explode_outer(F.concat(F.transform("a", entry(1)), F.transform("b", entry(-1)))).alias("e"))
-    # A row of subtable 3 only holds that the pair exists; recovered digests are counted there.
+    keys = pairs.repartition("pair").select("pair", size.alias("m"), F.explode(F.concat(F.transform("a", entry(1)), F.transform("b", entry(-1)), F.array(F.lit(None).cast("struct<k:bigint,n:bigint>")))).alias("e"))
+    # Each pair's one row of subtable 3 stays when all else cancels; recovered digests are counted there.
     zero = F.lit(0).cast("long")
     three = [F.struct(F.lit(s).alias("s"), _cell(F.col("e.k"), F.lit(s), F.col("m"), salt).alias("c"), F.col("e.n").alias("n"), F.col("e.k").alias("k"), _check(F.col("e.k")).alias("h"), zero.alias("p"), zero.alias("q")) for s in range(3)]
     base = F.struct(F.lit(3).alias("s"), zero.alias("c"), zero.alias("n"), zero.alias("k"), zero.alias("h"), zero.alias("p"), zero.alias("q"))
     rows = keys.select("pair", "m", F.explode(F.when(F.col("e").isNull(), F.array(base)).otherwise(F.array(*three))).alias("x")).select("pair", "m", "x.*")
     sums = [F.sum("n").alias("n"), F.bit_xor("k").alias("k"), F.bit_xor("h").alias("h"), F.sum("p").alias("p"), F.sum("q").alias("q")]
-    rows = rows.groupBy("pair", "m", "s", "c").agg(*sums).where("n != 0 OR h != 0 OR k != 0 OR s >= 3 OR (s = 0 AND c = 0)")
+    rows = rows.groupBy("pair", "m", "s", "c").agg(*sums).where("n != 0 OR h != 0 OR k != 0 OR s >= 3")
     for step in range(3 * rounds):
         own = step % 3
         pure = (F.col("s") == own) & (F.abs("n") == 1) & (F.col("h") == _check(F.col("k"))) & (F.col("c") == _cell(F.col("k"), F.lit(own), F.col("m"), salt))
@@ -109,7 +109,7 @@ def _peel(pairs: DataFrame, per_key: float, salt: int, rounds: int, recovered: b
             found = F.struct(F.lit(3).alias("s"), zero.alias("c"), zero.alias("n"), zero.alias("k"), zero.alias("h"), plus.alias("p"), minus.alias("q"))
         same = F.struct("s", "c", "n", "k", "h", "p", "q")
         rows = rows.select("pair", "m", F.explode(F.when(pure, F.array(*others, found)).otherwise(F.array(same))).alias("x")).select("pair", "m", "x.*")
-        rows = rows.groupBy("pair", "m", "s", "c").agg(*sums).where("n != 0 OR h != 0 OR k != 0 OR s >= 3 OR (s = 0 AND c = 0)")
+        rows = rows.groupBy("pair", "m", "s", "c").agg(*sums).where("n != 0 OR h != 0 OR k != 0 OR s >= 3")
     keys_a, keys_b = (F.collect_list(F.when(F.col("s") == s, F.col("c"))) if recovered else F.lit(None).cast("array<long>") for s in (4, 5))
     left = F.max(((F.col("s") < 3) & ((F.col("n") != 0) | (F.col("h") != 0) | (F.col("k") != 0))).cast("int")) == 1
     return rows.groupBy("pair").agg(left.alias("stuck"), F.sum("p").alias("only_a"), F.sum("q").alias("only_b"), keys_a.alias("keys_a"), keys_b.alias("keys_b"))
