@@ -22,8 +22,7 @@ def op7_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Encode every document into flat token files, then count the tokens of each from the files alone."""
     docs = table(spark, sf_dir, "documents").select("doc_id", "text")
     folder = scratch(spark, "token-files")
-    ids = bpe.encode_documents(docs, _tokenizer_assets.path(MULTI), _tokenizer_assets.PATTERN)
-    placed = save(token_files.write_token_files(ids, folder, END_OF_DOCUMENT), "token-places")
+    placed = save(token_files.write_encoded(docs, folder, _tokenizer_assets.path(MULTI), _tokenizer_assets.PATTERN, END_OF_DOCUMENT), "token-places")
     counted = token_files.count_tokens(spark, folder, END_OF_DOCUMENT).withColumn("file", F.element_at(F.split("path", "/"), -1))
     out = placed.hint("merge").join(counted, ["file", "ordinal"]).select("doc_id", "file", "ordinal", F.col("start").alias("start_token"), "n_tokens", "closed")
     out = save(out.withColumn("file", F.sha1("file")), "token-counts")

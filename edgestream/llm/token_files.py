@@ -67,6 +67,33 @@ def write_token_files(df: DataFrame, folder: str, separator: int, width: int = 2
     return df.select(key, ids).mapInArrow(run, schema)
 
 
+def write_encoded(df: DataFrame, folder: str, path: str, pattern: str, separator: int, width: int = 2, key: str = "doc_id", text: str = "text") -> DataFrame:
+    """Encode ``text`` and write its ids in one pass, as ``write_token_files`` does: ids stay in the worker."""
+    from edgestream.llm import bpe
+
+    kind = {2: "<u2", 4: "<u4"}[width]
+    raw = df.sparkSession.sparkContext.broadcast(bpe._raw(path))
+
+    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        enc = bpe._encoder(raw.value, pattern)
+        store, root = _store(folder)
+        store.create_dir(root, recursive=True)
+        name, n = f"tokens-{uuid.uuid4().hex}.bin", 0
+        end = np.array([separator], kind).tobytes()
+        with store.open_output_stream(f"{root}/{name}") as out:
+            for pdf in batches:
+                for t in pdf[text]:
+                    ids = enc.encode(t)
+                    if len(ids) and (ids.max() >= 1 << (8 * width) or (ids == separator).any()):
+                        raise ValueError("an id is the separator or doesn't fit the width")
+                    out.write(ids.astype(kind).tobytes())
+                    out.write(end)
+                yield pd.DataFrame({"file": name, "ordinal": np.arange(n, n + len(pdf)), key: pdf[key]})
+                n += len(pdf)
+
+    return df.select(key, text).mapInPandas(run, f"file string, ordinal long, {key} {df.schema[key].dataType.simpleString()}")
+
+
 def blocks(spark: SparkSession, folder: str, block_bytes: int) -> DataFrame:
     """``(path, block, start, length)`` of all token files below ``folder``; contents aren't read."""
     files = spark.read.format("binaryFile").option("pathGlobFilter", "*.bin").load(folder).select("path", F.col("length").alias("size"))
