@@ -70,6 +70,11 @@ def _sources(sized: DataFrame) -> tuple[list, int]:
     return [(r[0], int(r[1])) for r in rows], sum(r[2] for r in rows)
 
 
+def _keys(seed: int) -> tuple[Column, Column]:
+    """Two hashes of a row's id and text: the shuffled order, and with it a key of 128 bits."""
+    return F.xxhash64(F.lit(seed), "doc_id", "text"), F.xxhash64(F.lit(seed + 1), "doc_id", "text")
+
+
 def schedule(spark, slots: int, cuts: list[float], chunk: int = 1 << 14) -> DataFrame:
     """``(slot, source, rank)`` of the first ``slots`` slots; ``cuts`` are the upper ends of the sources' shares."""
     inside = cuts[:-1]
@@ -90,7 +95,7 @@ def plan(docs: DataFrame, share: float = 1.5, most: float = 2.0, weights: tuple
     and these blocks come last.
     """
     spark = docs.sparkSession
-    sized = docs.select("doc_id", F.col("source").cast("string").alias("source"), words(F.col("text")).alias("size"), F.xxhash64(F.lit(seed), "doc_id", "text").alias("h"))
+    sized = docs.select("doc_id", F.col("source").cast("string").alias("source"), words(F.col("text")).alias("size"), *(k.alias(n) for k, n in zip(_keys(seed), ("h", "h2"), strict=True)))
     sized = save(sized.withColumn("row", F.monotonically_increasing_id()), "mix-sizes")
     own, n = _sources(sized)
     number = {s: k for k, (s, _) in enumerate(own)}
@@ -99,7 +104,7 @@ def plan(docs: DataFrame, share: float = 1.5, most: float = 2.0, weights: tuple
     goal = targets(sizes, ratio, share * sum(sizes.values()), most)
     rows = [F.struct(F.lit(s).cast("string").alias("source"), F.lit(k).alias("k"), F.lit(sizes[k]).cast("long").alias("source_size"), F.lit(goal[k]).alias("target")) for s, k in number.items()]
     few = spark.range(1).select(F.inline(F.array(*rows))) if rows else spark.range(0).selectExpr("cast(null as string) AS source", "0 AS k", "0L AS source_size", "0d AS target")
-    sized = sized.join(F.broadcast(few), sized.source.eqNullSafe(few.source)).select("row", "doc_id", "size", "h", "k", "source_size", "target")
+    sized = sized.join(F.broadcast(few), sized.source.eqNullSafe(few.source)).select("row", "doc_id", "size", "h", "h2", "k", "source_size", "target")
     total = sum(goal.values())
     if not total:
         return sized.select("row", "doc_id", F.col("k").alias("source"), F.lit(0).cast("long").alias("turn"), F.lit(None).cast("long").alias("slot"), F.lit(0).cast("long").alias("from_word"), F.lit(0).cast("long").alias("n_words")).limit(0), sized, goal
@@ -135,8 +140,8 @@ def mix(docs: DataFrame, **options) -> DataFrame:
     return sized.join(taken, "row", "left").select("doc_id", "size", "source_size", "target", F.coalesce("taken", F.lit(0)).cast("long").alias("taken"))
 
 
-def mixed(docs: DataFrame, **options) -> DataFrame:
-    """The mix as rows of ``docs``, in the order of their first slots.
+def mixed(docs: DataFrame, in_order: bool = False, **options) -> DataFrame:
+    """The mix as rows of ``docs``; with ``in_order`` sorted by their first slots, for one more shuffle of the texts.
 
     A document taken once more is another row; the last one a source takes may be cut after a word. Rows
     that repeat an id and text are taken one after another and share one text. A document that the mix
@@ -144,12 +149,10 @@ def mixed(docs: DataFrame, **options) -> DataFrame:
     """
     pieces, sized, _ = plan(docs, **options)
     turns = pieces.groupBy("row", "turn").agg(F.sum("n_words").alias("take"), F.min("slot").alias("slot"))
-    seed = options.get("seed", 17)
-    takes = turns.join(sized.select("row", F.col("doc_id").alias("_id"), F.col("h").alias("_h"), "size"), "row").select("_id", "_h", "size", "take", "slot")
-    takes = save(takes, "mix-takes")
-    own = docs.withColumn("_k", F.xxhash64(F.lit(seed), "doc_id", "text")).dropDuplicates(["doc_id", "_k"])
-    both = own.join(takes, F.col("doc_id").eqNullSafe(F.col("_id")) & (F.col("_k") == F.col("_h")))
+    takes = save(turns.join(sized.select("row", F.col("h").alias("_k"), F.col("h2").alias("_l"), "size"), "row").select("_k", "_l", "size", "take", "slot"), "mix-takes")
+    own = docs.withColumns(dict(zip(("_k", "_l"), _keys(options.get("seed", 17)), strict=True)))
+    both = own.dropDuplicates(["_k", "_l"]).join(takes, ["_k", "_l"])
     spans = F.regexp_extract_all(F.col("text"), F.lit("[\\x20\\x09-\\x0D]*[^\\x20\\x09-\\x0D]+"), F.lit(0))
     cut = F.array_join(F.slice(spans, 1, F.col("take").cast("int")), "")
-    text = F.when(F.col("take") == F.col("size"), F.col("text")).otherwise(cut)
-    return both.withColumn("text", text).orderBy(F.col("slot").asc_nulls_last(), "doc_id").select(*docs.columns)
+    both = both.withColumn("text", F.when(F.col("take") == F.col("size"), F.col("text")).otherwise(cut))
+    return (both.orderBy(F.col("slot").asc_nulls_last(), "_k") if in_order else both).select(*docs.columns)
