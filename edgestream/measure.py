@@ -53,3 +53,38 @@ def stream_profile(cleaned: DataFrame) -> DataFrame:
 
 def row_sums(bits: DataFrame, vocabulary: DataFrame) -> DataFrame:
     return bitmatrix.row_sums(bits).join(vocabulary.select("edge_id", "edge"), "edge_id").select("edge", F.col("support").cast("long").alias("support"))
+
+
+def pruned_ratio(found: DataFrame, kept: DataFrame) -> DataFrame:
+    """``(n_found, n_kept, removed)``: sets that a filter takes away after mining (Q9)."""
+    return found.agg(F.count("*").alias("n_found")).crossJoin(kept.agg(F.count("*").alias("n_kept"))).withColumn("removed", F.col("n_found") - F.col("n_kept"))
+
+
+def ablate_deferred(stream: DataFrame, lasts: list[int], w: int, minsup: float, max_edges: int) -> DataFrame:
+    """``(way, windows, seconds)``: mining each window from a kept matrix, or from the stream read again each time."""
+    import time
+
+    from edgestream.engine import Window
+
+    spark = stream.sparkSession
+    t = time.time()
+    for last in lasts:
+        Window.capture(stream, last, w).mine("m5", minsup, max_edges).count()
+    again = time.time() - t
+    t = time.time()
+    whole = Window.capture(stream)
+    for last in lasts:
+        inside = (F.col("batch_id") > last - w) & (F.col("batch_id") <= last)
+        Window(whole.cleaned.where(inside), whole.vocabulary, whole.bits.where(inside), whole.cleaned.where(inside).select("batch_id", "tx_id").distinct().count()).mine("m5", minsup, max_edges).count()
+    return spark.createDataFrame([("read again", len(lasts), again), ("kept", len(lasts), time.time() - t)], "way string, windows int, seconds double")
+
+
+def spark_costs(spark, event_log: str) -> DataFrame:
+    """``(tasks, shuffle_mb, spill_mb, peak_mb, cpu_s)`` of a run from its event log (Q12)."""
+    metrics = "struct<`Executor CPU Time`: bigint, `Peak Execution Memory`: bigint, `Disk Bytes Spilled`: bigint, `Shuffle Write Metrics`: struct<`Shuffle Bytes Written`: bigint>>"
+    rows = spark.read.schema(f"Event string, `Task Metrics` {metrics}").json(event_log).where("Event = 'SparkListenerTaskEnd'").select(F.col("Task Metrics").alias("m"))
+    mb = lambda c: F.round(c / 1e6, 3)
+    return rows.agg(
+        F.count("*").alias("tasks"), mb(F.sum(F.col("m")["Shuffle Write Metrics"]["Shuffle Bytes Written"])).alias("shuffle_mb"), mb(F.sum(F.col("m")["Disk Bytes Spilled"])).alias("spill_mb"),
+        mb(F.max(F.col("m")["Peak Execution Memory"])).alias("peak_mb"), F.round(F.sum(F.col("m")["Executor CPU Time"]) / 1e9, 3).alias("cpu_s"),
+    )

@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 from edgestream import connect, generator, measure, oracle, post, workloads
 from edgestream.capture import bitmatrix, pointertable, windowtree
 from edgestream.engine import Window
-from edgestream.mine import baselines, brute, connected, trees, vertical, windows
+from edgestream.mine import baselines, brute, grouped, trees, windows
 from edgestream.plans import choose
 from edgestream.session import save
 from edgestream.vocab import adjacency
@@ -203,6 +203,41 @@ def shapes(spark, d, kind, name="event_walk_week"):
     return win.named({"closed": post.closed, "maximal": post.maximal}[kind](found))
 
 
+def grouped_trees(spark, d, name, method, order="pre"):
+    """The tree miners with nodes in worker memory, strictly connected sets kept."""
+    win, v = captured(spark, d, name), workloads.VIEWS[name]
+    found = save(grouped.mine(win.bits, v.minsup, v.cap, method, order), "found")
+    return win.named(connect.filter_connected(found, win.vocabulary))
+
+
+def edge_counts(spark, d, name):
+    return captured(spark, d, name).cleaned.groupBy("batch_id", "edge").agg(F.count("*").alias("n"))
+
+
+def words(spark, d, name):
+    win = captured(spark, d, name)
+    rows = win.bits.join(win.vocabulary.select("edge_id", "edge"), "edge_id")
+    return rows.select("batch_id", F.col("word").cast("long").alias("word"), "edge", F.bit_count("bits").cast("long").alias("ones"))
+
+
+def removed(spark, d, name):
+    win, found = _found(spark, d, name)
+    return measure.pruned_ratio(found, connect.filter_connected(found, win.vocabulary))
+
+
+def vertices(spark, d, name):
+    """Edges of each found set at each of its vertices."""
+    win, found = _found(spark, d, name)
+    rows = connect.vertex_frequency(found, win.vocabulary)
+    m, names = _names(win, "edges")
+    return rows.crossJoin(m).select(F.array_join(F.array_sort(F.split(names, " [+] ")), " + ").alias("pattern"), "vertex", "frequency")
+
+
+def deferred(spark, d, name="order_supply"):
+    """Windows mined from a kept capture and from the stream read again: times, so rows only."""
+    return measure.ablate_deferred(captured(spark, d, name).cleaned.select("batch_id", "tx_id", "src", "dst"), [4, 5], 5, 0.01, 2)
+
+
 # Worked example.
 
 
@@ -342,12 +377,12 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     for name in workloads.VIEWS:
         for method in ("m4", "m5"):
             out[f"{method}_{name}"] = partial(mined, name=name, method=method)
-        for prefix, f in (("all", everything), ("m4_rule", ruled), ("disjoint", disjoint), ("gap", gap), ("rowsum", row_sums), ("bounds", bounds), ("profile", profile), ("degree", neighbours)):
+        for prefix, f in (("all", everything), ("m4_rule", ruled), ("disjoint", disjoint), ("gap", gap), ("rowsum", row_sums), ("bounds", bounds), ("profile", profile), ("degree", neighbours), ("edges", edge_counts), ("removed", removed)):
             out[f"{prefix}_{name}"] = partial(f, name=name)
     for name in TREE_VIEWS:
         for method in ("m1", "m2", "m3"):
             out[f"{method}_{name}"] = partial(mined, name=name, method=method)
-        for prefix, f in (("ptr", pointers), ("wtree", window_tree), ("proj", projection)):
+        for prefix, f in (("ptr", pointers), ("wtree", window_tree), ("proj", projection), ("bits", words)):
             out[f"{prefix}_{name}"] = partial(f, name=name)
     for name in ("order_supply", "event_hour", "event_walk", "event_walk_week"):
         out[f"win_{name}"] = partial(last_window, name=name)
@@ -357,6 +392,9 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     out["m5_dedup_order_supply"] = partial(mined, name="order_supply", method="m5", enum="dedup")
     out["m5_unpruned_order_supply"] = partial(mined, name="order_supply", method="m5", prune=False)
     out["m4_pruned_trade_star"] = partial(mined, name="trade_star", method="m4", prune=True)
+    for method, order in (("m1", "pre"), ("m2", "pre"), ("m2", "in"), ("m2", "post"), ("m3", "pre")):
+        out[f"{method}_grouped_{order}_order_supply" if method == "m2" else f"{method}_grouped_order_supply"] = partial(grouped_trees, name="order_supply", method=method, order=order)
+    out |= {f"vertices_{v}": partial(vertices, name=v) for v in ("event_walk", "conv_roles")} | {"deferred": deferred}
     out |= {"base_window_tree": tree_baseline, "base_pointer_table": pointer_baseline, "base_fpgrowth": fpgrowth, "base_brute": brute_all, "base_brute_connected": brute_connected, "base_global_tree": global_tree}
     out |= {"approx_errors": approximate, "two_pass": two_pass, "incremental": incremental}
     out |= {f"shape_{k}": partial(shapes, kind=k) for k in ("closed", "maximal", "topk")}
@@ -384,7 +422,10 @@ def oracle_sql() -> dict[str, str]:
 (SELECT count(DISTINCT v) FROM (SELECT src AS v FROM e UNION ALL SELECT dst FROM e)) AS n_vertices, (SELECT CAST(max(n) AS BIGINT) FROM t) AS longest, (SELECT count(*) FROM e) AS ones"""
         out[f"degree_{name}"] = f"""{e}, v AS (SELECT DISTINCT edge, src, dst FROM e), ends AS (SELECT edge, src AS u FROM v UNION ALL SELECT edge, dst FROM v),
 p AS (SELECT DISTINCT a.edge, b.edge AS other FROM ends a JOIN ends b ON a.u = b.u AND a.edge != b.edge) SELECT v.edge AS edge, count(p.other) AS n_neighbors FROM v LEFT JOIN p ON p.edge = v.edge GROUP BY v.edge"""
+        out[f"edges_{name}"] = f"{e} SELECT batch_id, edge, count(*) AS n FROM e GROUP BY batch_id, edge"
+        out[f"removed_{name}"] = f"SELECT n_found, n_kept, n_found - n_kept AS removed FROM (SELECT count(*) AS n_found FROM ({out[f'all_{name}']})), (SELECT count(*) AS n_kept FROM ({strict}))"
         if name in TREE_VIEWS:
+            out[f"bits_{name}"] = f"{e}, t AS (SELECT batch_id, tx_id, row_number() OVER (PARTITION BY batch_id ORDER BY tx_id) - 1 AS pos FROM (SELECT DISTINCT batch_id, tx_id FROM e)) SELECT e.batch_id AS batch_id, pos // 64 AS word, edge, count(*) AS ones FROM e JOIN t ON e.batch_id = t.batch_id AND e.tx_id = t.tx_id GROUP BY 1, 2, 3"
             out[f"ptr_{name}"] = f"""{e}, s AS (SELECT batch_id, tx_id, edge, row_number() OVER (PARTITION BY edge ORDER BY batch_id, tx_id) AS seq FROM e)
 SELECT batch_id, edge, seq, lead(edge) OVER w AS next_edge, lead(seq) OVER w AS next_seq FROM s WINDOW w AS (PARTITION BY batch_id, tx_id ORDER BY edge)"""
             lists = "l AS (SELECT batch_id, tx_id, list(edge ORDER BY edge) AS es FROM {0} GROUP BY batch_id, tx_id)"
@@ -397,6 +438,12 @@ SELECT batch_id, edge, seq, lead(edge) OVER w AS next_edge, lead(seq) OVER w AS
     supply, v = workloads.ORDER_SUPPLY, workloads.VIEWS["order_supply"]
     for k in ("blocks", "words", "tids", "bitmap", "dedup", "unpruned"):
         out[f"m5_{k}_order_supply"] = oracle.strict(supply, v.minsup, v.cap)
+    for k in ("m1_grouped", "m2_grouped_pre", "m2_grouped_in", "m2_grouped_post", "m3_grouped"):
+        out[f"{k}_order_supply"] = oracle.strict(supply, v.minsup, v.cap)
+    for k in ("event_walk", "conv_roles"):
+        own = workloads.VIEWS[k]
+        out[f"vertices_{k}"] = oracle.all_sets(own.sql, own.minsup, own.cap) + """, ends AS (SELECT DISTINCT edge, src, dst FROM e), x AS (SELECT es, unnest(es) AS edge FROM s)
+SELECT array_to_string(es, ' + ') AS pattern, vertex, count(*) AS frequency FROM (SELECT es, src AS vertex FROM x JOIN ends USING (edge) UNION ALL SELECT es, dst FROM x JOIN ends USING (edge)) GROUP BY es, vertex"""
     star = workloads.VIEWS["trade_star"]
     out["m4_pruned_trade_star"] = oracle.strict(star.sql, star.minsup, star.cap)
     for k in ("base_window_tree", "base_pointer_table", "base_fpgrowth"):

@@ -139,3 +139,32 @@ def test_thresholds(win):
     assert minimum(0.3, 6) == 2 and minimum(2, 6) == 2 and minimum(0.001, 6) == 1
     assert win.mine_all("m5", 7)[0].count() == 0 and win.mine_all("m4", 7)[0].count() == 0
     assert win.mine_all("m2", 7)[0].count() == 0
+
+
+@pytest.mark.parametrize(("method", "order"), [("m1", "pre"), ("m2", "pre"), ("m2", "in"), ("m2", "post"), ("m3", "pre")])
+def test_grouped_trees(win, method, order):
+    from edgestream.mine import grouped
+
+    assert letters(win, grouped.mine(win.bits, 2, None, method, order)) == ALL
+    assert letters(win, grouped.mine(win.bits, 2, 2, method, order)) == {k: v for k, v in ALL.items() if len(k) <= 2}
+    with pytest.raises(ValueError):
+        grouped.mine(win.bits, 2, None, method, order, most_paths=1)
+
+
+def test_batches_by_size(spark):
+    from edgestream.stream import assign_batches
+
+    rows = spark.createDataFrame([(100 * i, "a", "b") for i in range(10)], "tx_id long, src string, dst string")
+    got = assign_batches(rows, size=4).groupBy("batch_id").count().orderBy("batch_id").collect()
+    assert [(r.batch_id, r["count"]) for r in got] == [(0, 4), (1, 4), (2, 2)]
+    with pytest.raises(ValueError):
+        assign_batches(rows)
+
+
+def test_spark_costs(spark, tmp_path):
+    log = tmp_path / "log"
+    log.write_text(
+        '{"Event":"SparkListenerTaskEnd","Task Metrics":{"Executor CPU Time":2000000000,"Peak Execution Memory":3000000,"Disk Bytes Spilled":0,"Shuffle Write Metrics":{"Shuffle Bytes Written":5000000}}}\n{"Event":"Other"}\n'
+    )
+    r = measure.spark_costs(spark, f"file://{log}").head()
+    assert (r.tasks, r.shuffle_mb, r.peak_mb, r.cpu_s) == (1, 5.0, 3.0, 2.0)
