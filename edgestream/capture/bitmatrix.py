@@ -53,6 +53,13 @@ def show_rows(bits: DataFrame, bounds: DataFrame) -> DataFrame:
     return ones.crossJoin(F.broadcast(total)).select("edge_id", line.alias("row"))
 
 
+def show_columns(bits: DataFrame, vocabulary: DataFrame) -> DataFrame:
+    """``(batch_id, pos, column)``: columns as text over the whole vocabulary. For small matrices."""
+    every = F.broadcast(vocabulary.agg(F.sort_array(F.collect_list("edge_id")).alias("every")))
+    ones = cells(bits).groupBy("batch_id", "pos").agg(F.collect_set("edge_id").alias("ones")).crossJoin(every)
+    return ones.select("batch_id", "pos", F.array_join(F.transform("every", lambda e: F.array_contains("ones", e).cast("int").cast("string")), "").alias("column"))
+
+
 class Store:
     """The matrix on disk: ``bits/batch_id=...`` and ``batches/batch_id=...`` below ``path``."""
 

@@ -14,6 +14,8 @@ from edgestream.mine.counting import minimum
 from edgestream.session import save
 
 METHODS = ("m1", "m2", "m3", "m4", "m5")
+#: Columns of a batch that one task numbers.
+LANE = 4_000_000
 
 
 @dataclass
@@ -26,14 +28,19 @@ class Window:
     n_tx: int
 
     @classmethod
-    def capture(cls, stream: DataFrame, last: int | None = None, w: int | None = None, lanes: int = 1, **cleaning) -> Window:
-        """Capture ``stream`` (or its batches ``last - w + 1`` to ``last``) in one pass."""
+    def capture(cls, stream: DataFrame, last: int | None = None, w: int | None = None, lanes: int | None = None, **cleaning) -> Window:
+        """Capture ``stream`` (or its batches ``last - w + 1`` to ``last``) in one pass.
+
+        ``lanes`` follow the largest batch by default, so that no task numbers over four million columns.
+        """
         if w is not None:
             stream = stream.where((F.col("batch_id") > last - w) & (F.col("batch_id") <= last))
         cleaned = save(vocab.clean(stream, **cleaning), "edges")
         vocabulary = save(vocab.build(cleaned), "vocabulary")
+        sizes = cleaned.select("batch_id", "tx_id").distinct().groupBy("batch_id").count().agg(F.sum("count"), F.max("count")).head()
+        lanes = lanes or max(1, -(-(sizes[1] or 0) // LANE))
         bits = save(bitmatrix.build(cleaned, vocabulary, lanes), "bits")
-        return cls(cleaned, vocabulary, bits, cleaned.select("batch_id", "tx_id").distinct().count())
+        return cls(cleaned, vocabulary, bits, sizes[0] or 0)
 
     def mine_all(self, method: str, minsup: float, max_edges: int | None = None, **options) -> tuple[DataFrame, dict]:
         """Frequent sets by M1-M4, connected or not; M5 gives connected ones only."""

@@ -17,7 +17,7 @@ def mine_from_window_tree(tree: DataFrame, minsup: int, max_edges: int | None =
     """Project every item upward from the window tree, then recurse as M1. A set is found at its last edge."""
     sums = tree.select(F.col("item"), windowtree.total().alias("n")).groupBy("item").agg(F.sum("n").alias("support"))
     singles = save(sums.where(F.col("support") >= minsup), "singles")
-    rows = windowtree.project(tree).join(F.broadcast(singles.select(F.col("item").alias("root"))), "root")
+    rows = windowtree.project(tree).join(singles.select(F.col("item").alias("root")), "root")
     return trees.mine_recursive(None, minsup, max_edges, start=rows, singles=singles)
 
 

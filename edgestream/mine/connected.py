@@ -14,7 +14,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from edgestream.mine.counting import Counter, patterns
+from edgestream.mine.counting import Counter, patterns, small
 from edgestream.session import save
 from edgestream.vocab import adjacency
 
@@ -29,7 +29,7 @@ def neighbours_of(sets: DataFrame, nbrs: DataFrame, ids: str = "edges") -> DataF
 def mine(bits: DataFrame, edges: DataFrame, minsup: int, max_edges: int | None = None, way: str = "vec", enum: str = "exclusive", prune: bool = True, most: int = 50_000_000) -> tuple[DataFrame, dict]:
     """All frequent connected sets, and the trace of the run. ``edges`` is the vocabulary."""
     counter = Counter(bits, minsup, way)
-    own = edges.join(F.broadcast(counter.singles.select("edge_id", "id")), "edge_id")
+    own = edges.join(small(counter.singles.select("edge_id", "id"), counter.m), "edge_id")
     nbrs = save(adjacency(own, "id"), "neighbours")
     none = F.array().cast("array<int>")
     start = counter.singles.join(nbrs, "id")
@@ -63,7 +63,7 @@ def mine(bits: DataFrame, edges: DataFrame, minsup: int, max_edges: int | None =
             strong = nbrs.join(both.groupBy(F.col("a").alias("id")).agg(F.sort_array(F.collect_list("b")).alias("strong")), "id", "left")
             nbrs = save(strong.select(F.col("id").alias("y"), "nbrs", F.coalesce("strong", none).alias("strong")), "neighbours")
         if enum == "dedup":
-            step = found.join(F.broadcast(nbrs), "y").withColumn("offered", F.array_union("offered", "nbrs"))
+            step = found.join(small(nbrs, counter.m), "y").withColumn("offered", F.array_union("offered", "nbrs"))
             fresh = F.array_except(F.filter("offered", lambda x: x > F.col("root")), "ids")
             now = step.select("ids", "root", "support", fresh.alias("open"), "offered")
         else:
@@ -73,9 +73,9 @@ def mine(bits: DataFrame, edges: DataFrame, minsup: int, max_edges: int | None =
                 later = F.transform(F.filter("beside", lambda s: s["at"] > F.col("at")), lambda s: s["y"])
             else:
                 later = F.filter("open", lambda x, i: i > F.col("at"))
-            step = found.withColumn("later", later).join(F.broadcast(nbrs), "y")
+            step = found.withColumn("later", later).join(small(nbrs, counter.m), "y")
             opened = F.filter(F.array_except("strong" if prune else "nbrs", "offered"), lambda x: x > F.col("root"))
             now = step.select("ids", "root", "support", F.concat("later", opened).alias("open"), F.array_union("offered", "nbrs").alias("offered"))
         now = save(now, "frontier")
         size += 1
-    return patterns(levels, counter.singles), {"levels": trace, "tried": sum(t[1] for t in trace), "singles": counter.m}
+    return patterns(levels, counter.singles, counter.m), {"levels": trace, "tried": sum(t[1] for t in trace), "singles": counter.m}

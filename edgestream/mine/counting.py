@@ -46,7 +46,7 @@ class Counter:
         if way in ("vec", "blocks") and self.m > WIDEST:
             self.way = "words"
         self.tried = 0
-        rows = bits.join(F.broadcast(self.singles.select("edge_id", "id")) if self.m <= WIDEST else self.singles.select("edge_id", "id"), "edge_id").select("batch_id", "lane", "word", "id", "bits")
+        rows = bits.join(small(self.singles.select("edge_id", "id"), self.m), "edge_id").select("batch_id", "lane", "word", "id", "bits")
         if self.way in ("vec", "blocks"):
             pairs = F.map_from_entries(F.collect_list(F.struct("id", "bits")))
             wide = rows.groupBy("batch_id", "lane", "word").agg(pairs.alias("m"))
@@ -133,14 +133,23 @@ def _dense(sums: DataFrame) -> DataFrame:
     return numbered(sums, "edge_id", "id").select("id", "edge_id", "support")
 
 
-def patterns(levels: list[DataFrame], singles: DataFrame) -> DataFrame:
+def small(df: DataFrame, m: int) -> DataFrame:
+    """A table of a row for each of ``m`` frequent edges, with a broadcast hint while they are few."""
+    return F.broadcast(df) if m <= WIDEST else df
+
+
+def patterns(levels: list[DataFrame], singles: DataFrame, m: int) -> DataFrame:
     """``(edges, size, support)`` of all levels, edges by their vocabulary ids."""
     out = singles.select(F.array("edge_id").alias("edges"), F.lit(1).alias("size"), F.col("support").cast("long"))
     if levels:
-        names = F.broadcast(singles.agg(F.map_from_entries(F.collect_list(F.struct("id", "edge_id"))).alias("m")))
         rows = levels[0].select("ids", "support")
         for more in levels[1:]:
             rows = rows.unionByName(more.select("ids", "support"))
-        edges = F.transform("ids", lambda i: F.element_at(F.col("m"), i))
-        out = out.unionByName(rows.crossJoin(names).select(edges.alias("edges"), F.size("ids").alias("size"), F.col("support").cast("long")))
+        if m <= WIDEST:
+            names = F.broadcast(singles.agg(F.map_from_entries(F.collect_list(F.struct("id", "edge_id"))).alias("m")))
+            named = rows.crossJoin(names).select(F.transform("ids", lambda i: F.element_at(F.col("m"), i)).alias("edges"), "support")
+        else:
+            each = rows.select("ids", "support", F.explode("ids").alias("id")).join(singles.select("id", "edge_id"), "id")
+            named = each.groupBy("ids", "support").agg(F.sort_array(F.collect_list("edge_id")).alias("edges")).select("edges", "support")
+        out = out.unionByName(named.select("edges", F.size("edges").alias("size"), F.col("support").cast("long")))
     return out

@@ -20,7 +20,7 @@ def frequent_singles(bits: DataFrame, minsup: int) -> DataFrame:
 
 def columns(bits: DataFrame, singles: DataFrame) -> DataFrame:
     """``(edges, n)``: the distinct columns of the matrix cut to frequent edges, in canonical order."""
-    ones = bitmatrix.cells(bits).join(F.broadcast(singles.select(F.col("item").alias("edge_id"))), "edge_id")
+    ones = bitmatrix.cells(bits).join(singles.select(F.col("item").alias("edge_id")), "edge_id")
     tx = ones.groupBy("batch_id", "lane", "pos").agg(F.sort_array(F.collect_list("edge_id")).alias("edges"))
     return tx.groupBy("edges").agg(F.count("*").alias("n"))
 

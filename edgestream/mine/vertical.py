@@ -30,7 +30,7 @@ def mine(bits: DataFrame, minsup: int, max_edges: int | None = None, way: str =
             break
         levels.append(found)
         now, size = found.select("ids", "support"), size + 1
-    return patterns(levels, counter.singles), {"levels": trace, "tried": counter.tried, "singles": counter.m}
+    return patterns(levels, counter.singles, counter.m), {"levels": trace, "tried": counter.tried, "singles": counter.m}
 
 
 def _candidates(now: DataFrame, size: int, prune: bool) -> DataFrame:

@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from edgestream.mine import connected
-from edgestream.mine.counting import Counter, patterns
+from edgestream.mine.counting import Counter, patterns, small
 from edgestream.session import save
 
 
@@ -23,13 +23,13 @@ def _local(bits: DataFrame, edges: DataFrame, sizes: DataFrame, minsup: int, tot
 def _supports(bits: DataFrame, sets: DataFrame, minsup: int) -> DataFrame:
     """Exact supports of given sets, those that reach ``minsup``."""
     counter = Counter(bits, minsup)
-    ids = F.broadcast(counter.singles.agg(F.map_from_entries(F.collect_list(F.struct("edge_id", "id"))).alias("m")))
-    known = sets.crossJoin(ids).select(F.transform("edges", lambda e: F.element_at(F.col("m"), e)).alias("ids")).where(~F.exists("ids", lambda i: i.isNull()))
-    known = save(known.withColumn("size", F.size("ids")), "sets")
+    each = sets.select("edges", F.explode("edges").alias("edge_id")).join(small(counter.singles.select("edge_id", "id"), counter.m), "edge_id")
+    ids = each.groupBy("edges").agg(F.sort_array(F.collect_list("id")).alias("ids")).where(F.size("ids") == F.size("edges"))
+    known = save(ids.select("ids", F.size("ids").alias("size")), "sets")
     levels = []
     for k in [r[0] for r in known.select("size").distinct().orderBy("size").collect() if r[0] > 1]:
         levels.append(counter.frequent(known.where(F.col("size") == k).select("ids"), k))
-    return patterns(levels, counter.singles)
+    return patterns(levels, counter.singles, counter.m)
 
 
 def mine_two_pass(bits: DataFrame, edges: DataFrame, sizes: DataFrame, minsup: int, max_edges: int | None = None) -> DataFrame:

@@ -36,6 +36,15 @@ def test_ways_to_count(win, way):
     assert letters(win, win.mine_all("m4", 2, way=way, prune=True)[0]) == ALL
 
 
+def test_wide_vocabulary(win, monkeypatch):
+    from edgestream.mine import counting
+
+    monkeypatch.setattr(counting, "WIDEST", 2)  # as if the vocabulary were too wide for dense rows
+    monkeypatch.setattr(counting, "CHUNK", 3)
+    assert letters(win, win.mine_all("m4", 2)[0]) == ALL
+    assert letters(win, win.mine_all("m5", 2)[0]) == {k: v for k, v in ALL.items() if k not in ("af", "cd")}
+
+
 @pytest.mark.parametrize("enum", ["exclusive", "dedup"])
 @pytest.mark.parametrize("prune", [True, False])
 def test_direct(win, enum, prune):
@@ -64,6 +73,9 @@ def test_matrix_text(spark, last, rows):
     w = Window.capture(workloads.paper_example(spark), last, 2)
     shown = bitmatrix.show_rows(w.bits, bitmatrix.boundaries(w.cleaned)).join(w.vocabulary, "edge_id").collect()
     assert {NAME[r.edge]: r.row for r in shown} == rows
+    columns = bitmatrix.show_columns(w.bits, w.vocabulary).orderBy("batch_id", "pos").collect()
+    order = sorted(rows)
+    assert [c.column for c in columns] == ["".join(rows[e][k] for e in order) for k in range(6)]
     assert [(r.columns, r.last_column) for r in bitmatrix.boundaries(w.cleaned).orderBy("batch_id").collect()] == [(3, 3), (3, 6)]
 
 
