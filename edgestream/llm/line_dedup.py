@@ -24,6 +24,8 @@ stay, and ``n_lines`` and ``n_dropped`` are added (replacing any of that name).
 
 from __future__ import annotations
 
+from functools import reduce
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
@@ -41,15 +43,18 @@ def parsed(docs: DataFrame) -> DataFrame:
     """A row for each line that has tokens: keys of the document, place, leaf, hash of the masked line, segments, context."""
     text = F.col("text")
     # Most texts have neither odd white space nor digits; a look spares them the replacement.
-    text = F.when(text.rlike("[\\t\\r\\x0B\\f]|  | \n|\n | $|^ "), F.regexp_replace(F.regexp_replace(text, "[ \\t\\r\\x0B\\f]+", " "), "(?m)^ | $", "")).otherwise(text)
-    text = F.when(text.rlike("[0-9]"), F.regexp_replace(text, "(?<!\\S)[^\\s0-9]*+[0-9]\\S*", "<*>")).otherwise(text)
+    odd = reduce(Column.__or__, [text.contains(c) for c in ("  ", "\t", "\r", "\x0b", "\x0c", " \n", "\n ")]) | text.startswith(" ") | text.endswith(" ")
+    clean = F.when(odd, F.regexp_replace(F.regexp_replace(text, "[ \\t\\r\\x0B\\f]+", " "), "(?m)^ | $", "")).otherwise(text)
+    masked = lambda x: F.when(x.rlike("[0-9]"), F.regexp_replace(x, "(?<!\\S)[^\\s0-9]*+[0-9]\\S*", "<*>")).otherwise(x)
+    # As an array's element the clean text is made once, however often it is named.
+    text = F.transform(F.array(clean), masked)[0]
     rows = docs.where(F.col("text").isNotNull()).select("doc_id", F.xxhash64("text").alias("th"), _lines(text).alias("lines"))
     rows = rows.select("doc_id", "th", "lines", F.transform("lines", lambda x: F.xxhash64(x)).alias("hs"))
     rows = rows.select("doc_id", "th", "hs", F.posexplode("lines").alias("i", "x")).where("x != ''")
     rows = rows.select("doc_id", "th", "i", "hs", "x", F.split("x", " ").alias("t"))
     n = F.size("t")
     width = F.greatest(F.ceil(n / SEGMENTS).cast("int"), F.lit(1))
-    segments = F.transform(F.sequence(F.lit(0), F.least(n, F.lit(SEGMENTS)) - 1), lambda s: F.hash(F.slice(F.col("t"), s * width + 1, width)))
+    segments = F.transform(F.sequence(F.lit(0), F.least(n, F.lit(SEGMENTS)) - 1), lambda s: F.hash(F.slice(F.col("t"), s * width + 1, width)).bitwiseAND(F.lit(0x7FFF)).cast("short"))
     return rows.select(
         "doc_id", "th", "i", n.alias("n"), F.xxhash64(n, F.substring_index("x", " ", LEADING)).alias("leaf"), F.get("hs", F.col("i")).alias("h"),
         segments.alias("seg"), F.xxhash64(F.get("hs", F.col("i") - 1), F.get("hs", F.col("i") + 1)).alias("ctx"),
