@@ -7,8 +7,8 @@ from pyspark.sql import functions as F
 
 
 def fold(key: Column, folds: int) -> Column:
-    """crc32 of the id as text, modulo ``folds``."""
-    return F.pmod(F.crc32(key.cast("string").cast("binary")), F.lit(folds))
+    """crc32 of the id as text, modulo ``folds``; a null id counts as empty text."""
+    return F.pmod(F.crc32(F.coalesce(key.cast("string"), F.lit("")).cast("binary")), F.lit(folds))
 
 
 def sample(docs: DataFrame, labels: DataFrame, label: str, eligible: Column, bound: int) -> DataFrame:

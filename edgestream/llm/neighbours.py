@@ -20,8 +20,8 @@ probability; e sets it (2.1 by default).
 
 Defined cases: null and zero vectors and vectors with null or non-finite components
 take no part; equal scores are ranked by smaller id; fewer than ``k`` candidates give
-fewer rows; rows that repeat an id count as rows of their own but a query's own id is
-never its neighbour; vectors must share one length.
+fewer rows; rows that repeat an id and vector count once, and a query's own id is never
+its neighbour; rows without an id take no part; vectors must share one length.
 """
 
 from __future__ import annotations
