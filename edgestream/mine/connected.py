@@ -45,13 +45,10 @@ def mine(bits: DataFrame, edges: DataFrame, minsup: int, max_edges: int | None =
         grown = grown.select("root", "offered", "from", "at", "y", "open", F.array_sort(F.concat("from", F.array("y"))).alias("ids"))
         if enum == "dedup":
             grown = grown.dropDuplicates(["ids"])
-        grown = save(grown, "grown")
-        n = grown.count()
-        if n > most:
-            raise RuntimeError(f"{n} candidates of {size} edges: raise minsup or max_edges")
-        found = counter.frequent(grown, size)
+        before = counter.tried
+        found = counter.frequent(grown, size, most)
         kept = found.count()
-        trace.append((size, n, kept))
+        trace.append((size, counter.tried - before, kept))
         if not kept:
             break
         levels.append(found)
@@ -76,6 +73,5 @@ def mine(bits: DataFrame, edges: DataFrame, minsup: int, max_edges: int | None =
             step = found.withColumn("later", later).join(small(nbrs, counter.m), "y")
             opened = F.filter(F.array_except("strong" if prune else "nbrs", "offered"), lambda x: x > F.col("root"))
             now = step.select("ids", "root", "support", F.concat("later", opened).alias("open"), F.array_union("offered", "nbrs").alias("offered"))
-        now = save(now, "frontier")
         size += 1
     return patterns(levels, counter.singles, counter.m), {"levels": trace, "tried": sum(t[1] for t in trace), "singles": counter.m}

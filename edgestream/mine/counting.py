@@ -64,13 +64,15 @@ class Counter:
         else:
             raise ValueError(f"no way to count named {way}")
 
-    def frequent(self, candidates: DataFrame, size: int) -> DataFrame:
-        """The saved ``candidates(ids, ...)`` of ``size`` ids with ``support``, those that reach the threshold."""
-        n = candidates.count()
+    def frequent(self, candidates: DataFrame, size: int, most: int = 50_000_000) -> DataFrame:
+        """The ``candidates(ids, ...)`` of ``size`` ids that reach the threshold, with ``support``, written."""
+        keyed = save(candidates.withColumn("cid", F.monotonically_increasing_id()), "candidates")
+        n = keyed.count()
         self.tried += n
+        if n > most:
+            raise RuntimeError(f"{n} candidates of {size} edges: raise minsup or max_edges")
         if not n:
-            return candidates.withColumn("support", F.lit(0).cast("long"))
-        keyed = save(candidates.withColumn("cid", F.monotonically_increasing_id()), "candidates")
+            return keyed.drop("cid").withColumn("support", F.lit(0).cast("long"))
         chunks = -(-n // CHUNK)
         counted = None
         for c in range(chunks):

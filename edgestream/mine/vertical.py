@@ -21,11 +21,9 @@ def mine(bits: DataFrame, minsup: int, max_edges: int | None = None, way: str =
     size = 2
     while max_edges is None or size <= max_edges:
         cands = _candidates(now, size, prune)
-        found = counter.frequent(cands, size)
+        found = counter.frequent(cands, size, most)
         kept = found.count()
         trace.append((size, counter.tried - sum(t[1] for t in trace), kept))
-        if trace[-1][1] > most:
-            raise RuntimeError(f"{trace[-1][1]} candidates of {size} edges: raise minsup or max_edges")
         if not kept:
             break
         levels.append(found)
@@ -38,9 +36,9 @@ def _candidates(now: DataFrame, size: int, prune: bool) -> DataFrame:
     left = now.select(key.alias("k"), "ids", F.element_at("ids", -1).alias("a"))
     right = now.select(key.alias("k"), F.element_at("ids", -1).alias("b"))
     cands = left.join(right, "k").where("a < b").select(F.concat("ids", F.array("b")).alias("ids"))
-    cands = save(cands, "pairs")
     if prune and size > 2:
+        cands = save(cands, "pairs")
         gaps = cands.select("ids", F.posexplode(F.transform(F.sequence(F.lit(1), F.lit(size - 2)), lambda i: F.concat(F.slice("ids", F.lit(1), i - 1), F.slice("ids", i + 1, F.lit(size))))).alias("i", "sub"))
         missing = gaps.join(now.select(F.col("ids").alias("sub")), "sub", "left_anti").select("ids").distinct()
-        cands = save(cands.join(missing, "ids", "left_anti"), "pruned")
+        cands = cands.join(missing, "ids", "left_anti")
     return cands
