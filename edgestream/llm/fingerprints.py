@@ -115,7 +115,7 @@ def _peel(pairs: DataFrame, per_key: float, salt: int, rounds: int, recovered: b
     return rows.groupBy("pair").agg(left.alias("stuck"), F.sum("p").alias("only_a"), F.sum("q").alias("only_b"), keys_a.alias("keys_a"), keys_b.alias("keys_b"))
 
 
-def with_next(docs: DataFrame, rows_per_bucket: int = 4096, most_buckets: int = 20_000) -> DataFrame:
+def with_next(docs: DataFrame, rows_per_bucket: int = 1000, most_buckets: int = 200_000) -> DataFrame:
     """``(doc_id, text, next_text)``: each text and that of the next document by id, in one shuffle of the texts.
 
     Ids are dealt into at most ``most_buckets`` ranges of equal width. The first row of a range also
