@@ -33,7 +33,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 #: Memory bounds of one worker: entries of each generation of remembered pieces, and states of the transducer.
-MEMO, STATES, FITS = 250_000, 40_000, 400_000
+MEMO, STATES, FITS = 150_000, 40_000, 400_000
 #: A piece of at most so many bytes is over before determined states pay off.
 SHORT = 32
 
@@ -228,8 +228,8 @@ class Encoder:
         self.pieces = regex.compile(pattern)
         self.runs = regex.compile(r"\s*+\S++|\s++")
         self.double = regex.compile(r"\s\s")
-        self.piece = Memo(self._piece)
-        self.cut = Memo(self._cut)
+        self.piece = Memo(self._piece, MEMO // 3)
+        self.cut = Memo(self._cut, MEMO // 3)
         self.word = Memo(lambda w: self._cut(w if w[:1] == "\n" else " " + w))
 
     def _piece(self, piece: str) -> bytes:
@@ -387,7 +387,7 @@ def encode_checked(df: DataFrame, path: str, pattern: str, text: str = "text", p
     schema = ", ".join([*(f"`{c}` {df.schema[c].dataType.simpleString()}" for c in kept), "n_tokens long, ids array<int>, round_trip boolean"])
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        enc = _encoder(raw.value, pattern)
+        enc = Encoder(_parsed(raw.value), pattern)  # of this task alone: later stages get the memory back
         dec = Decoder(enc.fst.ranks)
         for pdf in batches:
             for a in range(0, len(pdf), portion):
