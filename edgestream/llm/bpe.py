@@ -33,7 +33,9 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 #: Memory bounds of one worker: entries of each generation of remembered pieces, and states of the transducer.
-MEMO, STATES, FITS = 150_000, 40_000, 400_000
+MEMO, STATES, FITS = 100_000, 40_000, 400_000
+#: The same where encoders live as long as their worker, which then has no other work.
+LASTING = 250_000
 #: A piece of at most so many bytes is over before determined states pay off.
 SHORT = 32
 
@@ -221,16 +223,16 @@ class Encoder:
     space, so a text may be cut before any run of white space.
     """
 
-    def __init__(self, ranks: dict[bytes, int], pattern: str):
+    def __init__(self, ranks: dict[bytes, int], pattern: str, memo: int = MEMO):
         import regex
 
         self.fst = Transducer(ranks)
         self.pieces = regex.compile(pattern)
         self.runs = regex.compile(r"\s*+\S++|\s++")
         self.double = regex.compile(r"\s\s")
-        self.piece = Memo(self._piece, MEMO // 3)
-        self.cut = Memo(self._cut, MEMO // 3)
-        self.word = Memo(lambda w: self._cut(w if w[:1] == "\n" else " " + w))
+        self.piece = Memo(self._piece, memo)
+        self.cut = Memo(self._cut, memo // 3)
+        self.word = Memo(lambda w: self._cut(w if w[:1] == "\n" else " " + w), memo)
 
     def _piece(self, piece: str) -> bytes:
         return np.array(self.fst.encode(piece.encode("utf-8")), "<i4").tobytes()
@@ -317,7 +319,7 @@ class Decoder:
 
 @lru_cache(maxsize=4)
 def _encoder(raw: bytes, pattern: str) -> Encoder:
-    return Encoder(_parsed(raw), pattern)
+    return Encoder(_parsed(raw), pattern, LASTING)
 
 
 @lru_cache(maxsize=4)
