@@ -6,14 +6,13 @@ to eight segments of their tokens; a segment on which most of the leaf's distinc
 agree is constant, another is a variable field, and a line that agrees on three quarters
 of the segments belongs to the leaf's template. Other lines are a template of their own.
 
-A template recurs if it stands in at least ``least`` contexts, a context being the
-templates before and after it, and in more than one document. Counting contexts tells
-a line that pages share from a document that was copied whole, whose lines keep their
-neighbours: copies are left to near-duplicate detection. All lines of a recurring
-template go, but for the first (least id, then place) with ``keep_first``.
+A template recurs if it stands in two different texts. Exact copies of a text count once,
+and so do two texts that differ only by lines that stand in three texts or more: a
+document that was copied whole is left to near-duplicate detection. All lines of a
+recurring template go, but for the first (least id, then place) with ``keep_first``.
 
 All of it is DataFrame operations on narrow rows of hashes; texts are shuffled once, to
-be put together again. Counts are combined before each shuffle, by template and context,
+be put together again. Counts are combined before each shuffle, by line and text,
 so that a line on a third of all pages is counted in parts.
 
 Defined cases: null texts stay null and have no lines; blank lines and lines of fewer
@@ -33,6 +32,8 @@ from pyspark.sql import functions as F
 from edgestream.session import save
 
 SEGMENTS, LEADING = 8, 3
+#: Texts from which on a line counts as common and tells no document from another.
+COMMON = 3
 
 
 def _lines(text: Column) -> Column:
@@ -40,7 +41,7 @@ def _lines(text: Column) -> Column:
 
 
 def parsed(docs: DataFrame) -> DataFrame:
-    """A row for each line that has tokens: keys of the document, place, leaf, hash of the masked line, segments, context."""
+    """A row for each line that has tokens: keys of the document, place, leaf, hash of the masked line, segments, sum over the text's lines."""
     text = F.col("text")
     # Most texts have neither odd white space nor digits; a look spares them the replacement.
     odd = reduce(Column.__or__, [text.contains(c) for c in ("  ", "\t", "\r", "\x0b", "\x0c", " \n", "\n ")]) | text.startswith(" ") | text.endswith(" ")
@@ -50,41 +51,64 @@ def parsed(docs: DataFrame) -> DataFrame:
     text = F.transform(F.array(clean), masked)[0]
     rows = docs.where(F.col("text").isNotNull()).select("doc_id", F.xxhash64("text").alias("th"), _lines(text).alias("lines"))
     rows = rows.select("doc_id", "th", "lines", F.transform("lines", lambda x: F.xxhash64(x)).alias("hs"))
-    rows = rows.select("doc_id", "th", "hs", F.posexplode("lines").alias("i", "x")).where("x != ''")
-    rows = rows.select("doc_id", "th", "i", "hs", "x", F.split("x", " ").alias("t"))
+    total = F.aggregate("hs", F.lit(0).cast("long"), lambda a, h: a + F.when(h == F.xxhash64(F.lit("")), F.lit(0)).otherwise(_share(h)))
+    rows = rows.select("doc_id", "th", "hs", total.alias("total"), F.posexplode("lines").alias("i", "x")).where("x != ''")
+    rows = rows.select("doc_id", "th", "i", "hs", "total", "x", F.split("x", " ").alias("t"))
     n = F.size("t")
     width = F.greatest(F.ceil(n / SEGMENTS).cast("int"), F.lit(1))
     segments = F.transform(F.sequence(F.lit(0), F.least(n, F.lit(SEGMENTS)) - 1), lambda s: F.hash(F.slice(F.col("t"), s * width + 1, width)).bitwiseAND(F.lit(0x7FFF)).cast("short"))
     return rows.select(
         "doc_id", "th", "i", n.alias("n"), F.xxhash64(n, F.substring_index("x", " ", LEADING)).alias("leaf"), F.get("hs", F.col("i")).alias("h"),
-        segments.alias("seg"), F.xxhash64(F.get("hs", F.col("i") - 1), F.get("hs", F.col("i") + 1)).alias("ctx"),
+        segments.alias("seg"), "total",
     )
 
 
-def templates(lines: DataFrame, alike: float = 0.75) -> DataFrame:
-    """``(leaf, h, template)`` of the distinct lines that share a template with others at their leaf."""
-    distinct = lines.where("n >= 4").groupBy("leaf", "h").agg(F.first("seg").alias("seg"))
+def _share(h: Column) -> Column:
+    """What a line adds to the sum of its text."""
+    return h.bitwiseAND(F.lit((1 << 40) - 1))
+
+
+def templates(distinct: DataFrame, alike: float = 0.75) -> DataFrame:
+    """``(h, key, texts, first)`` of the templates that several distinct lines in several texts share, a row for each of their lines."""
     here = W.partitionBy("leaf")
-    many = distinct.withColumn("m", F.count("*").over(here)).where("m > 1")
+    many = distinct.where("n >= 4").withColumn("m", F.count("*").over(here)).where("m > 1")
     places = many.select("leaf", "m", F.posexplode("seg").alias("s", "x"))
     shares = places.groupBy("leaf", "s", "x").agg(F.count("*").alias("c"), F.max("m").alias("m"))
     top = shares.groupBy("leaf", "s").agg(F.max_by("x", F.struct("c", "x")).alias("x"), F.max("c").alias("c"), F.max("m").alias("m"))
     # A constant segment holds for most of the leaf's lines; variable ones are null.
     shape = top.groupBy("leaf").agg(F.map_from_entries(F.collect_list(F.struct("s", F.struct("x", (F.col("c") * 2 > F.col("m")).alias("fixed"))))).alias("top"))
     fits = F.aggregate(F.transform("seg", lambda x, s: ((F.element_at(F.col("top"), s)["x"] == x) & F.element_at(F.col("top"), s)["fixed"]).cast("int")), F.lit(0), lambda a, b: a + b)
-    return many.join(shape, "leaf").where(fits >= F.ceil(F.size("seg") * F.lit(alike))).select("leaf", "h", F.xxhash64("leaf", F.lit("template")).alias("template"))
+    keyed = save(many.join(shape, "leaf").where(fits >= F.ceil(F.size("seg") * F.lit(alike))).select("h", "texts", "low", "high", "first", F.xxhash64("leaf", F.lit("template")).alias("key")), "line-templates")
+    # A line in fewer than three texts names them all by the least and the greatest.
+    each = keyed.select("key", "h", "texts", "first", F.explode(F.array_distinct(F.array("low", "high"))).alias("th"))
+    by_text = each.groupBy("key", "th").agg(F.min("h").alias("a"), F.max("h").alias("z"), F.max("texts").alias("texts"), F.min("first").alias("first"))
+    counted = by_text.groupBy("key").agg(F.min("a").alias("a"), F.max("z").alias("z"), F.greatest(F.max("texts"), F.count("*")).alias("texts"), F.min("first").alias("first"))
+    several = counted.where("a != z AND texts > 1").select("key", "texts", "first")
+    return keyed.select("h", "key").join(several, "key").select("h", "key", "texts", "first")
 
 
-def recurring(docs: DataFrame, least: int = 3, min_tokens: int = 3, keep_first: bool = True, alike: float = 0.75) -> DataFrame:
+def recurring(docs: DataFrame, min_tokens: int = 3, keep_first: bool = True) -> DataFrame:
     """``(doc_id, th, drop)``: for each document that loses lines, the places of these lines."""
     lines = save(parsed(docs), "lines")
     known = lines.where(F.col("n") >= min_tokens)
-    named = known.join(templates(lines, alike), ["leaf", "h"], "left").select("doc_id", "th", "i", "ctx", F.coalesce("template", "h").alias("key"))
     at = F.struct("doc_id", "th", "i")
-    by_context = named.groupBy("key", "ctx").agg(F.min(at).alias("first"), F.max(at).alias("last"))
-    counted = by_context.groupBy("key").agg(F.count("*").alias("contexts"), F.min("first").alias("first"), F.max("last").alias("last"))
-    often = counted.where((F.col("contexts") >= least) & ~(F.col("first.doc_id").eqNullSafe(F.col("last.doc_id")) & (F.col("first.th") == F.col("last.th")))).select("key", "first")
-    gone = named.join(often, "key")
+    by_text = known.groupBy("h", "th").agg(F.min(at).alias("first"), F.first("n").alias("n"), F.first("leaf").alias("leaf"), F.first("seg").alias("seg"))
+    by_line = by_text.groupBy("h").agg(F.count("*").alias("texts"), F.min("th").alias("low"), F.max("th").alias("high"), F.min("first").alias("first"), F.first("n").alias("n"), F.first("leaf").alias("leaf"), F.first("seg").alias("seg"))
+    distinct = save(by_line, "distinct-lines")
+    keys = distinct.where("texts > 1").select("h", F.col("h").alias("key"), "texts", "first").unionByName(templates(distinct))
+    keys = save(keys, "line-keys")
+    common = keys.where(F.col("texts") >= COMMON).groupBy("h").agg(F.min("first").alias("first"))
+    some = keys.groupBy("h").agg((F.max("texts") >= COMMON).alias("common"))
+    held = save(known.select("doc_id", "th", "i", "h", "total").join(some, "h"), "held-lines")
+    # What is left of a text without its common lines tells a passage of two documents from a copy.
+    taken = held.where("common").groupBy("th", "i").agg(F.first(_share(F.col("h"))).alias("x")).groupBy("th").agg(F.sum("x").alias("taken"))
+    pairs = keys.where(F.col("texts") < COMMON).join(held.select("h", "th", "total").distinct(), "h").join(taken, "th", "left")
+    own = F.col("total") - F.coalesce("taken", F.lit(0))
+    apart = pairs.groupBy("key").agg(F.min(own).alias("a"), F.max(own).alias("z")).where("a != z").select("key")
+    passages = keys.where(F.col("texts") < COMMON).join(apart, "key").groupBy("h").agg(F.min("first").alias("first"))
+    # The least first of a line's templates is the one line that is first in all of its own.
+    often = common.unionByName(passages).groupBy("h").agg(F.min("first").alias("first"))
+    gone = held.join(often, "h")
     if keep_first:
         gone = gone.where(~at.eqNullSafe(F.col("first")))
     return gone.groupBy("doc_id", "th").agg(F.collect_set("i").alias("drop"))

@@ -122,6 +122,32 @@ def test_lines(spark):
     assert line_dedup.drop_lines(docs(spark, texts).limit(0)).count() == 0
 
 
+def _own(rng, tokens=12):
+    return " ".join("".join(rng.choice("abcdefghij") for _ in range(6)) for _ in range(tokens))
+
+
+def test_lines_in_blocks_and_passages(spark):
+    rng = random.Random(16)
+    footer = [f"footer line {word} of this very site" for word in ("one", "two", "three", "four", "five")]
+    passage = [_own(rng) for _ in range(3)]
+    pages = [[_own(rng), _own(rng)] for _ in range(8)]
+    texts = ["\n".join(p + footer) for p in pages[:4]]  # 0-3: a block with the same neighbours everywhere
+    apart = "a notice set apart by blank lines"
+    texts += ["\n\n".join([p[0], apart, p[1]]) for p in pages[4:]]  # 4-7
+    two = [[_own(rng)], [_own(rng)]]
+    texts += ["\n".join(two[0] + passage), "\n".join(passage + two[1])]  # 8, 9
+    parts = [_own(rng) for _ in range(3)]
+    texts += ["\n".join([parts[a], parts[b]]) for a, b in ((0, 1), (0, 2), (1, 2))]  # 10-12: nothing but shared passages
+    got = {r.doc_id: r for r in line_dedup.drop_lines(docs(spark, texts)).collect()}
+    assert [got[i].text for i in (0, 4, 8, 10)] == [texts[i] for i in (0, 4, 8, 10)]
+    for i in range(1, 4):
+        assert got[i].text == "\n".join(pages[i])
+    for i in range(5, 8):
+        assert got[i].text == "\n\n\n".join(pages[i]) and got[i].n_dropped == 1
+    assert got[9].text == two[1][0]
+    assert got[11].text == parts[2] and got[12].text == ""
+
+
 def test_html():
     model = html_text.fit(html_text.labelled_pages())
     f = html_text.forest([html_text.parse(p) for p in html_text.labelled_pages(60, 77)])
