@@ -1,10 +1,11 @@
 """Line dedup by a log-template tree.
 
 A line is parsed to a fixed depth: its number of tokens, then its leading tokens, with
-tokens that hold digits taken as variable. Lines that meet at a leaf are compared in up
-to eight segments of their tokens; a segment on which most of the leaf's distinct lines
-agree is constant, another is a variable field, and a line that agrees on three quarters
-of the segments belongs to the leaf's template. Other lines are a template of their own.
+tokens that hold digits taken as variable. The tokens behind the leading ones are cut
+into up to eight segments, none of them empty. Lines that meet at a leaf share a template
+if they agree on three quarters of these segments; the others are its variable fields.
+There is a template for each choice of agreeing segments and their values, so a leaf
+holds any number of them, whatever else stands there. A line alone is its own template.
 
 A template recurs if it stands in two different texts. Exact copies of a text count once,
 and so do two texts that differ only by lines that stand in three texts or more: a
@@ -54,9 +55,12 @@ def parsed(docs: DataFrame) -> DataFrame:
     total = F.aggregate("hs", F.lit(0).cast("long"), lambda a, h: a + F.when(h == F.xxhash64(F.lit("")), F.lit(0)).otherwise(_share(h)))
     rows = rows.select("doc_id", "th", "hs", total.alias("total"), F.posexplode("lines").alias("i", "x")).where("x != ''")
     rows = rows.select("doc_id", "th", "i", "hs", "total", "x", F.split("x", " ").alias("t"))
-    n = F.size("t")
-    width = F.greatest(F.ceil(n / SEGMENTS).cast("int"), F.lit(1))
-    segments = F.transform(F.sequence(F.lit(0), F.least(n, F.lit(SEGMENTS)) - 1), lambda s: F.hash(F.slice(F.col("t"), s * width + 1, width)).bitwiseAND(F.lit(0x7FFF)).cast("short"))
+    n, rest = F.size("t"), F.size("t") - LEADING
+    count = F.least(rest, F.lit(SEGMENTS))
+    start = lambda s: F.floor(s * rest / count).cast("int")
+    one = lambda s: F.hash(F.slice(F.col("t"), start(s) + LEADING + 1, start(s + 1) - start(s))).bitwiseAND(F.lit(0x7FFF)).cast("short")
+    # With fewer than four segments three quarters are all of them.
+    segments = F.when(rest >= 4, F.transform(F.sequence(F.lit(0), count - 1), one))
     return rows.select(
         "doc_id", "th", "i", n.alias("n"), F.xxhash64(n, F.substring_index("x", " ", LEADING)).alias("leaf"), F.get("hs", F.col("i")).alias("h"),
         segments.alias("seg"), "total",
@@ -68,17 +72,20 @@ def _share(h: Column) -> Column:
     return h.bitwiseAND(F.lit((1 << 40) - 1))
 
 
-def templates(distinct: DataFrame, alike: float = 0.75) -> DataFrame:
+def _masks(seg: Column, leaf: Column) -> Column:
+    """A hash for each way to leave a quarter of the segments open."""
+    key = lambda *out: F.xxhash64(leaf, *map(F.lit, out), *[F.lit(0).cast("short") if k in out else F.coalesce(F.get(seg, F.lit(k)), F.lit(-1).cast("short")) for k in range(SEGMENTS)])
+    pairs = F.array(*[key(i, j) for i in range(SEGMENTS) for j in range(i + 1, SEGMENTS)])
+    singles = F.slice(F.array(*[key(i) for i in range(SEGMENTS)]), F.lit(1), F.size(seg))
+    return F.when(F.size(seg) == SEGMENTS, pairs).otherwise(singles)
+
+
+def templates(distinct: DataFrame) -> DataFrame:
     """``(h, key, texts, first)`` of the templates that several distinct lines in several texts share, a row for each of their lines."""
-    here = W.partitionBy("leaf")
-    many = distinct.where("n >= 4").withColumn("m", F.count("*").over(here)).where("m > 1")
-    places = many.select("leaf", "m", F.posexplode("seg").alias("s", "x"))
-    shares = places.groupBy("leaf", "s", "x").agg(F.count("*").alias("c"), F.max("m").alias("m"))
-    top = shares.groupBy("leaf", "s").agg(F.max_by("x", F.struct("c", "x")).alias("x"), F.max("c").alias("c"), F.max("m").alias("m"))
-    # A constant segment holds for most of the leaf's lines; variable ones are null.
-    shape = top.groupBy("leaf").agg(F.map_from_entries(F.collect_list(F.struct("s", F.struct("x", (F.col("c") * 2 > F.col("m")).alias("fixed"))))).alias("top"))
-    fits = F.aggregate(F.transform("seg", lambda x, s: ((F.element_at(F.col("top"), s)["x"] == x) & F.element_at(F.col("top"), s)["fixed"]).cast("int")), F.lit(0), lambda a, b: a + b)
-    keyed = save(many.join(shape, "leaf").where(fits >= F.ceil(F.size("seg") * F.lit(alike))).select("h", "texts", "low", "high", "first", F.xxhash64("leaf", F.lit("template")).alias("key")), "line-templates")
+    long = distinct.where("seg IS NOT NULL")
+    shared = long.groupBy("leaf").agg(F.count("*").alias("m")).where("m > 1").select("leaf")
+    at_leaf = long.join(shared, "leaf").select("h", "texts", "low", "high", "first", F.explode(_masks(F.col("seg"), F.col("leaf"))).alias("key"))
+    keyed = save(at_leaf, "line-templates")
     # A line in fewer than three texts names them all by the least and the greatest.
     each = keyed.select("key", "h", "texts", "first", F.explode(F.array_distinct(F.array("low", "high"))).alias("th"))
     by_text = each.groupBy("key", "th").agg(F.min("h").alias("a"), F.max("h").alias("z"), F.max("texts").alias("texts"), F.min("first").alias("first"))
@@ -92,8 +99,8 @@ def recurring(docs: DataFrame, min_tokens: int = 3, keep_first: bool = True) ->
     lines = save(parsed(docs), "lines")
     known = lines.where(F.col("n") >= min_tokens)
     at = F.struct("doc_id", "th", "i")
-    by_text = known.groupBy("h", "th").agg(F.min(at).alias("first"), F.first("n").alias("n"), F.first("leaf").alias("leaf"), F.first("seg").alias("seg"))
-    by_line = by_text.groupBy("h").agg(F.count("*").alias("texts"), F.min("th").alias("low"), F.max("th").alias("high"), F.min("first").alias("first"), F.first("n").alias("n"), F.first("leaf").alias("leaf"), F.first("seg").alias("seg"))
+    by_text = known.groupBy("h", "th").agg(F.min(at).alias("first"), F.first("leaf").alias("leaf"), F.first("seg").alias("seg"))
+    by_line = by_text.groupBy("h").agg(F.count("*").alias("texts"), F.min("th").alias("low"), F.max("th").alias("high"), F.min("first").alias("first"), F.first("leaf").alias("leaf"), F.first("seg").alias("seg"))
     distinct = save(by_line, "distinct-lines")
     keys = distinct.where("texts > 1").select("h", F.col("h").alias("key"), "texts", "first").unionByName(templates(distinct))
     keys = save(keys, "line-keys")

@@ -148,6 +148,22 @@ def test_lines_in_blocks_and_passages(spark):
     assert got[11].text == parts[2] and got[12].text == ""
 
 
+def test_lines_of_two_templates_at_a_leaf(spark):
+    """Two templates with a word field each, among more unrelated lines with their length and leading words."""
+    rng = random.Random(17)
+    word = lambda: "".join(rng.choice("klmnopqrst") for _ in range(7))
+    shapes = ["see also our {} shop for fresh fruit and bread", "see also our old {} guide to tall northern trees"]
+    short = "see also our {} page"  # one segment behind the leading words, and it varies
+    texts = []
+    for k in range(20):
+        lines = [_own(rng), shapes[k % 2].format(word()), "see also our " + " ".join(word() for _ in range(6)), short.format(word())]
+        texts.append("\n".join(lines))
+    got = {r.doc_id: r for r in line_dedup.drop_lines(docs(spark, texts)).collect()}
+    for k, text in enumerate(texts):
+        lines = text.split("\n")
+        assert got[k].text == "\n".join(lines if k < 2 else [lines[0], *lines[2:]])
+
+
 def test_html():
     model = html_text.fit(html_text.labelled_pages())
     f = html_text.forest([html_text.parse(p) for p in html_text.labelled_pages(60, 77)])
