@@ -29,7 +29,7 @@ def captured(spark: SparkSession, d: str, name: str, last: int | None = None, w:
     """The window of a view. Written once for an application and folder, as the engine's store would hold it."""
     key = (_alive(spark), d, name, last, w)
     if key not in _captured:
-        rows = workloads.paper_example(spark) if name == "paper_example" else workloads.VIEWS[name].rows(spark, d)
+        rows = workloads.paper_example(spark) if name == "paper_example" else workloads.ALL_VIEWS[name].rows(spark, d)
         _captured[key] = Window.capture(rows, last, w)
     return _captured[key]
 
@@ -48,6 +48,12 @@ def mined(spark: SparkSession, d: str, name: str, method: str, rule: str = "stri
     return win.named(win.mine(method, v.minsup, v.cap, rule, **options))
 
 
+def full(spark: SparkSession, d: str, name: str, method: str) -> DataFrame:
+    """Frequent connected sets of every size: mining ends by itself at an empty level."""
+    win, v = captured(spark, d, name), workloads.ALL_VIEWS[name]
+    return win.named(win.mine(method, v.minsup))
+
+
 def everything(spark, d, name):
     win, found = _found(spark, d, name)
     return win.named(found)
@@ -379,6 +385,10 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
             out[f"{method}_{name}"] = partial(mined, name=name, method=method)
         for prefix, f in (("all", everything), ("m4_rule", ruled), ("disjoint", disjoint), ("gap", gap), ("rowsum", row_sums), ("bounds", bounds), ("profile", profile), ("degree", neighbours), ("edges", edge_counts), ("removed", removed)):
             out[f"{prefix}_{name}"] = partial(f, name=name)
+    for name in workloads.WHOLE:
+        for prefix, f in (("rowsum", row_sums), ("bounds", bounds), ("profile", profile), ("degree", neighbours), ("edges", edge_counts)):
+            out[f"{prefix}_{name}"] = partial(f, name=name)
+        out[f"m5_{name}"] = partial(full, name=name, method="m5")
     for name in TREE_VIEWS:
         for method in ("m1", "m2", "m3"):
             out[f"{method}_{name}"] = partial(mined, name=name, method=method)
@@ -432,6 +442,15 @@ SELECT batch_id, edge, seq, lead(edge) OVER w AS next_edge, lead(seq) OVER w AS
             out[f"wtree_{name}"] = f"{e}, {lists.format('e')}, n AS (SELECT es, unnest(range(1, len(es) + 1)) AS i FROM l) SELECT array_to_string(es[1:i], ' + ') AS path, CAST(i AS BIGINT) AS depth, count(*) AS n FROM n GROUP BY 1, 2"
             own = f"f AS (SELECT batch_id, tx_id, edge FROM e WHERE edge IN (SELECT edge FROM e GROUP BY edge HAVING count(*) >= {v.minsup}))"
             out[f"proj_{name}"] = f"{e}, {own}, {lists.format('f')}, n AS (SELECT es, unnest(range(1, len(es) + 1)) AS i FROM l) SELECT es[i] AS root, array_to_string(es[i + 1:], ' + ') AS path, count(*) AS cnt FROM n GROUP BY 1, 2"
+    for name, v in workloads.WHOLE.items():
+        e = f"WITH {oracle.cleaned(v.sql)}"
+        out[f"rowsum_{name}"] = f"{e} SELECT edge, count(*) AS support FROM e GROUP BY edge"
+        out[f"bounds_{name}"] = f"{e}, n AS (SELECT batch_id, count(DISTINCT tx_id) AS columns FROM e GROUP BY batch_id) SELECT batch_id, columns, CAST(sum(columns) OVER (ORDER BY batch_id) AS BIGINT) AS last_column FROM n"
+        out[f"profile_{name}"] = f"""{e}, t AS (SELECT tx_id, count(*) AS n FROM e GROUP BY tx_id) SELECT (SELECT count(*) FROM t) AS n_tx, (SELECT count(DISTINCT edge) FROM e) AS n_edges,
+(SELECT count(DISTINCT v) FROM (SELECT src AS v FROM e UNION ALL SELECT dst FROM e)) AS n_vertices, (SELECT CAST(max(n) AS BIGINT) FROM t) AS longest, (SELECT count(*) FROM e) AS ones"""
+        out[f"degree_{name}"] = f"""{e}, v AS (SELECT DISTINCT edge, src, dst FROM e), ends AS (SELECT edge, src AS u FROM v UNION ALL SELECT edge, dst FROM v),
+p AS (SELECT DISTINCT a.edge, b.edge AS other FROM ends a JOIN ends b ON a.u = b.u AND a.edge != b.edge) SELECT v.edge AS edge, count(p.other) AS n_neighbors FROM v LEFT JOIN p ON p.edge = v.edge GROUP BY v.edge"""
+        out[f"edges_{name}"] = f"{e} SELECT batch_id, edge, count(*) AS n FROM e GROUP BY batch_id, edge"
     for name in ("order_supply", "event_hour", "event_walk", "event_walk_week"):
         v = workloads.VIEWS[name]
         out[f"win_{name}"] = oracle.strict(v.sql, max(2, v.minsup // 3), v.cap, _window_where(v))
