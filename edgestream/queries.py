@@ -18,6 +18,8 @@ from edgestream.vocab import adjacency
 
 #: Views on which the tree miners run: their subsets grow with 2 to the depth.
 TREE_VIEWS = ["order_supply", "event_hour", "event_walk", "event_walk_week", "page_links", "conv_roles", "label_graph", "customer_graph"]
+#: Graphs of each view at sf0.01, for which its ``minsup`` stands: uncapped runs keep that share of the window.
+GRAPHS = {"order_supply": 14743, "trade_star": 14693, "event_hour": 720, "event_walk": 2618, "event_walk_week": 742, "page_links": 250, "doc_bigram": 994, "embed_sign": 500, "line_profile": 60000, "conv_roles": 100, "label_graph": 50, "customer_graph": 7895, "doc_bigram_whole": 998, "embed_sign_whole": 500}
 _captured: dict = {}
 
 
@@ -49,9 +51,10 @@ def mined(spark: SparkSession, d: str, name: str, method: str, rule: str = "stri
 
 
 def full(spark: SparkSession, d: str, name: str, method: str) -> DataFrame:
-    """Frequent connected sets of every size: mining ends by itself at an empty level."""
+    """Frequent connected sets of every size, at a threshold in proportion to the window: mining ends at an empty level."""
     win, v = captured(spark, d, name), workloads.ALL_VIEWS[name]
-    return win.named(win.mine(method, v.minsup))
+    share = -(-v.minsup * win.n_tx // GRAPHS[name])
+    return win.named(win.mine(method, max(share, min(v.minsup, 5))))
 
 
 def everything(spark, d, name):
@@ -389,6 +392,9 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         for prefix, f in (("rowsum", row_sums), ("bounds", bounds), ("profile", profile), ("degree", neighbours), ("edges", edge_counts)):
             out[f"{prefix}_{name}"] = partial(f, name=name)
         out[f"m5_{name}"] = partial(full, name=name, method="m5")
+    for name in workloads.ALL_VIEWS:
+        for method in ("m4", "m5"):
+            out[f"{method}_full_{name}"] = partial(full, name=name, method=method)
     for name in TREE_VIEWS:
         for method in ("m1", "m2", "m3"):
             out[f"{method}_{name}"] = partial(mined, name=name, method=method)

@@ -35,3 +35,16 @@ def test_whole_texts_and_vectors(spark, tmp_path):
     registered = queries.queries()
     for name in workloads.WHOLE:
         assert f"m5_{name}" in registered and f"rowsum_{name}" in registered
+
+
+def test_mining_has_no_largest_size(spark, tmp_path):
+    """A chain of seven links on six pages: past the five edges of the page reports."""
+    chains = [[f"/{c}" for c in "abcdefgh"]] * 6 + [["/a", "/b", "/c"], ["/g", "/a", "/e"]]
+    pages = [(i, "u", "".join(f'<a href="{h}">x</a>' for h in c)) for i, c in enumerate(chains)]
+    spark.createDataFrame(pages, "page_id long, url string, html string").write.parquet(str(tmp_path / "pages.parquet"))
+    graphs = [{tuple(sorted(e)) for e in zip(c, c[1:])} for c in chains]
+    want = brute(graphs, 5)
+    assert max(n for _, n, _ in want) == 7
+    for method in ("m4", "m5"):
+        rows = queries.queries()[f"{method}_full_page_links"](spark, str(tmp_path)).collect()
+        assert {tuple(r) for r in rows} == want and len(rows) == len(want)
