@@ -185,21 +185,22 @@ def approximate(spark, d, name="order_supply"):
     return measure.fp_fn(win.named(baselines.mine_approx(win.bits, sizes, v.minsup * 10, 0.8, 2)), win.named(found.where((F.col("support") >= v.minsup * 10) & (F.col("size") <= 2))))
 
 
-def two_pass(spark, d, name="order_supply"):
+def two_pass(spark, d, name="order_supply", last: int | None = 4):
     v = workloads.VIEWS[name]
-    last = 4
+    last = _span(spark, d, name)[1] if last is None else last
     win = captured(spark, d, name, last, v.w)
     sizes = bitmatrix.boundaries(win.cleaned).select("batch_id", "columns")
     return win.named(windows.mine_two_pass(win.bits, win.vocabulary, sizes, 60, 2))
 
 
-def incremental(spark, d, name="order_supply"):
+def incremental(spark, d, name="order_supply", top: int | None = 4):
     """Supports kept over two slides of a window of three batches; the result of the last window."""
-    win = captured(spark, d, name, 4, 5)
+    top = _span(spark, d, name)[1] if top is None else top
+    win = captured(spark, d, name, top, 5)
     sizes = bitmatrix.boundaries(win.cleaned).select("batch_id", "columns")
     miner = windows.Incremental(win.vocabulary, 3, 60, 2)
     out = None
-    for last in (2, 3, 4):
+    for last in (top - 2, top - 1, top):
         inside = (F.col("batch_id") > last - 3) & (F.col("batch_id") <= last)
         out = miner.slide(win.bits.where(inside), sizes.where(inside))
     return win.named(out)
@@ -331,11 +332,27 @@ def _x4() -> str:
     return " UNION ALL ".join(parts)
 
 
+def _span(spark: SparkSession, d: str, name: str) -> tuple[int, int]:
+    """First and last batch of a view."""
+    return tuple(captured(spark, d, name).cleaned.agg(F.min("batch_id"), F.max("batch_id")).head())
+
+
+def growing(low: int, top: int, steps: int = 5) -> list[int]:
+    """Numbers of batches from a fifth of the stream to all of it."""
+    return sorted({-(-(top - low + 1) * k // steps) for k in range(1, steps + 1)})
+
+
+def full_windows(low: int, top: int, w: int = 5) -> list[int]:
+    """Last batches of all full windows; the only window where the stream is shorter."""
+    return list(range(low + w - 1, top + 1)) or [top]
+
+
 def x5_batches(spark, d, name="order_supply"):
-    """Connected sets of stream prefixes of growing length, at a threshold in proportion."""
+    """Connected sets of stream prefixes of growing length up to the whole stream, at a threshold in proportion."""
     out = None
-    for n in (3, 6, 9, 12, 15):
-        win = captured(spark, d, name, n - 1, n)
+    low, top = _span(spark, d, name)
+    for n in growing(low, top):
+        win = captured(spark, d, name, low + n - 1, n)
         one = measure.profile(win.mine("m5", 0.005, 2)).select(F.lit(n).cast("long").alias("batches"), F.lit(win.n_tx).cast("long").alias("n_tx"), F.col("size").cast("long").alias("size"), F.col("n").cast("long").alias("n"))
         out = one if out is None else out.unionByName(one)
     return out
@@ -352,14 +369,14 @@ def x6_vertices(spark, d):
     return spark.createDataFrame([(v, n, k, round(1 - k / max(n, 1), 6)) for v, n, k in rows], "vertices long, frequent long, connected long, disjoint_share double")
 
 
+#: The full windows at sf0.01, for the twin.
 X7 = range(4, 15)
 
 
 def x7_windows(spark, d, name="order_supply"):
     """Result sizes of every full window of the stream."""
-    top = captured(spark, d, name).cleaned.agg(F.max("batch_id")).head()[0]
     out = None
-    for last in [b for b in X7 if b <= top] or [top]:
+    for last in full_windows(*_span(spark, d, name)):
         win = captured(spark, d, name, last, 5)
         one = measure.profile(win.mine("m5", 10, 2)).select(F.lit(last).cast("long").alias("last"), F.col("size").cast("long").alias("size"), F.col("n").cast("long").alias("n"))
         out = one if out is None else out.unionByName(one)
@@ -413,6 +430,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     out |= {f"vertices_{v}": partial(vertices, name=v) for v in ("event_walk", "conv_roles")} | {"deferred": deferred}
     out |= {"base_window_tree": tree_baseline, "base_pointer_table": pointer_baseline, "base_fpgrowth": fpgrowth, "base_brute": brute_all, "base_brute_connected": brute_connected, "base_global_tree": global_tree}
     out |= {"approx_errors": approximate, "two_pass": two_pass, "incremental": incremental}
+    out |= {"two_pass_latest": partial(two_pass, last=None), "incremental_latest": partial(incremental, top=None)}
     out |= {f"shape_{k}": partial(shapes, kind=k) for k in ("closed", "maximal", "topk")}
     out |= {"ex_all17": partial(example, what="all"), "ex_connected15": partial(example, what="connected"), "ex_neighbors": partial(example, what="neighbors"), "ex_matrix_t6": partial(example, what="t6"), "ex_matrix_t9": partial(example, what="t9")}
     out |= {"x1_agreement": x1_agreement, "x2_space": x2_space, "x3_work": x3_work, "x4_minsup": x4_minsup, "x5_batches": x5_batches, "x6_vertices": x6_vertices, "x7_windows": x7_windows, "planned": planned}
@@ -479,6 +497,8 @@ SELECT array_to_string(es, ' + ') AS pattern, vertex, count(*) AS frequency FROM
     out["base_global_tree"] = oracle.everything(week.sql, week.minsup, week.cap)
     out["two_pass"] = oracle.strict(supply, 60, 2, "batch_id > -1 AND batch_id <= 4")
     out["incremental"] = oracle.strict(supply, 60, 2, "batch_id > 1 AND batch_id <= 4")
+    for k, w in (("two_pass_latest", 5), ("incremental_latest", 3)):
+        out[k] = oracle.strict(supply, 60, 2, f"batch_id > (SELECT max(batch_id) FROM raw WHERE src != dst) - {w}")
     above = oracle.all_sets(week.sql, week.minsup, week.cap) + ", b AS (SELECT list_filter(es, lambda x: x != y) AS es, support FROM (SELECT es, support, unnest(es) AS y FROM s)) "
     out["shape_closed"] = above + oracle.SHOW + " WHERE NOT EXISTS (SELECT 1 FROM b WHERE b.es = s.es AND b.support = s.support)"
     out["shape_maximal"] = above + oracle.SHOW + " WHERE NOT EXISTS (SELECT 1 FROM b WHERE b.es = s.es)"

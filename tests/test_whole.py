@@ -48,3 +48,10 @@ def test_mining_has_no_largest_size(spark, tmp_path):
     for method in ("m4", "m5"):
         rows = queries.queries()[f"{method}_full_page_links"](spark, str(tmp_path)).collect()
         assert {tuple(r) for r in rows} == want and len(rows) == len(want)
+
+
+def test_windows_follow_the_stream():
+    assert queries.full_windows(0, 14) == list(queries.X7)
+    assert queries.full_windows(0, 149) == list(range(4, 150)) and queries.full_windows(3, 5) == [5]
+    assert queries.growing(0, 14) == [3, 6, 9, 12, 15] and queries.growing(0, 149)[-1] == 150 and queries.growing(7, 8) == [1, 2]
+    assert {"two_pass_latest", "incremental_latest"} <= set(queries.queries())
