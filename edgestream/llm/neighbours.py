@@ -138,8 +138,9 @@ def search(df: DataFrame, is_query: Column, k: int = 5, lists: int | None = None
     # Equal vectors stand together; the least k + 1 ids suffice, since one may be the query's own.
     copies = rows.groupBy("v", "id").agg(F.first("q").alias("q"), F.count("*").alias("times"))
     known = save(copies, "vectors")
-    least = _least(known, k + 1)
-    fitted = fit(known, lists or _lists(known.count()), k, recall, bound)
+    least = save(_least(known, k + 1), "distinct-vectors")
+    # Copies of one vector would crowd the sample and pass for each other's neighbours.
+    fitted = fit(least, lists or _lists(known.count()), k, recall, bound)
     empty = "query_id long, rank int, vec_id long, score double"
     if fitted is None:
         return df.sparkSession.createDataFrame([], empty)

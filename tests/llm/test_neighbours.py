@@ -40,3 +40,13 @@ def test_odd_rows(spark):
     assert neighbours.search(frame(spark, rows).limit(0), F.col("vec_id") % 50 == 0).count() == 0
     few = neighbours.search(frame(spark, [(0, v), (1, v)]), F.col("vec_id") % 50 == 0).collect()
     assert [(r.query_id, r.rank, r.vec_id) for r in few] == [(0, 1, 1)]
+
+
+def test_fit_sees_distinct_vectors(spark, monkeypatch):
+    """Copies of one vector don't crowd the sample of the fit."""
+    rng = np.random.default_rng(5)
+    rows = [(i, [1.0, 2.0, 3.0, 4.0]) for i in range(200)] + [(200 + i, rng.normal(size=4).astype(np.float32).tolist()) for i in range(30)]
+    seen, fit = [], neighbours.fit
+    monkeypatch.setattr(neighbours, "fit", lambda vectors, *rest: (seen.append([tuple(r.v) for r in vectors.select("v").collect()]), fit(vectors, *rest))[1])
+    neighbours.search(frame(spark, rows), F.col("vec_id") % 50 == 0)
+    assert len(seen[0]) == len(set(seen[0])) == 31
