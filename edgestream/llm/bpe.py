@@ -2,16 +2,17 @@
 
 Encoding. A byte string has one encoding, and a token sequence is that encoding
 exactly if every two neighbouring tokens encode to themselves. So the encoding of
-a prefix is known from the prefixes one token shorter, and reading a byte only
-needs the starts at which a token can still be open. A state of the transducer is
-that set of open starts, with the tokens not yet settled; states and steps are made
-when first reached and kept. A token is emitted once all open starts agree on it, which
-is at most the longest token's length later. Pieces of a few bytes (nearly all words)
-run through the same automaton undetermined, and their ids are remembered. Either way
-the work is linear in the bytes of a piece.
-
-Decoding. Token bytes are joined in chunks; a state machine over UTF-8 keeps the
-bytes of a character cut by a chunk's end for the next chunk.
+a prefix follows from the prefixes one token shorter, and reading a byte only
+needs the starts at which a token can still be open, each with the token before it.
+A state of the transducer is that list of open starts; a step reads a byte and tells the
+last token of all that was read by then. States and steps are made when first reached;
+those not taken any more go when a bound is met, and the hot ones stay. Tokens are emitted
+up to the place on which all open starts agree, and all of them at a piece's end. The work is
+linear in the bytes of a piece. Encodings of common pieces are remembered.
+
+Decoding. The UTF-8 automaton reads the bytes; its state is the character that is cut so far.
+It is stepped by whole tokens, whose effect on a state is found once, so portions of
+a text never cut a character.
 
 Defined cases: null text encodes as the empty text; empty text gives no ids; ids of
 null decode to empty bytes; ids outside the vocabulary raise ValueError. Bytes that
@@ -23,21 +24,22 @@ replaces one of the same name.
 from __future__ import annotations
 
 import base64
+import gc
 import hashlib
+from array import array
 from collections.abc import Iterable, Iterator
 from functools import lru_cache
+from itertools import islice
 
 import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-#: Memory bounds of one worker: entries of each generation of remembered pieces, and states of the transducer.
-MEMO, STATES, FITS = 100_000, 40_000, 400_000
+#: Memory bounds of one worker: entries of each generation of remembered pieces, of determined steps, of checked pairs of tokens.
+MEMO, STEPS, FITS = 100_000, 400_000, 200_000
 #: The same where encoders live as long as their worker, which then has no other work.
 LASTING = 250_000
-#: A piece of at most so many bytes is over before determined states pay off.
-SHORT = 32
 
 
 def read_ranks(path: str) -> dict[bytes, int]:
@@ -46,14 +48,34 @@ def read_ranks(path: str) -> dict[bytes, int]:
         return {base64.b64decode(a): int(b) for a, b in (line.split() for line in f if line.strip())}
 
 
+class Memo(dict):
+    """Remembers what ``make`` gave for a key; keys not asked for in a generation go."""
+
+    def __init__(self, make, most: int = MEMO):
+        super().__init__()
+        self.make, self.most, self.old = make, most, {}
+
+    def __missing__(self, key):
+        if len(self) >= self.most:
+            self.old = dict(self)
+            self.clear()
+        value = self.old.get(key)
+        if value is None:
+            value = self.make(key)
+        self[key] = value
+        return value
+
+
 class Transducer:
-    """Bytes in, token ids out."""
+    """Bytes in, token ids out. ``made`` and ``rounds`` count the steps determined and the evictions."""
 
-    def __init__(self, ranks: dict[bytes, int]):
-        self.ranks = ranks
+    def __init__(self, ranks: dict[bytes, int], most: int = STEPS):
+        self.ranks, self.most = ranks, most
         self.bytes_of = {i: t for t, i in ranks.items()}
+        self.length = {i: len(t) for t, i in ranks.items()}
         self.child: list[dict[int, int]] = [{}]
         self.token = [-1]
+        self.depth = [0]
         for text, i in ranks.items():
             node = 0
             for b in text:
@@ -62,158 +84,132 @@ class Transducer:
                     nxt = self.child[node][b] = len(self.child)
                     self.child.append({})
                     self.token.append(-1)
+                    self.depth.append(self.depth[node] + 1)
                 node = nxt
             self.token[node] = i
-        self._fits: dict[int, bool] = {}
-        self._forget()
-
-    def _forget(self) -> None:
-        self.start = ((0, -1, ()),)
-        self.number = {self.start: 0}
-        self.states = [self.start]
-        self.steps: list[dict[int, tuple[int, tuple[int, ...]]]] = [{}]
+        self.bits = max(self.bytes_of, default=0).bit_length()
+        self.mask = (1 << self.bits) - 1
+        start = (0, -1)
+        self.number: dict[tuple, int] = {start: 0}
+        self.open: dict[int, tuple] = {0: start}
+        self.steps: dict[int, int] = {}
+        self.cold: dict[int, int] = {}
+        self.next = 1
+        self.made = self.rounds = 0
+        self._fits = Memo(self._goes_on, FITS)
 
     def merged(self, data: bytes) -> list[int]:
         """Encoding of a few bytes by applying the lowest-ranked merge again and again."""
-        parts = [data[i : i + 1] for i in range(len(data))]
-        ranks = self.ranks
-        while len(parts) > 1:
-            best, at = min((ranks.get(parts[i] + parts[i + 1], 1 << 60), i) for i in range(len(parts) - 1))
-            if best == 1 << 60:
+        rank, never = self.ranks.get, 1 << 60
+        cuts = list(range(len(data) + 1))
+        pairs = [rank(data[i : i + 2], never) for i in range(len(data) - 1)]
+        while pairs:
+            best = min(pairs)
+            if best == never:
                 break
-            parts[at : at + 2] = [parts[at] + parts[at + 1]]
-        return [ranks[p] for p in parts]
-
-    def _closes(self, last: int, t: int) -> bool:
-        """Whether ``t`` encodes to itself and goes on from ``last`` (-1: the start)."""
-        key = (last + 1) << 32 | t
-        known = self._fits.get(key)
-        if known is None:
-            if len(self._fits) > FITS:
-                self._fits.clear()
-            data = self.bytes_of[t]
-            known = self.merged(data) == [t] if last < 0 else self._closes(-1, t) and self.merged(self.bytes_of[last] + data) == [last, t]
-            self._fits[key] = known
-        return known
-
-    def _simulate(self, data: bytes) -> list[int]:
-        """The same automaton over one short piece, without making states: depth first, longest token first.
-
-        A prefix has one encoding, so an end that was left once is left for good and work stays linear.
-        """
-        child, token, fits, n = self.child, self.token, self._fits, len(data)
-        out: list[int] = []
-        held: list[list] = []
-        dead: set[int] = set()
-        at, high = 0, 0
-        ways = None
-        while at < n:
-            if ways is None:
-                ways, node = [], 0
-                for i in range(at, n):
-                    node = child[node].get(data[i])
-                    if node is None:
-                        break
-                    t = token[node]
-                    if t >= 0:
-                        ways.append((i + 1, t))
-            while ways:
-                end, t = ways.pop()
-                ok = fits.get(high | t)
-                if ok is None:
-                    ok = self._closes((high >> 32) - 1, t)
-                if ok and end not in dead:
-                    out.append(t)
-                    held.append((at, ways))
-                    at, high, ways = end, (t + 1) << 32, None
-                    break
-            else:
-                dead.add(at)
-                if not out:
-                    raise ValueError("the vocabulary can't express these bytes")
-                out.pop()
-                at, ways = held.pop()
-                high = (out[-1] + 1) << 32 if out else 0
-        return out
-
-    def _step(self, state: int, byte: int) -> tuple[int, tuple[int, ...]]:
-        open_, closed, child, token = [], None, self.child, self.token
-        for node, last, chain in self.states[state]:
-            nxt = child[node].get(byte)
+            at = pairs.index(best)
+            del cuts[at + 1], pairs[at]
+            if at:
+                pairs[at - 1] = rank(data[cuts[at - 1] : cuts[at + 1]], never)
+            if at < len(pairs):
+                pairs[at] = rank(data[cuts[at] : cuts[at + 2]], never)
+        return [self.ranks[data[i:j]] for i, j in zip(cuts, cuts[1:])]
+
+    def _goes_on(self, key: int) -> bool:
+        """Whether a token encodes to itself, and also behind the one before (none: a piece's start)."""
+        last, t = (key >> self.bits) - 1, key & self.mask
+        data = self.bytes_of[t]
+        if last < 0:
+            return self.merged(data) == [t]
+        both = self.bytes_of[last] + data
+        return both not in self.ranks and self._fits[t] and self.merged(both) == [last, t]
+
+    def _determine(self, state: int, byte: int) -> tuple[tuple, int]:
+        """The open starts after ``byte``, and the last token of all that was read by then."""
+        hyps, child, token, fits, bits = self.open[state], self.child, self.token, self._fits, self.bits
+        open_: list[int] = []
+        closed = -1
+        for k in range(0, len(hyps), 2):
+            nxt = child[hyps[k]].get(byte)
             if nxt is None:
                 continue
-            if closed is None:
+            last = hyps[k + 1]
+            if closed < 0:
                 t = token[nxt]
-                if t >= 0 and self._closes(last, t):
-                    closed = (0, t, (*chain, t))
+                if t >= 0 and fits[(last + 1) << bits | t]:
+                    closed = t
             if child[nxt]:
-                open_.append((nxt, last, chain))
-        if closed is None:
+                open_ += (nxt, last)
+        if closed < 0:
             raise ValueError(f"the vocabulary can't express byte {byte}")
-        if open_:
-            open_.append(closed)
-            shortest = min((h[2] for h in open_), key=len)
-            agreed = 0
-            for k, t in enumerate(shortest):
-                if any(h[2][k] != t for h in open_):
-                    break
-                agreed = k + 1
-            new = tuple([(node, last, chain[agreed:]) for node, last, chain in open_]) if agreed else tuple(open_)
-            told = shortest[:agreed]
-        else:
-            told = closed[2]
-            new = ((0, closed[1], ()),)
-        out = self.steps[state][byte] = (self._state(new), told)
+        return (*open_, 0, closed), closed
+
+    def _step(self, state: int, byte: int) -> int:
+        """The step from ``state``: the next state, and the token that ends at this byte, in one number."""
+        key = state << 8 | byte
+        hit = self.cold.get(key)
+        if hit is None:
+            hyps, closed = self._determine(state, byte)
+            number = self.number.get(hyps)
+            if number is None:
+                number = self.number[hyps] = self.next
+                self.open[number] = hyps
+                self.next += 1
+            hit = number << self.bits | closed
+            self.made += 1
+        if len(self.steps) >= self.most:
+            self._evict(hit >> self.bits)
+        self.steps[key] = hit
+        return hit
+
+    def _evict(self, *needed: int) -> None:
+        """Steps not taken since the last eviction go, with the states that no step leads to or from."""
+        self.cold, self.steps = self.steps, {}
+        live = {0, *needed, *(k >> 8 for k in self.cold), *(v >> self.bits for v in self.cold.values())}
+        self.open = {s: self.open[s] for s in live}
+        self.number = {h: s for s, h in self.open.items()}
+        self.rounds += 1
+
+    def _emit(self, ends: list[int], n: int) -> list[int]:
+        """Tokens of the first ``n`` bytes, from the token that ends at each byte."""
+        out = []
+        while n:
+            t = ends[n - 1]
+            out.append(t)
+            n -= self.length[t]
+        out.reverse()
         return out
 
-    def _state(self, hyps: tuple) -> int:
-        number = self.number.get(hyps)
-        if number is None:
-            number = self.number[hyps] = len(self.states)
-            self.states.append(hyps)
-            self.steps.append({})
-        return number
-
-    def encode(self, data: bytes) -> list[int]:
-        """Ids of one piece."""
+    def _settled(self, ends: list[int], state: int) -> int:
+        """The place up to which all open starts agree on the tokens."""
+        places = {len(ends) - self.depth[node] for node in self.open[state][::2]}
+        while len(places) > 1:
+            last = max(places)
+            places.remove(last)
+            places.add(last - self.length[ends[last - 1]])
+        return places.pop()
+
+    def encode(self, data: bytes, portion: int = 1024) -> list[int]:
+        """Ids of one piece; what is settled leaves after each ``portion`` of bytes."""
         whole = self.ranks.get(data)
         if whole is not None:
             return [whole]
-        if len(data) <= SHORT:
-            return self._simulate(data)
         out: list[int] = []
-        state, steps = 0, self.steps
+        ends: list[int] = []
+        state, steps, bits, mask = 0, self.steps, self.bits, self.mask
         for b in data:
-            hit = steps[state].get(b)
+            hit = steps.get(state << 8 | b)
             if hit is None:
-                if len(self.states) >= STATES:
-                    hyps = self.states[state]
-                    self._forget()
-                    state, steps = self._state(hyps), self.steps
                 hit = self._step(state, b)
-            state = hit[0]
-            if hit[1]:
-                out += hit[1]
-        out += self.states[state][-1][2]
-        return out
-
-
-class Memo(dict):
-    """Remembers what ``make`` gave for a key; keys not asked for in a generation go."""
-
-    def __init__(self, make, most: int = MEMO):
-        super().__init__()
-        self.make, self.most, self.old = make, most, {}
-
-    def __missing__(self, key):
-        if len(self) >= self.most:
-            self.old = dict(self)
-            self.clear()
-        value = self.old.get(key)
-        if value is None:
-            value = self.make(key)
-        self[key] = value
-        return value
+                steps = self.steps
+            state = hit >> bits
+            ends.append(hit & mask)
+            if len(ends) >= portion:
+                n = self._settled(ends, state)
+                out += self._emit(ends, n)
+                del ends[:n]
+                portion = max(portion, 2 * len(ends))
+        return out + self._emit(ends, len(ends)) if out else self._emit(ends, len(ends))
 
 
 class Encoder:
@@ -235,7 +231,7 @@ class Encoder:
         self.word = Memo(lambda w: self._cut(w if w[:1] == "\n" else " " + w), memo)
 
     def _piece(self, piece: str) -> bytes:
-        return np.array(self.fst.encode(piece.encode("utf-8")), "<i4").tobytes()
+        return array("i", self.fst.encode(piece.encode("utf-8"))).tobytes()
 
     def _cut(self, chunk: str) -> bytes:
         found = self.pieces.findall(chunk)
@@ -262,6 +258,38 @@ _LEADS = {
     0xF0: (3, 0x90, 0xBF), **{b: (3, 0x80, 0xBF) for b in range(0xF1, 0xF4)}, 0xF4: (3, 0x80, 0x8F),
 }
 
+#: What stands for bytes that are no character.
+CUT = "\ufffd"
+
+
+def read_utf8(pending: bytes, data: bytes) -> tuple[str, bytes]:
+    """Run the UTF-8 automaton over ``data`` after a cut character: the characters that end, and the new cut one.
+
+    A sequence that can't go on gives one U+FFFD, and the byte that broke it is read anew.
+    """
+    text: list[str] = []
+    due = code = low = high = 0
+    whole = pending + data
+    began = 0
+    for at, b in enumerate(whole):
+        if due:
+            if low <= b <= high:
+                due, code, low, high = due - 1, code << 6 | b & 0x3F, 0x80, 0xBF
+                if not due:
+                    text.append(chr(code))
+                continue
+            text.append(CUT)
+            due = 0
+        began = at
+        if b < 0x80:
+            text.append(chr(b))
+        elif b in _LEADS:
+            due, low, high = _LEADS[b]
+            code = b & (0x3F >> due)
+        else:
+            text.append(CUT)
+    return "".join(text), whole[began:] if due else b""
+
 
 class Utf8Stream:
     """Incremental UTF-8: feed chunks of bytes, get the characters that are whole so far."""
@@ -269,57 +297,76 @@ class Utf8Stream:
     def __init__(self) -> None:
         self.kept = b""
 
-    def _whole(self, data: bytes) -> int:
-        """Length without a character that the end cuts off."""
-        for back in range(1, min(4, len(data)) + 1):
-            b = data[-back]
-            if b < 0x80:
-                break
-            if b >= 0xC0:
-                due, low, high = _LEADS.get(b, (0, 0, 0))
-                tail = data[len(data) - back + 1 :]
-                fits = all((low <= c <= high) if k == 0 else 0x80 <= c <= 0xBF for k, c in enumerate(tail))
-                return len(data) - back if due > len(tail) and fits else len(data)
-        return len(data)
-
     def feed(self, chunk: bytes) -> str:
-        data = self.kept + chunk
-        cut = self._whole(data)
-        self.kept = data[cut:]
-        return data[:cut].decode("utf-8", "replace")
+        text, self.kept = read_utf8(self.kept, chunk)
+        return text
 
     def close(self) -> str:
-        data, self.kept = self.kept, b""
-        return data.decode("utf-8", "replace")
+        cut, self.kept = self.kept, b""
+        return CUT if cut else ""
 
 
 class Decoder:
-    """Ids to bytes, and to text as a stream."""
+    """Ids to bytes and to text, as a stream: the UTF-8 automaton stepped by whole tokens.
+
+    A state is a cut character (none, or its first bytes). The step of a state by a token is found by
+    reading the token's bytes once, and kept.
+    """
 
     def __init__(self, ranks: dict[bytes, int]):
         self.bytes_of = {i: t for t, i in ranks.items()}
+        self.bits = max(self.bytes_of, default=0).bit_length()
+        self.cut = [b""]
+        self.number = {b"": 0}
+        self.steps = Memo(self._step, 1 << 18)
+        self.shown = Memo(self._show, 1 << 18)
+
+    @staticmethod
+    def _show(raw: bytes) -> str:
+        text, cut = read_utf8(b"", raw)
+        return text + CUT if cut else text
+
+    def _step(self, key: int) -> tuple[bytes, int]:
+        """Bytes of the characters that end with the token, and the next state, shifted."""
+        cut, i = self.cut[key >> self.bits], key & ((1 << self.bits) - 1)
+        data = self.bytes_of.get(i)
+        if data is None:
+            raise ValueError(f"id {i} is not in the vocabulary")
+        left = read_utf8(cut, data)[1]
+        state = self.number.setdefault(left, len(self.cut))
+        if state == len(self.cut):
+            self.cut.append(left)
+        return (cut + data)[: len(cut) + len(data) - len(left)], state << self.bits
+
+    def portions(self, ids: Iterable[int], every: int = 4096) -> Iterator[list[bytes]]:
+        """Bytes of ``every`` ids at a time; no portion cuts a character, but the text's own end may."""
+        steps, state, ids = self.steps, 0, iter(ids)
+        while part := list(islice(ids, every)):
+            if min(part) < 0 or max(part) >> self.bits:
+                raise ValueError("an id is not in the vocabulary")
+            raws = []
+            for i in part:
+                raw, state = steps[state | i]
+                raws.append(raw)
+            yield raws
+        yield [self.cut[state >> self.bits]]
 
     def decode(self, ids: Iterable[int]) -> bytes:
-        try:
-            return b"".join(map(self.bytes_of.__getitem__, ids))
-        except KeyError as e:
-            raise ValueError(f"id {e} is not in the vocabulary") from None
+        return b"".join([raw for raws in self.portions(ids) for raw in raws])
 
     def decode_stream(self, ids: Iterable[int], every: int = 4096) -> Iterator[str]:
         """Text in portions of ``every`` ids; a character is never cut."""
-        stream, part = Utf8Stream(), []
-        for i in ids:
-            part.append(i)
-            if len(part) == every:
-                yield stream.feed(self.decode(part))
-                part = []
-        yield stream.feed(self.decode(part))
-        yield stream.close()
+        for raws in self.portions(ids, every):
+            yield "".join(map(self.shown.__getitem__, raws))
 
 
 @lru_cache(maxsize=4)
 def _encoder(raw: bytes, pattern: str) -> Encoder:
-    return Encoder(_parsed(raw), pattern, LASTING)
+    enc = Encoder(_parsed(raw), pattern, LASTING)
+    # The tables hold no cycles; the collector need not walk them again and again.
+    gc.freeze()
+    gc.set_threshold(200_000, 20, 100)
+    return enc
 
 
 @lru_cache(maxsize=4)
@@ -369,11 +416,18 @@ def digests(df: DataFrame, path: str, pattern: str, key: str = "doc_id", text: s
         dec = Decoder(enc.fst.ranks)
         shown = Memo(str, 1 << 20)
         sha = hashlib.sha256
+
+        def decoded(ids: list[int]) -> str:
+            whole = sha()
+            for raws in dec.portions(ids):
+                whole.update(b"".join(raws))
+            return whole.hexdigest()
+
         for texts in batches:
             rows = []
             for t in texts:
                 ids = enc.encode(t).tolist()
-                rows.append((len(ids), sha(",".join(map(shown.__getitem__, ids)).encode()).hexdigest(), sha(dec.decode(ids)).hexdigest()))
+                rows.append((len(ids), sha(",".join(map(shown.__getitem__, ids)).encode()).hexdigest(), decoded(ids)))
             yield pd.DataFrame(rows, columns=["n_tokens", "ids_sha256", "decoded_sha256"], index=texts.index)
 
     return df.select(key, F.pandas_udf(run, schema)(F.col(text)).alias("_d")).select(key, "_d.n_tokens", "_d.ids_sha256", "_d.decoded_sha256")
