@@ -16,8 +16,8 @@ All of it is DataFrame operations on narrow rows of hashes; texts are shuffled o
 be put together again. Counts are combined before each shuffle, by line and text,
 so that a line on a third of all pages is counted in parts.
 
-Defined cases: null texts stay null and have no lines; blank lines and lines of fewer
-than ``min_tokens`` tokens stay; rows that repeat an id and text get the same decision;
+Defined cases: null texts stay null and have no lines; blank lines, lines of variable tokens
+alone and lines of fewer than ``min_tokens`` tokens stay; rows that repeat an id and text get the same decision;
 an id may be null; a text all of whose lines go becomes empty; the columns of the input
 stay, and ``n_lines`` and ``n_dropped`` are added (replacing any of that name).
 """
@@ -33,6 +33,8 @@ from pyspark.sql import functions as F
 from edgestream.session import save
 
 SEGMENTS, LEADING = 8, 3
+#: What a token with a digit is read as.
+VARIABLE = "<*>"
 #: Texts from which on a line counts as common and tells no document from another.
 COMMON = 3
 
@@ -47,7 +49,7 @@ def parsed(docs: DataFrame) -> DataFrame:
     # Most texts have neither odd white space nor digits; a look spares them the replacement.
     odd = reduce(Column.__or__, [text.contains(c) for c in ("  ", "\t", "\r", "\x0b", "\x0c", " \n", "\n ")]) | text.startswith(" ") | text.endswith(" ")
     clean = F.when(odd, F.regexp_replace(F.regexp_replace(text, "[ \\t\\r\\x0B\\f]+", " "), "(?m)^ | $", "")).otherwise(text)
-    masked = lambda x: F.when(x.rlike("[0-9]"), F.regexp_replace(x, "(?<!\\S)[^\\s0-9]*+[0-9]\\S*", "<*>")).otherwise(x)
+    masked = lambda x: F.when(x.rlike("[0-9]"), F.regexp_replace(x, "(?<!\\S)[^\\s0-9]*+[0-9]\\S*", VARIABLE)).otherwise(x)
     # As an array's element the clean text is made once, however often it is named.
     text = F.transform(F.array(clean), masked)[0]
     rows = docs.where(F.col("text").isNotNull()).select("doc_id", F.xxhash64("text").alias("th"), _lines(text).alias("lines"))
@@ -58,9 +60,11 @@ def parsed(docs: DataFrame) -> DataFrame:
     n, rest = F.size("t"), F.size("t") - LEADING
     count = F.least(rest, F.lit(SEGMENTS))
     start = lambda s: F.floor(s * rest / count).cast("int")
-    one = lambda s: F.hash(F.slice(F.col("t"), start(s) + LEADING + 1, start(s + 1) - start(s))).bitwiseAND(F.lit(0x7FFF)).cast("short")
+    one = lambda s: F.xxhash64(F.slice(F.col("t"), start(s) + LEADING + 1, start(s + 1) - start(s)))
     # With fewer than four segments three quarters are all of them.
     segments = F.when(rest >= 4, F.transform(F.sequence(F.lit(0), count - 1), one))
+    # A line of variable tokens alone says nothing that could recur.
+    rows = rows.where(F.replace(F.replace("x", F.lit(VARIABLE), F.lit("")), F.lit(" "), F.lit("")) != "")
     return rows.select(
         "doc_id", "th", "i", n.alias("n"), F.xxhash64(n, F.substring_index("x", " ", LEADING)).alias("leaf"), F.get("hs", F.col("i")).alias("h"),
         segments.alias("seg"), "total",
@@ -74,7 +78,7 @@ def _share(h: Column) -> Column:
 
 def _masks(seg: Column, leaf: Column) -> Column:
     """A hash for each way to leave a quarter of the segments open."""
-    key = lambda *out: F.xxhash64(leaf, *map(F.lit, out), *[F.lit(0).cast("short") if k in out else F.coalesce(F.get(seg, F.lit(k)), F.lit(-1).cast("short")) for k in range(SEGMENTS)])
+    key = lambda *out: F.xxhash64(leaf, *map(F.lit, out), *[F.get(seg, F.lit(k)) for k in range(SEGMENTS) if k not in out])
     pairs = F.array(*[key(i, j) for i in range(SEGMENTS) for j in range(i + 1, SEGMENTS)])
     singles = F.slice(F.array(*[key(i) for i in range(SEGMENTS)]), F.lit(1), F.size(seg))
     return F.when(F.size(seg) == SEGMENTS, pairs).otherwise(singles)
@@ -94,7 +98,7 @@ def templates(distinct: DataFrame) -> DataFrame:
     return keyed.select("h", "key").join(several, "key").select("h", "key", "texts", "first")
 
 
-def recurring(docs: DataFrame, min_tokens: int = 3, keep_first: bool = True) -> DataFrame:
+def recurring(docs: DataFrame, min_tokens: int = 1, keep_first: bool = True) -> DataFrame:
     """``(doc_id, th, drop)``: for each document that loses lines, the places of these lines."""
     lines = save(parsed(docs), "lines")
     known = lines.where(F.col("n") >= min_tokens)

@@ -164,6 +164,68 @@ def test_lines_of_two_templates_at_a_leaf(spark):
         assert got[k].text == "\n".join(lines if k < 2 else [lines[0], *lines[2:]])
 
 
+def brute_lines(texts):
+    """Texts without lines of recurring templates, each rule applied line by line (distinct ids, the least first)."""
+    import re
+    from collections import Counter, defaultdict
+    from itertools import combinations
+
+    masked = [[" ".join("<*>" if re.search("[0-9]", t) else t for t in re.findall(r"[^ \t\r\x0b\f]+", line)) for line in (x or "").split("\n")] for x in texts]
+    at, members = defaultdict(list), defaultdict(set)
+    for d, lines in enumerate(masked):
+        for i, line in enumerate(lines):
+            if any(t != "<*>" for t in line.split()):
+                at[line].append((d, i))
+    for line in at:
+        members[line].add(line)
+        t = line.split()
+        rest = t[3:]
+        if len(rest) >= 4:
+            k = min(8, len(rest))
+            cut = [j * len(rest) // k for j in range(k + 1)]
+            segs = [tuple(rest[a:b]) for a, b in zip(cut, cut[1:])]
+            for out in combinations(range(k), 2 if k == 8 else 1):
+                members[len(t), *t[:3], out, tuple(x for j, x in enumerate(segs) if j not in out)].add(line)
+    keys = {k: m for k, m in members.items() if isinstance(k, str) or len(m) > 1}
+    stands = {k: {texts[d] for line in m for d, _ in at[line]} for k, m in keys.items()}
+    common = {line for k, m in keys.items() if len(stands[k]) >= 3 for line in m}
+    own = {x: Counter(line for line in masked[d] if line and line not in common) for d, x in enumerate(texts)}
+    firsts = {}
+    for k, m in keys.items():
+        two = sorted(stands[k])
+        if len(two) >= 3 or (len(two) == 2 and own[two[0]] != own[two[1]]):
+            least = min(p for line in m for p in at[line])
+            for line in m:
+                firsts[line] = min(firsts.get(line, least), least)
+    return [None if x is None else "\n".join(raw for i, raw in enumerate(x.split("\n")) if firsts.get(masked[d][i], (d, i)) == (d, i)) for d, x in enumerate(texts)]
+
+
+def test_lines_against_brute_force(spark):
+    rng = random.Random(12)
+    w = lambda k: rng.choice("abcdefgh") * k
+    shapes = [[w(3) for _ in range(n)] for n in (1, 2, 4, 7, 8, 11, 20, 30) for _ in range(3)]
+    texts: list = [None, "", "\n\n", "7 8\n9"]
+    for _ in range(60):
+        lines = []
+        for _ in range(rng.randint(0, 6)):
+            line = list(rng.choice(shapes))
+            for _ in range(rng.choice([0, 0, 1, 2])):
+                line[rng.randrange(len(line))] = rng.choice([w(2), "12", "x9"])
+            lines.append(rng.choice(["", " "]) + rng.choice([" ", "  "]).join(line))
+        texts.append("\n".join(lines))
+    texts += texts[10:14] + ["one.", "one.", "own line\none.", "Of.\nbut mine", "Of.\nbut yours", "3 4\nmine as well", "3 4\nyours too"]
+    got = {r.doc_id: r.text for r in line_dedup.drop_lines(docs(spark, texts)).collect()}
+    want = brute_lines(texts)
+    assert [got[i] for i in range(len(texts))] == want
+    assert sum(a != b for a, b in zip(texts, want)) > 20
+
+
+def test_lines_of_a_whole_table(spark):
+    rows = sorted(table(spark, "/root/testdata/sf0.001", "documents").select("doc_id", "text").collect())
+    got = {r.doc_id: r.text for r in line_dedup.drop_lines(table(spark, "/root/testdata/sf0.001", "documents")).collect()}
+    assert [got[r.doc_id] for r in rows] == brute_lines([r.text for r in rows])
+
+
 def test_html():
     model = html_text.fit(html_text.labelled_pages())
     f = html_text.forest([html_text.parse(p) for p in html_text.labelled_pages(60, 77)])
