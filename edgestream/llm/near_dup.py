@@ -150,17 +150,12 @@ def _compare(rows: DataFrame, low: float, near: float, whole: bool) -> DataFrame
     return dealt.mapInPandas(run, "a long, b long").distinct()
 
 
-_CODE = 5  # bytes of a shingle's code; sets are compared by codes
-
-
 def _codes(s: np.ndarray) -> bytes:
-    return np.ascontiguousarray(np.sort(s >> np.uint64(64 - 8 * _CODE)).view(np.uint8).reshape(-1, 8)[:, :_CODE]).tobytes()
+    return np.sort(s).astype("<u8").tobytes()
 
 
 def _decoded(b: bytes) -> np.ndarray:
-    raw = np.zeros((len(b) // _CODE, 8), np.uint8)
-    raw[:, :_CODE] = np.frombuffer(b, np.uint8).reshape(-1, _CODE)
-    return raw.view(np.uint64).ravel()
+    return np.frombuffer(b, "<u8")
 
 
 def confirm(pairs: DataFrame, sets: DataFrame, per_cent: int) -> DataFrame:
@@ -259,11 +254,11 @@ def components(edges: DataFrame, most: int = 60) -> DataFrame:
     return edges.select(F.col("u").alias("w"), F.col("v").alias("label")).unionByName(edges.select(F.col("v").alias("w"), F.col("v").alias("label")).distinct())
 
 
-def linked(docs: DataFrame, words: int = 5, per_cent: int = 80, trees: int = 14, small: int = 48, part: int = 4096, weight: int = 4_000_000, depth: int = 6) -> DataFrame:
+def linked(docs: DataFrame, words: int = 5, per_cent: int = 80, trees: int = 14, small: int = 48, part: int = 4096, weight: int = 4_000_000, depth: int = 6, most_bits: int = 1 << 31) -> DataFrame:
     """``(doc_id, th, n_shingles, component_id, row, first_row)`` for each row of ``docs(doc_id, text)``.
 
     Nodes of up to ``small`` classes are compared on signatures, up to ``part`` classes (and ``weight``
-    shingles) on their sets, and larger ones are branched. ``first_row`` is the row kept for the
+    shingles, and ``most_bits`` bits in a task) on their sets, and larger ones are branched. ``first_row`` is the row kept for the
     component: the least by id (null last), then by row.
     """
     near, low = per_cent / 100, per_cent / 100 - 0.25
@@ -310,7 +305,8 @@ def linked(docs: DataFrame, words: int = 5, per_cent: int = 80, trees: int = 14,
         found(confirm(save(_compare(dealt, low, near, whole=False).unionByName(heads).distinct(), "pairs"), sets, per_cent))
         heavy = alive.groupBy("node").agg(F.sum("n").alias("weight"))
         left = save(apart(alive.select("node", "row", "n", "sig")).where("size > 2").join(heavy, "node"), "apart")
-        fits = (F.col("size") <= part) & (F.col("weight") <= weight)
+        # Codes that two sets share are at most half of all, and each takes a bit of every row.
+        fits = (F.col("size") <= part) & (F.col("weight") <= weight) & (F.col("size").cast("long") * F.col("weight") <= 2 * most_bits)
         if left.isEmpty():
             break
         on_signatures = confirm(save(_compare(left.where(~big).withColumn("big", big).withColumn("part", F.lit(0)), low, near, whole=True), "pairs"), sets, per_cent)
