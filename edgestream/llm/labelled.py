@@ -24,5 +24,6 @@ def sample(docs: DataFrame, labels: DataFrame, label: str, eligible: Column, bou
         .select("doc_id", F.col("low").cast("int").alias("label"), F.xxhash64(F.col("doc_id"), F.lit(label)).alias("h"))
         .orderBy("h", "doc_id").limit(bound)
     )
-    few = spark.createDataFrame([(r[0], r[1]) for r in own.select("doc_id", "label").collect()], "doc_id long, label int")
+    few = own.select("doc_id", "label")
+    few = spark.createDataFrame(few.collect(), few.schema)
     return docs.select("doc_id", "text").join(F.broadcast(few), "doc_id")

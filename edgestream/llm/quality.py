@@ -6,9 +6,8 @@ that came before in the passage. A shared layer maps passages to hidden vectors,
 sigmoid) weighs them, and the weighted mean gives the document's score. Only document
 labels are used to learn all parts together.
 
-The fit uses at most ``bound`` labelled rows; executors encode them and the driver gets
-half-precision passages, at most ``bags`` of them for a document, evenly spread (in the
-fit only: scoring reads every passage of every text).
+The fit uses at most ``bound`` labelled rows, and all passages of each; executors encode them
+and the driver gets the passages in half precision.
 
 Defined cases: null and empty texts are one passage without characters; repeated rows
 get equal scores; without labelled rows of both classes ``fit`` raises ValueError.
@@ -157,19 +156,16 @@ def learn(x: np.ndarray, starts: np.ndarray, y: np.ndarray, hidden: int = 24, ga
     return model
 
 
-def fit(docs: DataFrame, labels: DataFrame, label: str, eligible: Column, bound: int = 6_000, bags: int = 24) -> Model:
-    """Fit on at most ``bound`` labelled rows and ``bags`` passages of each."""
+def fit(docs: DataFrame, labels: DataFrame, label: str, eligible: Column, bound: int = 6_000) -> Model:
+    """Fit on every passage of at most ``bound`` labelled rows."""
     rows = labelled.sample(docs, labels, label, eligible, bound)
 
     def encode(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for pdf in batches:
-            own = []
-            for t in pdf.text:
-                x = passages(t)
-                own.append(x[np.unique(np.linspace(0, len(x) - 1, min(len(x), bags)).astype(int))].astype("<f2").tobytes())
-            yield pd.DataFrame({"doc_id": pdf.doc_id, "label": pdf.label, "x": own})
+            yield pd.DataFrame({"key": pdf.key, "label": pdf.label, "x": [passages(t).astype("<f2").tobytes() for t in pdf.text]})
 
-    got = rows.mapInPandas(encode, "doc_id long, label int, x binary").toPandas().sort_values(["doc_id", "x"])
+    keyed = rows.withColumn("key", F.col("doc_id").cast("string"))
+    got = keyed.mapInPandas(encode, "key string, label int, x binary").toPandas().sort_values(["key", "x"])
     y = (got.label.to_numpy() > 0).astype(np.float64)
     if not len(y) or y.min() == y.max():
         raise ValueError("labelled rows of both classes are needed")
