@@ -13,8 +13,8 @@ such pages of many layouts; users can pass their own.
 
 Defined cases: null and empty pages give an empty text; broken markup (open elements,
 stray end tags, a cut end) is read as far as it goes; repeated rows give equal results;
-scripts, styles, form fields and comments of the markup are never text. Columns with
-any other name pass through.
+scripts, styles, form fields, hidden elements and comments of the markup are never text,
+formulas are. Columns with any other name pass through.
 """
 
 from __future__ import annotations
@@ -32,9 +32,10 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 #: Element names: fixed values of the HTML standard.
-INLINE = frozenset("a abbr acronym b bdi bdo big cite code data del dfn em font i ins kbd label mark q rp rt ruby s samp small span strike strong sub sup time tt u var wbr img".split())
+INLINE = frozenset("a abbr acronym b bdi bdo big cite code data del dfn em font i ins kbd label mark q rp rt ruby s samp small span strike strong sub sup time tt u var wbr img math mi mn mo ms mtext mrow msup msub msubsup mfrac msqrt mroot mover munder munderover mspace mpadded mstyle menclose mtable mtr mtd semantics".split())
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
-SILENT = frozenset("script style noscript template svg math head title textarea select button object iframe video audio canvas".split())
+SILENT = frozenset("script style noscript template svg head title textarea select button object iframe video audio canvas annotation annotation-xml".split())
+IN_HEAD = frozenset("title meta link base script style noscript template".split())
 CLOSES_P = frozenset("address article aside blockquote center details dialog dir div dl fieldset figcaption figure footer form h1 h2 h3 h4 h5 h6 header hgroup hr main menu nav ol p pre section table ul".split())
 #: A start tag ends open elements of these names, up to the nearest element of the second set.
 ENDS = {
@@ -42,6 +43,8 @@ ENDS = {
     "tr": ({"tr", "td", "th"}, {"table"}), "td": ({"td", "th"}, {"tr", "table"}), "th": ({"td", "th"}, {"tr", "table"}),
     "option": ({"option"}, {"select"}), "tbody": ({"thead", "tbody", "tr", "td", "th"}, {"table"}),
 }
+#: Silent elements that hold a label; one left open ends where a block other than a div starts.
+LABELS = frozenset({"button", "select"})
 #: Kinds of nodes by element name; the last two are other elements and runs of text.
 KINDS = ["html body", "article main", "section", "div center", "p", "h1 h2 h3 h4 h5 h6 hgroup", "ul ol menu dl dir", "li dt dd", "table thead tbody tfoot tr", "td th", "nav", "header", "footer", "aside", "form fieldset dialog", "figure figcaption", "blockquote pre"]
 KIND = {name: k for k, names in enumerate(KINDS) for name in names.split()}
@@ -73,13 +76,16 @@ class Tree:
 
 
 class Builder(HTMLParser):
-    """Builds the tree with the implied end tags that matter for blocks."""
+    """Builds the tree with the implied end tags that matter for blocks.
+
+    Open elements carry whether their text is left out: those of ``SILENT`` and hidden ones, and all
+    within them. They end as others do: by their end tag, an implied end, or the end of an element around them.
+    """
 
     def __init__(self) -> None:
         super().__init__(convert_charrefs=True)
         self.tree = Tree()
-        self.open: list[tuple[str, int]] = [("", 0)]
-        self.silent: list[str] = []
+        self.open: list[tuple[str, int, bool]] = [("", 0, False)]
         self.links = 0
         self.pieces: list[str] = []
         self.linked = 0
@@ -101,73 +107,76 @@ class Builder(HTMLParser):
                 self._node(RUN, 0, text, min(self.linked, len(text)), 0)
             self.pieces, self.linked = [], 0
 
+    def _close(self, k: int) -> None:
+        """End the open element at ``k`` and all within; one within a line of text does not end the run."""
+        if any(not e[2] for e in self.open[k:]):
+            self._flush()
+        del self.open[k:]
+
     def _end(self, names: set, stop: set) -> None:
         for k in range(len(self.open) - 1, 0, -1):
             if self.open[k][0] in names:
-                self._flush()
-                del self.open[k:]
+                self._close(k)
                 return self._end(names, stop)
             if self.open[k][0] in stop:
                 return None
         return None
 
     def handle_starttag(self, tag: str, attrs: list) -> None:
-        if self.silent:
-            if tag in SILENT and tag == self.silent[-1]:
-                self.silent.append(tag)
-            elif self.silent == ["head"] and tag == "body":
-                self.silent = []
-            else:
+        if self.open[-1][0] == "head" and tag not in IN_HEAD:
+            self.open.pop()
+        if tag == "body":
+            self._end({"head"}, set())
+        if tag in CLOSES_P and tag != "div" and any(e[0] in LABELS for e in self.open):
+            self._end(LABELS, {"table", "td", "th", "article", "section", "div", "body", "li", "blockquote"})
+        if tag not in SILENT and tag not in INLINE:
+            if tag in CLOSES_P:
+                self._end({"p"}, {"table", "td", "th", "article", "section", "div", "body", "li", "blockquote", "button", "object"})
+            if tag in ENDS:
+                self._end(*ENDS[tag])
+        muted = self.open[-1][2]
+        hidden = any(k == "hidden" for k, _ in attrs)
+        if tag in SILENT or muted or hidden:
+            if tag in VOID or tag in ("html", "body") or (tag in INLINE and not hidden):
                 return
-        if self.silent:
-            return
-        if tag in SILENT:
-            self.silent.append(tag)
+            if tag not in SILENT and tag not in INLINE and not muted:
+                self._flush()
+            self.open.append((tag, self.open[-1][1], True))
         elif tag == "a":
             self.links = 1
         elif tag == "br":
             self.pieces.append("\n")
-        elif tag in INLINE:
-            pass
-        else:
+        elif tag not in INLINE:
             self._flush()
-            if tag in CLOSES_P:
-                self._end({"p"}, {"table", "td", "th", "article", "section", "div", "body", "li", "blockquote"})
-            if tag in ENDS:
-                self._end(*ENDS[tag])
             if tag in VOID or tag in ("html", "body"):
                 return
             own = " ".join(v for k, v in attrs if k in ("class", "id", "role", "itemprop") and v).lower()
             hints = sum(1 << k for k, h in enumerate(HINTS) if h.search(own)) if own else 0
             label = int(any(k == "data-content" for k, _ in attrs))
-            if any(k == "hidden" for k, _ in attrs):
-                self.silent.append(tag)
-                return
             self.links = 0
-            self.open.append((tag, self._node(KIND.get(tag, OTHER), hints, "", 0, label)))
+            self.open.append((tag, self._node(KIND.get(tag, OTHER), hints, "", 0, label), False))
 
     def handle_startendtag(self, tag: str, attrs: list) -> None:
+        depth = len(self.open)
+        foreign = tag == "svg" or any(e[0] == "svg" for e in self.open)
         self.handle_starttag(tag, attrs)
         # A slash means nothing on HTML elements other than the void ones and foreign ones.
-        if tag in ("svg", "math") and self.silent and self.silent[-1] == tag:
-            self.silent.pop()
+        if foreign and len(self.open) == depth + 1:
+            self.open.pop()
 
     def handle_endtag(self, tag: str) -> None:
-        if self.silent:
-            if tag == self.silent[-1]:
-                self.silent.pop()
-            return
-        if tag == "a":
+        if tag == "a" and not self.open[-1][2]:
             self.links = 0
-        elif tag not in INLINE and tag not in VOID:
+        if tag not in VOID:
             for k in range(len(self.open) - 1, 0, -1):
                 if self.open[k][0] == tag:
-                    self._flush()
-                    del self.open[k:]
+                    self._close(k)
+                    break
+                if tag in INLINE and not self.open[k][2]:
                     break
 
     def handle_data(self, data: str) -> None:
-        if not self.silent:
+        if not self.open[-1][2]:
             self.pieces.append(data)
             if self.links:
                 self.linked += len(data.strip())

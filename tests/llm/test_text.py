@@ -236,6 +236,29 @@ def test_html():
     assert model.texts([page, None, ""]) == ["Title & more\n\nFirst one here.\n\nSecond.", "", ""]
 
 
+@pytest.mark.parametrize(
+    ("html", "want"),
+    [
+        ("<p>one <button>go<p>two</p><p>three</p>", "one|two|three"),
+        ("<div><p>one</p><button>go</div><p>two</p>", "one|two"),
+        ("<div><button><div>go</div></button><p>one</p></div>", "one"),
+        ("<p hidden>no<p>yes</p>", "yes"),
+        ("<p hidden>no<div>yes</div>", "yes"),
+        ("<div hidden><div>a</div>text</div><p>yes</p>", "yes"),
+        ("<ul><li hidden>no<li>yes</ul>", "yes"),
+        ("<p>see <span hidden>no</span> this <svg><title>no</title><path d='x'/><g/></svg> now</p>", "see this now"),
+        ("<p>sum <math><mrow><mi>x</mi><mo>+</mo><mn>1</mn></mrow></math> is</p>", "sum x+1 is"),
+        ("<noscript><p>no</p></noscript><p>yes</p>", "yes"),
+        ("<head><title>no</title><p>yes", "yes"),
+        ("<head><title>no</title></head><body><video>no</body>", ""),
+        ("<p>a<script>no</script>b</p><select><option>no<option>no</select><p>c", "ab|c"),
+        ("<template><div>no</div></template><div>a<object>no</div><p>b</p>", "a|b"),
+    ],
+)
+def test_silent_elements(html, want):
+    assert "|".join(t for t in html_text.parse(html).text if t) == want
+
+
 def test_messages_are_exact():
     """Marginals equal those of summing over all labellings of a small tree."""
     import itertools
