@@ -141,7 +141,7 @@ def mix(docs: DataFrame, **options) -> DataFrame:
 
 
 def mixed(docs: DataFrame, in_order: bool = False, **options) -> DataFrame:
-    """The mix as rows of ``docs``; with ``in_order`` sorted by their first slots, for one more shuffle of the texts.
+    """The mix as rows of ``docs``, in no order; with ``in_order`` sorted by their first slots, for one more shuffle of the texts.
 
     A document taken once more is another row; the last one a source takes may be cut after a word. Rows
     that repeat an id and text are taken one after another and share one text. A document that the mix
