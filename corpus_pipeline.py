@@ -37,7 +37,7 @@ def without_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -
 
 
 def mixed_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Operator 2. Documents appear as often as the mix takes them, in its order."""
+    """Operator 2. Documents appear as often as the mix takes them; a written table keeps no order of rows."""
     out = mixing.mixed(docs)
     return out.withColumn("n_chars", F.char_length("text").cast("long")).select(*docs.columns)
 
