@@ -72,7 +72,7 @@ def main() -> None:
     timed("capture", lambda: window() and None)
     for method in ("m1", "m2", "m3", "m4", "m5"):
         timed(f"{method}_supply", mined(window, method, 30, 3))
-    for minsup in (60, 120, 240):
+    for minsup in (60, 480, 4500):
         timed(f"m5_minsup_{minsup}", mined(window, "m5", minsup, 3))
     for n in (10, 25):
         timed(f"m5_batches_{n}", mined(lambda n=n: Window.capture(supply, n - 1, n), "m5", 0.001, 3))

@@ -35,20 +35,20 @@ def boundaries(ptr: DataFrame, vocabulary: DataFrame) -> DataFrame:
 def slide(ptr: DataFrame, bounds: DataFrame, expired: int) -> DataFrame:
     """The table without batch ``expired`` (the oldest): its entries go, later entries count from 1 again."""
     gone = bounds.where(F.col("batch_id") == expired).select("edge_id", F.col("last_seq").alias("gone"))
-    kept = ptr.where(F.col("batch_id") != expired).join(F.broadcast(gone), "edge_id", "left")
+    kept = ptr.where(F.col("batch_id") != expired).join(gone, "edge_id", "left")
     ahead = gone.select(F.col("edge_id").alias("next_edge_id"), F.col("gone").alias("next_gone"))
-    kept = kept.join(F.broadcast(ahead), "next_edge_id", "left")
+    kept = kept.join(ahead, "next_edge_id", "left")
     return kept.select("edge_id", (F.col("seq") - F.coalesce("gone", F.lit(0))).alias("seq"), "next_edge_id", (F.col("next_seq") - F.coalesce("next_gone", F.lit(0))).alias("next_seq"), "batch_id")
 
 
-def transactions(ptr: DataFrame, most: int = 1000) -> DataFrame:
-    """``(tx, edge_id, batch_id)``: follow the pointers from entries nobody points to; one join a step."""
+def transactions(ptr: DataFrame) -> DataFrame:
+    """``(tx, edge_id, batch_id)``: follow the pointers from entries nobody points to; one join a step, to the longest chain's end."""
     pointed = ptr.where("next_edge_id IS NOT NULL").select(F.col("next_edge_id").alias("edge_id"), F.col("next_seq").alias("seq"))
     heads = ptr.join(pointed, ["edge_id", "seq"], "left_anti")
     name = F.concat_ws(":", F.col("edge_id").cast("string"), F.col("seq").cast("string"))
     now = save(heads.select(name.alias("tx"), "edge_id", "next_edge_id", "next_seq", "batch_id"), "heads")
     out = [now.select("tx", "edge_id", "batch_id")]
-    for _ in range(most):
+    while True:
         ahead = now.where("next_edge_id IS NOT NULL").select("tx", F.col("next_edge_id").alias("edge_id"), F.col("next_seq").alias("seq"))
         now = save(ahead.join(ptr, ["edge_id", "seq"]).select("tx", "edge_id", "next_edge_id", "next_seq", "batch_id"), "followed")
         if now.isEmpty():

@@ -2,8 +2,7 @@
 
 ``filter_isolated`` is the paper's rule: no edge of a set stands alone. From six vertices on
 it lets sets through that fall into parts of two or more edges; ``filter_connected`` is exact.
-Both are narrow: the ends of a set's edges are looked up in a broadcast map of the vocabulary's
-used edges (their number is checked), or joined for larger ones.
+The ends of a set's edges are joined to it; both tests then look at one row only.
 """
 
 from __future__ import annotations
@@ -11,8 +10,6 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-MOST_BROADCAST = 1_000_000
-
 
 def with_ends(patterns: DataFrame, edges: DataFrame) -> DataFrame:
     """``patterns`` with ``ends array<struct<s, d>>``, one for each edge."""

@@ -19,6 +19,20 @@ from edgestream.session import save
 from edgestream.vocab import adjacency
 
 
+#: Edges up to which neighbours are found on the driver: at most a million ids.
+FEW = 1024
+
+
+def _few(own: DataFrame) -> DataFrame:
+    """``(id, nbrs)`` of at most ``FEW`` edges."""
+    rows = own.select("id", "src", "dst").collect()
+    at: dict = {}
+    for r in rows:
+        for v in {r.src, r.dst}:
+            at.setdefault(v, set()).add(r.id)
+    return own.sparkSession.createDataFrame([(r.id, sorted((at[r.src] | at[r.dst]) - {r.id})) for r in rows], f"id {own.schema['id'].dataType.simpleString()}, nbrs array<int>")
+
+
 def neighbours_of(sets: DataFrame, nbrs: DataFrame, ids: str = "edges") -> DataFrame:
     """``sets`` with ``neighbors``: the union of its members' neighbours without the members."""
     each = sets.select(ids, F.explode(ids).alias("edge_id")).join(nbrs, "edge_id")
@@ -30,7 +44,7 @@ def mine(bits: DataFrame, edges: DataFrame, minsup: int, max_edges: int | None =
     """All frequent connected sets, and the trace of the run. ``edges`` is the vocabulary."""
     counter = Counter(bits, minsup, way)
     own = edges.join(small(counter.singles.select("edge_id", "id"), counter.m), "edge_id")
-    nbrs = save(adjacency(own, "id"), "neighbours")
+    nbrs = _few(own) if counter.m <= FEW else save(adjacency(own, "id"), "neighbours")
     none = F.array().cast("array<int>")
     start = counter.singles.join(nbrs, "id")
     now = start.select(
@@ -46,8 +60,7 @@ def mine(bits: DataFrame, edges: DataFrame, minsup: int, max_edges: int | None =
         if enum == "dedup":
             grown = grown.dropDuplicates(["ids"])
         before = counter.tried
-        found = counter.frequent(grown, size, most)
-        kept = found.count()
+        found, kept = counter.frequent(grown, size, most)
         trace.append((size, counter.tried - before, kept))
         if not kept:
             break
@@ -65,8 +78,9 @@ def mine(bits: DataFrame, edges: DataFrame, minsup: int, max_edges: int | None =
             now = step.select("ids", "root", "support", fresh.alias("open"), "offered")
         else:
             if prune:
-                beside = found.groupBy("from").agg(F.sort_array(F.collect_list(F.struct("at", "y"))).alias("beside"))
-                found = found.join(beside, "from")
+                # Sets grown from one parent, frequent side by side: one row for each parent, at most as long as its open list.
+                beside = found.groupBy("from", "root", "offered").agg(F.sort_array(F.collect_list(F.struct("at", "y", "ids", "support"))).alias("beside"))
+                found = beside.select("root", "offered", "beside", F.inline("beside"))
                 later = F.transform(F.filter("beside", lambda s: s["at"] > F.col("at")), lambda s: s["y"])
             else:
                 later = F.filter("open", lambda x, i: i > F.col("at"))

@@ -22,7 +22,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from edgestream.capture import bitmatrix
-from edgestream.session import save
+from edgestream.session import counted, save
 
 #: Widest vocabulary of dense rows, and candidates sent to every task at once.
 WIDEST, CHUNK = 4096, 1_000_000
@@ -41,16 +41,17 @@ class Counter:
     def __init__(self, bits: DataFrame, minsup: int, way: str = "vec"):
         self.minsup, self.way = minsup, way
         sums = bitmatrix.row_sums(bits).where(F.col("support") >= minsup)
-        self.singles = save(_dense(sums), "singles")
-        self.m = self.singles.count()
+        self.singles, self.m = counted(_dense(sums), "singles")
         if way in ("vec", "blocks") and self.m > WIDEST:
             self.way = "words"
         self.tried = 0
         rows = bits.join(small(self.singles.select("edge_id", "id"), self.m), "edge_id").select("batch_id", "lane", "word", "id", "bits")
         if self.way in ("vec", "blocks"):
-            pairs = F.map_from_entries(F.collect_list(F.struct("id", "bits")))
-            wide = rows.groupBy("batch_id", "lane", "word").agg(pairs.alias("m"))
-            vec = F.transform(F.sequence(F.lit(0), F.lit(max(self.m - 1, 0))), lambda i: F.coalesce(F.element_at("m", i), F.lit(0).cast("long")))
+            wide = rows.groupBy("batch_id", "lane", "word").agg(F.collect_list(F.struct("id", "bits")).alias("own"))
+            # A map is searched from its start, so each 64 ids have their own.
+            held = lambda b: F.map_from_entries(F.filter("own", lambda x: F.shiftright(x["id"].cast("int"), 6) == b))
+            dense = lambda b: F.transform(F.array(held(b)), lambda m: F.transform(F.sequence(b * 64, b * 64 + 63), lambda i: F.coalesce(F.element_at(m, i), F.lit(0).cast("long"))))[0]
+            vec = F.flatten(F.transform(F.sequence(F.lit(0), F.lit(max(self.m - 1, 0) // 64)), dense))
             self.rows = save(wide.select(vec.alias("v")).repartition(bits.sparkSession.sparkContext.defaultParallelism), "words")
         elif self.way == "words":
             self.rows = save(rows, "words")
@@ -64,24 +65,23 @@ class Counter:
         else:
             raise ValueError(f"no way to count named {way}")
 
-    def frequent(self, candidates: DataFrame, size: int, most: int = 50_000_000) -> DataFrame:
-        """The ``candidates(ids, ...)`` of ``size`` ids that reach the threshold, with ``support``, written."""
-        keyed = save(candidates.withColumn("cid", F.monotonically_increasing_id()), "candidates")
-        n = keyed.count()
+    def frequent(self, candidates: DataFrame, size: int, most: int = 50_000_000) -> tuple[DataFrame, int]:
+        """The ``candidates(ids, ...)`` of ``size`` ids that reach the threshold, with ``support``, written, and their number."""
+        keyed, n = counted(candidates.withColumn("cid", F.monotonically_increasing_id()), "candidates")
         self.tried += n
         if n > most:
             raise RuntimeError(f"{n} candidates of {size} edges: raise minsup or max_edges")
         if not n:
-            return keyed.drop("cid").withColumn("support", F.lit(0).cast("long"))
+            return keyed.drop("cid").withColumn("support", F.lit(0).cast("long")), 0
         chunks = -(-n // CHUNK)
-        counted = None
+        sums = None
         for c in range(chunks):
             part = keyed.select("cid", "ids")
             part = part if chunks == 1 else part.where(F.pmod(F.xxhash64("cid"), F.lit(chunks)) == c)
             own = getattr(self, f"_{self.way}")(part, size)
-            counted = own if counted is None else counted.unionByName(own)
-        good = counted.where(F.col("support") >= self.minsup)
-        return save(keyed.join(good, "cid").drop("cid"), "frequent")
+            sums = own if sums is None else sums.unionByName(own)
+        good = sums.where(F.col("support") >= self.minsup)
+        return counted(keyed.join(good, "cid").drop("cid"), "frequent")
 
     def _vec(self, part: DataFrame, size: int) -> DataFrame:
         word = F.get("v", F.get("ids", F.lit(0)))

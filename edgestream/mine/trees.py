@@ -2,7 +2,8 @@
 
 A tree is its set of prefix paths with counts: equal paths summed are the compressed
 tree, and a node is a prefix. All trees of a level are one DataFrame, so Spark spills
-what the paper keeps in memory. ``edges`` in the results are vocabulary ids.
+what the paper keeps in memory; ``alive`` in a trace is the number of trees in the largest such DataFrame
+(``mine.grouped`` holds a root's trees one after another and measures how many at once). ``edges`` in the results are vocabulary ids.
 """
 
 from __future__ import annotations
@@ -78,7 +79,8 @@ def mine_one_tree(bits: DataFrame, minsup: int, max_edges: int | None = None) ->
         return _result(singles, []), {"trees": 0}
     sets = tree.select("cnt", "root", "item", F.explode(subsets).alias("s")).select("cnt", _key(F.concat(F.array("root", "item"), "s")).alias("edges"))
     found = save(sets.groupBy("edges").agg(F.sum("cnt").alias("support")).where(F.col("support") >= minsup), "sets")
-    return _result(singles, [found]), {"trees": projected.select("root").distinct().count(), "alive": 1}
+    trees = projected.select("root").distinct().count()
+    return _result(singles, [found]), {"trees": trees, "alive": trees}
 
 
 def mine_top_down(bits: DataFrame, minsup: int, max_edges: int | None = None, per_root: bool = True) -> tuple[DataFrame, dict]:
@@ -111,7 +113,7 @@ def mine_top_down(bits: DataFrame, minsup: int, max_edges: int | None = None, pe
         going = walk.join(sums.select("edges"), "edges", "left_semi").where(F.size("prefix") > 0)
         walk = going.select("edges", "cnt", "prefix", F.posexplode("prefix").alias("p", "up")).select(F.concat("edges", F.array("up")).alias("edges"), F.expr("slice(prefix, 1, p)").alias("prefix"), "cnt")
         size += 1
-    return _result(singles, found), {"trees": trees, "alive": 1, "levels": levels}
+    return _result(singles, found), {"trees": trees, "alive": trees, "levels": levels}
 
 
 def mine_recursive(bits: DataFrame, minsup: int, max_edges: int | None = None, start: DataFrame | None = None, singles: DataFrame | None = None) -> tuple[DataFrame, dict]:
@@ -124,7 +126,7 @@ def mine_recursive(bits: DataFrame, minsup: int, max_edges: int | None = None, s
     singles = frequent_singles(bits, minsup) if singles is None else singles
     rows = project(columns(bits, singles)) if start is None else start
     rows = save(rows.where(F.size("path") > 0).select(F.array("root").alias("edges"), "path", "cnt"), "projected")
-    found, trees, size = [], 0, 2
+    found, trees, alive, size = [], 0, 0, 2
     while max_edges is None or size <= max_edges:
         tree = _ordered(rows, "edges", minsup).groupBy("edges", "path").agg(F.sum("cnt").alias("cnt"))
         steps = tree.select("edges", "cnt", "path", F.posexplode("path").alias("p", "item"))
@@ -132,8 +134,9 @@ def mine_recursive(bits: DataFrame, minsup: int, max_edges: int | None = None, s
         sums = steps.groupBy("edges").agg(F.sum("cnt").alias("support"))  # locally frequent by construction
         if sums.isEmpty():
             break
-        trees += rows.select("edges").distinct().count()
+        level = rows.select("edges").distinct().count()
+        trees, alive = trees + level, max(alive, level)
         found.append(save(sums.select(_key(F.col("edges")).alias("edges"), "support"), "sets"))
         rows = steps.where(F.size("path") > 0)
         size += 1
-    return _result(singles, found), {"trees": trees, "alive": size - 1}
+    return _result(singles, found), {"trees": trees, "alive": alive}

@@ -21,8 +21,7 @@ def mine(bits: DataFrame, minsup: int, max_edges: int | None = None, way: str =
     size = 2
     while max_edges is None or size <= max_edges:
         cands = _candidates(now, size, prune)
-        found = counter.frequent(cands, size, most)
-        kept = found.count()
+        found, kept = counter.frequent(cands, size, most)
         trace.append((size, counter.tried - sum(t[1] for t in trace), kept))
         if not kept:
             break

@@ -3,17 +3,18 @@
 from __future__ import annotations
 
 from collections.abc import Callable
-from functools import partial
+from functools import partial, reduce
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from edgestream import oracle, vocab, workloads
 from edgestream.functions import udfs
 from edgestream.mine import connected
-from edgestream.queries import captured
-from edgestream.session import table
+from edgestream.mine.counting import small
+from edgestream.queries import captured, spelled
+from edgestream.session import save, table
 from edgestream.sources import io
 from edgestream.vocab import adjacency
 
@@ -71,7 +72,7 @@ def merge_join(spark, d):
 def candidate_pairs(spark, d):
     """Pairs of frequent edges with a < b: the theta join of the second level."""
     s = _edges(spark, d).groupBy("edge").agg(F.count("*").alias("n")).where("n >= 1800").select("edge")
-    return s.alias("x").join(F.broadcast(s.alias("y")), F.col("x.edge") < F.col("y.edge")).select(F.col("x.edge").alias("a"), F.col("y.edge").alias("b"))
+    return s.alias("x").join(small(s.alias("y"), s.count()), F.col("x.edge") < F.col("y.edge")).select(F.col("x.edge").alias("a"), F.col("y.edge").alias("b"))
 
 
 def within_hour(spark, d):
@@ -213,9 +214,8 @@ def neighbours_of_pairs(spark, d):
     win = captured(spark, d, "paper_example", 3, 2)
     nbrs = adjacency(win.vocabulary)
     pairs = nbrs.select("edge_id", F.explode("nbrs").alias("n")).where("edge_id < n").select(F.array("edge_id", "n").alias("edges"))
-    m = F.broadcast(win.vocabulary.agg(F.map_from_entries(F.collect_list(F.struct("edge_id", "edge"))).alias("m")))
-    name = lambda c: F.array_join(F.transform(c, lambda i: F.element_at(F.col("m"), i)), " + ")
-    return connected.neighbours_of(pairs, nbrs).crossJoin(m).select(name("edges").alias("pair"), name("neighbors").alias("neighbors"))
+    rows = spelled(win, spelled(win, connected.neighbours_of(pairs, nbrs), "edges"), "neighbors")
+    return rows.select(F.col("edges_names").alias("pair"), F.col("neighbors_names").alias("neighbors"))
 
 
 _PAIRS = f"""WITH raw AS ({workloads.example_sql()}), v AS (SELECT DISTINCT src || ' - ' || dst AS edge, src, dst FROM raw WHERE batch_id > 1),
@@ -225,22 +225,19 @@ SELECT a || ' + ' || b AS pair, string_agg(o, ' + ' ORDER BY o) AS neighbors FRO
 
 
 def components(spark, d):
-    """Connected components of each frequent set, by a recursive query over its edges."""
+    """Connected components of each frequent set: the least vertex in reach spreads until nothing changes."""
     win = captured(spark, d, "conv_roles")
-    found = win.named(win.mine_all("m4", 5, 5)[0])
-    found.createOrReplaceTempView("es_found")
-    win.vocabulary.select("edge", "src", "dst").createOrReplaceTempView("es_edges")
-    return spark.sql("""
-        WITH t AS (SELECT pattern, explode(split(pattern, ' [+] ')) AS edge FROM es_found),
-        x AS (SELECT pattern, src, dst FROM t JOIN es_edges USING (edge)),
-        both AS (SELECT pattern, src AS a, dst AS b FROM x UNION ALL SELECT pattern, dst, src FROM x),
-        l1 AS (SELECT pattern, a, least(a, min(b)) AS l FROM both GROUP BY pattern, a),
-        l2 AS (SELECT both.pattern, both.a, min(l1.l) AS l FROM both JOIN l1 ON l1.pattern = both.pattern AND l1.a = both.b GROUP BY both.pattern, both.a),
-        l3 AS (SELECT both.pattern, both.a, min(l2.l) AS l FROM both JOIN l2 ON l2.pattern = both.pattern AND l2.a = both.b GROUP BY both.pattern, both.a),
-        l4 AS (SELECT both.pattern, both.a, min(l3.l) AS l FROM both JOIN l3 ON l3.pattern = both.pattern AND l3.a = both.b GROUP BY both.pattern, both.a),
-        l5 AS (SELECT both.pattern, both.a, min(l4.l) AS l FROM both JOIN l4 ON l4.pattern = both.pattern AND l4.a = both.b GROUP BY both.pattern, both.a),
-        m AS (SELECT pattern, a, l FROM l1 UNION ALL SELECT * FROM l2 UNION ALL SELECT * FROM l3 UNION ALL SELECT * FROM l4 UNION ALL SELECT * FROM l5)
-        SELECT pattern, count(DISTINCT l) AS parts FROM (SELECT pattern, a, min(l) AS l FROM m GROUP BY pattern, a) GROUP BY pattern""")
+    found = win.mine_all("m4", 5, 5)[0]
+    ends = found.select("edges", F.explode("edges").alias("edge_id")).join(win.vocabulary.select("edge_id", "src", "dst"), "edge_id")
+    both = save(ends.select("edges", F.inline(F.array(F.struct(F.col("src").alias("a"), F.col("dst").alias("b")), F.struct(F.col("dst").alias("a"), F.col("src").alias("b"))))), "ends")
+    least, moved = save(both.select("edges", "a", F.col("a").alias("l")).distinct(), "least"), 1
+    while moved:
+        met = both.join(least.select("edges", F.col("a").alias("b"), F.col("l").alias("m")), ["edges", "b"]).groupBy("edges", "a").agg(F.min("m").alias("m"))
+        least = save(least.join(met, ["edges", "a"]).select("edges", "a", F.least("l", "m").alias("l"), (F.col("m") < F.col("l")).alias("moved")), "least")
+        moved = least.where("moved").count()
+        least = least.drop("moved")
+    parts = least.groupBy("edges").agg(F.count_distinct("l").alias("parts"))
+    return spelled(win, parts, "edges").select(F.array_join(F.array_sort(F.split("edges_names", " [+] ")), " + ").alias("pattern"), "parts")
 
 
 _CONV = workloads.VIEWS["conv_roles"]
@@ -270,9 +267,25 @@ def udf_connected(spark, d):
 
 
 def clean_documents(spark, d):
-    """Documents whose text is no benchmark passage, by source: an anti join on a filter list."""
+    """Documents that contain no benchmark passage, by source.
+
+    A passage's inner words are whole wherever it stands, so its first five of them lead to the documents that may
+    contain it; the whole passage is then looked for. Passages of fewer words are looked for in all texts: they must be few.
+    """
     docs = table(spark, d, "documents").select("doc_id", "text", "source")
-    return docs.join(table(spark, d, "benchmark").select("text"), "text", "left_anti").groupBy("source").agg(F.count("*").alias("n"))
+    words = lambda c: F.filter(F.split(c, "\\s+"), lambda w: w != "")
+    passages = table(spark, d, "benchmark").where("text != ''").select(F.col("text").alias("passage")).distinct().withColumn("w", words(F.col("passage")))
+    long = passages.where(F.size("w") >= 7).select("passage", F.xxhash64(F.slice("w", 2, 5)).alias("k"))
+    starts = F.transform(F.sequence(F.lit(0), F.size("w") - 5), lambda i: F.xxhash64(F.slice(F.col("w"), i + 1, F.lit(5))))
+    keyed = docs.withColumn("w", words(F.col("text"))).where(F.size("w") >= 5).select("doc_id", F.explode(F.array_distinct(starts)).alias("k"))
+    may = keyed.join(long, "k").select("doc_id", "passage")
+    found = docs.join(may, "doc_id").where(F.col("text").contains(F.col("passage"))).select("doc_id")
+    short = [r[0] for r in passages.where(F.size("w") < 7).select("passage").limit(1001).collect()]
+    if len(short) > 1000:
+        raise ValueError("over 1,000 passages of fewer than seven words")
+    if short:
+        found = found.unionByName(docs.where(reduce(Column.__or__, [F.col("text").contains(x) for x in short])).select("doc_id"))
+    return docs.join(found.distinct(), "doc_id", "left_anti").groupBy("source").agg(F.count("*").alias("n"))
 
 
 def sink_bits(spark, d):
@@ -327,7 +340,7 @@ QUERIES: dict[str, tuple[Callable, str | None]] = {
     "sql_edge_support": (sql_support, f"{E} SELECT edge, count(*) AS support FROM e GROUP BY edge HAVING count(*) >= 1850"),
     "udtf_subsets": (udtf_subsets, f"SELECT pattern, support FROM ({oracle.everything(_CONV.sql, 5, 3)})"),
     "udf_connected": (udf_connected, f"SELECT a.pattern AS pattern, c.pattern IS NOT NULL AS connected FROM ({oracle.everything(_CONV.sql, 5, 5)}) a LEFT JOIN ({oracle.strict(_CONV.sql, 5, 5)}) c ON a.pattern = c.pattern"),
-    "documents_not_in_benchmark": (clean_documents, "SELECT source, count(*) AS n FROM documents WHERE text NOT IN (SELECT text FROM benchmark) GROUP BY source"),
+    "documents_not_in_benchmark": (clean_documents, "SELECT source, count(*) AS n FROM documents d WHERE NOT EXISTS (SELECT 1 FROM benchmark b WHERE b.text != '' AND contains(d.text, b.text)) GROUP BY source"),
     "sink_roundtrip_bits": (sink_bits, f"{E} SELECT batch_id, count(*) AS ones FROM e WHERE batch_id > (SELECT max(batch_id) FROM e) - 5 GROUP BY batch_id"),
     **{f"patterns_{k}": (partial(patterns_between, kind=k), _between(k)) for k in ("stable", "vanished", "emerging")},
     **{f"scan_{t}": (partial(scan, name=t), f"SELECT count(*) AS n, CAST(min({k}) AS BIGINT) AS low, CAST(max({k}) AS BIGINT) AS high FROM {t}") for t, k in TABLES.items()},

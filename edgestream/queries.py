@@ -14,12 +14,14 @@ from edgestream.engine import Window
 from edgestream.mine import baselines, brute, grouped, trees, windows
 from edgestream.plans import choose
 from edgestream.session import save
-from edgestream.vocab import adjacency
+from edgestream.vocab import adjacency, degrees
 
 #: Views on which the tree miners run: their subsets grow with 2 to the depth.
 TREE_VIEWS = ["order_supply", "event_hour", "event_walk", "event_walk_week", "page_links", "conv_roles", "label_graph", "customer_graph"]
 #: Graphs of each view at sf0.01, for which its ``minsup`` stands: uncapped runs keep that share of the window.
-GRAPHS = {"order_supply": 14743, "trade_star": 14693, "event_hour": 720, "event_walk": 2618, "event_walk_week": 742, "page_links": 250, "doc_bigram": 994, "embed_sign": 500, "line_profile": 60000, "conv_roles": 100, "label_graph": 50, "customer_graph": 7895, "doc_bigram_whole": 998, "embed_sign_whole": 500}
+GRAPHS = {"order_supply": 14743, "trade_star": 14693, "event_hour": 720, "event_walk": 2618, "event_walk_week": 742, "page_links": 250, "doc_bigram": 998, "embed_sign": 500, "line_profile": 60000, "conv_roles": 100, "label_graph": 50, "customer_graph": 7895}
+#: Views on which M1 to M3 run with the isolated-edge rule as well.
+RULED = ("event_walk_week", "page_links", "conv_roles")
 _captured: dict = {}
 
 
@@ -31,7 +33,7 @@ def captured(spark: SparkSession, d: str, name: str, last: int | None = None, w:
     """The window of a view. Written once for an application and folder, as the engine's store would hold it."""
     key = (_alive(spark), d, name, last, w)
     if key not in _captured:
-        rows = workloads.paper_example(spark) if name == "paper_example" else workloads.ALL_VIEWS[name].rows(spark, d)
+        rows = workloads.paper_example(spark) if name == "paper_example" else workloads.VIEWS[name].rows(spark, d)
         _captured[key] = Window.capture(rows, last, w)
     return _captured[key]
 
@@ -52,7 +54,7 @@ def mined(spark: SparkSession, d: str, name: str, method: str, rule: str = "stri
 
 def full(spark: SparkSession, d: str, name: str, method: str) -> DataFrame:
     """Frequent connected sets of every size, at a threshold in proportion to the window: mining ends at an empty level."""
-    win, v = captured(spark, d, name), workloads.ALL_VIEWS[name]
+    win, v = captured(spark, d, name), workloads.VIEWS[name]
     share = -(-v.minsup * win.n_tx // GRAPHS[name])
     return win.named(win.mine(method, max(share, min(v.minsup, 5))))
 
@@ -94,24 +96,25 @@ def pointers(spark, d, name):
     return ptr.join(names, "edge_id").join(ahead, "next_edge_id", "left").select("batch_id", "edge", F.col("seq").cast("long").alias("seq"), "next_edge", F.col("next_seq").cast("long").alias("next_seq"))
 
 
-def _names(win: Window, c: str):
-    m = F.broadcast(win.vocabulary.agg(F.map_from_entries(F.collect_list(F.struct("edge_id", "edge"))).alias("_m")))
-    return m, F.array_join(F.transform(c, lambda e: F.element_at(F.col("_m"), e)), " + ")
+def spelled(win: Window, rows: DataFrame, c: str) -> DataFrame:
+    """``rows`` with ``{c}_names``: the names of the edges listed in ``c``, in that order, found by joins."""
+    each = rows.select(c).distinct().select(c, F.posexplode_outer(c).alias("_p", "edge_id"))
+    each = each.join(win.vocabulary.select("edge_id", "edge"), "edge_id", "left")
+    in_order = F.transform(F.array_sort(F.collect_list(F.struct("_p", "edge"))), lambda x: x["edge"])
+    return rows.join(each.groupBy(c).agg(F.array_join(in_order, " + ").alias(f"{c}_names")), c)
 
 
 def window_tree(spark, d, name):
     win = captured(spark, d, name)
     batches = [r[0] for r in win.cleaned.select("batch_id").distinct().orderBy("batch_id").collect()]
     tree = windowtree.build(windowtree.transactions(win.cleaned, win.vocabulary), batches)
-    m, path = _names(win, "prefix")
-    return tree.crossJoin(m).select(path.alias("path"), F.col("depth").cast("long").alias("depth"), windowtree.total().cast("long").alias("n"))
+    return spelled(win, tree, "prefix").select(F.col("prefix_names").alias("path"), F.col("depth").cast("long").alias("depth"), windowtree.total().cast("long").alias("n"))
 
 
 def projection(spark, d, name):
     win = captured(spark, d, name)
     rows = trees.project(trees.columns(win.bits, trees.frequent_singles(win.bits, workloads.VIEWS[name].minsup)))
-    m, path = _names(win, "path")
-    rows = rows.crossJoin(m).select("root", path.alias("path"), "cnt")
+    rows = spelled(win, rows, "path").select("root", F.col("path_names").alias("path"), "cnt")
     return rows.join(win.vocabulary.select(F.col("edge_id").alias("root"), "edge"), "root").select(F.col("edge").alias("root"), "path", F.col("cnt").cast("long").alias("cnt"))
 
 
@@ -121,10 +124,20 @@ def tree_nodes(spark, d, name):
     return nodes.groupBy("root").agg(F.count("*").alias("n_nodes"), F.sum("cnt").alias("visits")).join(win.vocabulary.select(F.col("edge_id").alias("root"), "edge"), "root").select("edge", "n_nodes", F.col("visits").cast("long").alias("visits"))
 
 
+def _nodes(v: workloads.View) -> str:
+    """Distinct prefixes of each root's paths, in falling count at the root, ties by name."""
+    return f"""WITH {oracle.cleaned(v.sql)}, f AS (SELECT batch_id, tx_id, edge FROM e WHERE edge IN (SELECT edge FROM e GROUP BY edge HAVING count(*) >= {v.minsup})),
+l AS (SELECT list(edge ORDER BY edge) AS es FROM f GROUP BY batch_id, tx_id), n AS (SELECT es, unnest(range(1, len(es))) AS i FROM l),
+p AS (SELECT row_number() OVER () AS id, root, path, cnt FROM (SELECT es[i] AS root, es[i + 1:] AS path, count(*) AS cnt FROM n GROUP BY 1, 2)),
+x AS (SELECT id, root, cnt, unnest(path) AS item FROM p), c AS (SELECT root, item, sum(cnt) AS c FROM x GROUP BY 1, 2),
+o AS (SELECT x.id, x.root, any_value(x.cnt) AS cnt, list(x.item ORDER BY c.c DESC, x.item) AS path FROM x JOIN c ON c.root = x.root AND c.item = x.item GROUP BY x.id, x.root),
+d AS (SELECT root, path[1:k] AS pre, sum(cnt) AS cnt FROM (SELECT root, path, cnt, unnest(range(1, len(path) + 1)) AS k FROM o) GROUP BY 1, 2)
+SELECT root AS edge, count(*) AS n_nodes, CAST(sum(cnt) AS BIGINT) AS visits FROM d GROUP BY root"""
+
+
 def neighbours(spark, d, name):
     win = captured(spark, d, name)
-    a = adjacency(win.vocabulary)
-    return a.join(win.vocabulary, "edge_id").select("edge", F.size("nbrs").cast("long").alias("n_neighbors"))
+    return degrees(win.vocabulary).join(win.vocabulary, "edge_id").select("edge", "n_neighbors")
 
 
 def profile(spark, d, name):
@@ -145,16 +158,24 @@ def _window_where(v: workloads.View) -> str:
 # Baselines and variants on one view each.
 
 
-def tree_baseline(spark, d, name="order_supply"):
-    win, v = captured(spark, d, name), workloads.VIEWS[name]
+def _tree_sets(win: Window, v: workloads.View) -> DataFrame:
     batches = [r[0] for r in win.cleaned.select("batch_id").distinct().orderBy("batch_id").collect()]
     tree = save(windowtree.build(windowtree.transactions(win.cleaned, win.vocabulary), batches), "tree")
-    return win.named(baselines.mine_from_window_tree(tree, v.minsup, v.cap)[0])
+    return baselines.mine_from_window_tree(tree, v.minsup, v.cap)[0]
+
+
+def _pointer_sets(win: Window, v: workloads.View) -> DataFrame:
+    return baselines.mine_from_pointer_table(save(pointertable.build(win.cleaned, win.vocabulary), "pointers"), v.minsup, v.cap)[0]
+
+
+def tree_baseline(spark, d, name="order_supply"):
+    win = captured(spark, d, name)
+    return win.named(_tree_sets(win, workloads.VIEWS[name]))
 
 
 def pointer_baseline(spark, d, name="order_supply"):
-    win, v = captured(spark, d, name), workloads.VIEWS[name]
-    return win.named(baselines.mine_from_pointer_table(save(pointertable.build(win.cleaned, win.vocabulary), "pointers"), v.minsup, v.cap)[0])
+    win = captured(spark, d, name)
+    return win.named(_pointer_sets(win, workloads.VIEWS[name]))
 
 
 def fpgrowth(spark, d, name="order_supply"):
@@ -239,8 +260,7 @@ def vertices(spark, d, name):
     """Edges of each found set at each of its vertices."""
     win, found = _found(spark, d, name)
     rows = connect.vertex_frequency(found, win.vocabulary)
-    m, names = _names(win, "edges")
-    return rows.crossJoin(m).select(F.array_join(F.array_sort(F.split(names, " [+] ")), " + ").alias("pattern"), "vertex", "frequency")
+    return spelled(win, rows, "edges").select(F.array_join(F.array_sort(F.split("edges_names", " [+] ")), " + ").alias("pattern"), "vertex", "frequency")
 
 
 def deferred(spark, d, name="order_supply"):
@@ -258,8 +278,7 @@ def example(spark, d, what):
     if what == "connected":
         return win.named(win.mine("m5", 2))
     if what == "neighbors":
-        m, names = _names(win, "nbrs")
-        return adjacency(win.vocabulary).join(win.vocabulary, "edge_id").crossJoin(m).select("edge", names.alias("neighbors"))
+        return spelled(win, adjacency(win.vocabulary), "nbrs").join(win.vocabulary, "edge_id").select("edge", F.col("nbrs_names").alias("neighbors"))
     last = {"t6": 2, "t9": 3}[what]
     win = captured(spark, d, "paper_example", last, 2)
     shown = bitmatrix.show_rows(win.bits, bitmatrix.boundaries(win.cleaned))
@@ -279,24 +298,25 @@ SELECT a.edge AS edge, string_agg(b.edge, ' + ' ORDER BY b.edge) AS neighbors FR
 # Experiments.
 
 
-def x1_agreement(spark, d):
-    """Every method and capture against M5 with strict connectivity: sets that only one of them has."""
+def x1_agreement(spark, d, name):
+    """Every method and capture, each filtered on its own sets, against M5: its connected sets, and those that only one side has."""
+    win, v = captured(spark, d, name), workloads.VIEWS[name]
+    base = save(win.named(win.mine("m5", v.minsup, v.cap)), "base")
+    runs = {m: win.mine(m, v.minsup, v.cap) for m in ("m1", "m2", "m3", "m4")}
+    for kind, sets in (("window_tree", _tree_sets), ("pointer_table", _pointer_sets)):
+        runs[kind] = connect.filter_connected(save(sets(win, v), "found"), win.vocabulary)
     out = None
-    for name in ("event_walk", "conv_roles"):
-        win, v = captured(spark, d, name), workloads.VIEWS[name]
-        base = save(win.named(win.mine("m5", v.minsup, v.cap)), "base")
-        runs = {m: win.named(win.mine(m, v.minsup, v.cap)) for m in ("m1", "m2", "m3", "m4")}
-        for kind, f in (("window_tree", tree_baseline), ("pointer_table", pointer_baseline)):
-            rows = f(spark, d, name)
-            ids = base.select("pattern")
-            runs[kind] = rows.join(ids, "pattern", "left_semi")
-        for method, rows in runs.items():
-            one = measure.diff(rows, base).select(F.lit(name).alias("view"), F.lit(method).alias("method"), "only_a", "only_b")
-            out = one if out is None else out.unionByName(one)
+    for method, found in runs.items():
+        rows = save(win.named(found), "agreement")
+        one = measure.diff(rows, base).crossJoin(rows.agg(F.count("*").alias("n"))).select(F.lit(method).alias("method"), "n", "only_a", "only_b")
+        out = one if out is None else out.unionByName(one)
     return out
 
 
-_X1 = "SELECT * FROM (VALUES " + ", ".join(f"('{v}', '{m}', 0::BIGINT, 0::BIGINT)" for v in ("event_walk", "conv_roles") for m in ("m1", "m2", "m3", "m4", "window_tree", "pointer_table")) + ") AS t(view, method, only_a, only_b)"
+def _x1(v: workloads.View) -> str:
+    """As many sets for each method as SQL finds, and no difference."""
+    runs = ", ".join(f"('{m}')" for m in ("m1", "m2", "m3", "m4", "window_tree", "pointer_table"))
+    return f"SELECT method, n, 0::BIGINT AS only_a, 0::BIGINT AS only_b FROM (VALUES {runs}) AS t(method), (SELECT count(*) AS n FROM ({oracle.strict(v.sql, v.minsup, v.cap)}))"
 
 
 def x2_space(spark, d, name="order_supply"):
@@ -305,13 +325,14 @@ def x2_space(spark, d, name="order_supply"):
 
 
 def x3_work(spark, d):
-    """Sets tried, sets kept and trees built of each method on each view it suits."""
+    """Sets found and tried of each method on two views; for the tree miners, trees built and most held at once by a root's call."""
     rows = []
     for name in ("event_walk", "event_hour"):
         win, v = captured(spark, d, name), workloads.VIEWS[name]
         for method in ("m1", "m2", "m3", "m4", "m5"):
             found, trace = win.mine_all(method, v.minsup, v.cap)
-            rows.append((name, method, found.count(), int(trace.get("tried", 0)), int(trace.get("trees", 0)), int(trace.get("alive", 0))))
+            built, alive = grouped.trees_held(win.bits, v.minsup, v.cap, method) if method in ("m1", "m2", "m3") else (0, 0)
+            rows.append((name, method, found.count(), int(trace.get("tried", 0)), built, alive))
     return spark.createDataFrame(rows, "view string, method string, found long, tried long, trees long, alive long")
 
 
@@ -327,6 +348,12 @@ def x4_minsup(spark, d, name="order_supply"):
     return out
 
 
+def _x2(v: workloads.View) -> str:
+    e = f"WITH {oracle.cleaned(v.sql)}, t AS (SELECT batch_id, tx_id, row_number() OVER (PARTITION BY batch_id ORDER BY tx_id) - 1 AS pos FROM (SELECT DISTINCT batch_id, tx_id FROM e)), l AS (SELECT list(edge ORDER BY edge) AS es FROM e GROUP BY batch_id, tx_id), k AS (SELECT (SELECT count(DISTINCT edge) FROM e) AS m, (SELECT count(*) FROM t) AS n, (SELECT count(DISTINCT batch_id) FROM e) AS w, (SELECT count(*) FROM e) AS ones, (SELECT count(*) FROM (SELECT DISTINCT es[1:i] FROM (SELECT es, unnest(range(1, len(es) + 1)) AS i FROM l))) AS nodes, (SELECT count(*) FROM (SELECT DISTINCT e.batch_id, pos // 64, edge FROM e JOIN t ON e.batch_id = t.batch_id AND e.tx_id = t.tx_id)) AS words)"
+    values = [("edges", "m"), ("transactions", "n"), ("matrix_bits", "m * n"), ("matrix_boundaries", "w"), ("matrix_words", "words"), ("ones", "ones"), ("pointers", "ones"), ("pointer_bits", "ones * 64"), ("pointer_boundaries", "m * w"), ("tree_nodes", "nodes"), ("tree_counts", "nodes * w")]
+    return e + " " + " UNION ALL ".join(f"SELECT '{k}' AS measure, CAST({x} AS BIGINT) AS value FROM k" for k, x in values)
+
+
 def _x4() -> str:
     parts = [f"SELECT CAST({s} AS BIGINT) AS minsup, size, count(*) AS n FROM ({oracle.strict(workloads.ORDER_SUPPLY, s, 3)}) GROUP BY size" for s in X4]
     return " UNION ALL ".join(parts)
@@ -358,15 +385,29 @@ def x5_batches(spark, d, name="order_supply"):
     return out
 
 
-def x6_vertices(spark, d):
-    """Share of frequent sets that fall apart as vertices are added to generated streams."""
+#: Batches of the prefixes at sf0.01, for the twin.
+X5 = (3, 6, 9, 12, 15)
+
+
+def _x5() -> str:
+    least = "(SELECT greatest(1, CAST(ceil(0.005 * count(DISTINCT tx_id)) AS BIGINT)) FROM e)"
+    parts = []
+    for n in X5:
+        where = f"batch_id < {n}"
+        graphs = f"WITH {oracle.cleaned(workloads.ORDER_SUPPLY, where)} SELECT count(DISTINCT tx_id) FROM e"
+        parts.append(f"SELECT CAST({n} AS BIGINT) AS batches, ({graphs}) AS n_tx, size, count(*) AS n FROM ({oracle.strict(workloads.ORDER_SUPPLY, least, 2, where)}) GROUP BY size")
+    return " UNION ALL ".join(parts)
+
+
+def x6_vertices(spark, d, topology="random"):
+    """Share of frequent sets that fall apart as vertices, fan-out and centrality of generated streams grow."""
     rows = []
-    for v in (4, 8, 16):
-        stream = generator.stream(spark, 600, vertices=v, fan_out=4, topology="random", per_batch=200, exponent=0.5)
+    for v, fan, power in ((4, 4, 0.5), (8, 4, 0.5), (16, 4, 0.5), (16, 2, 0.5), (16, 6, 0.5), (16, 4, 0.0), (16, 4, 1.5)):
+        stream = generator.stream(spark, 6000, vertices=v, fan_out=fan, topology=topology, per_batch=2000, exponent=power)
         win = Window.capture(stream)
-        found = save(win.mine_all("m4", 30, 3)[0], "found")
-        rows.append((v, found.count(), connect.filter_connected(found, win.vocabulary).count()))
-    return spark.createDataFrame([(v, n, k, round(1 - k / max(n, 1), 6)) for v, n, k in rows], "vertices long, frequent long, connected long, disjoint_share double")
+        found = save(win.mine_all("m4", 0.05, 3)[0], "found")
+        rows.append((v, fan, power, win.vocabulary.count(), found.count(), connect.filter_connected(found, win.vocabulary).count()))
+    return spark.createDataFrame([(*r, round(1 - r[5] / max(r[4], 1), 6)) for r in rows], "vertices long, fan_out long, centrality double, edges long, frequent long, connected long, disjoint_share double")
 
 
 #: The full windows at sf0.01, for the twin.
@@ -405,11 +446,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
             out[f"{method}_{name}"] = partial(mined, name=name, method=method)
         for prefix, f in (("all", everything), ("m4_rule", ruled), ("disjoint", disjoint), ("gap", gap), ("rowsum", row_sums), ("bounds", bounds), ("profile", profile), ("degree", neighbours), ("edges", edge_counts), ("removed", removed)):
             out[f"{prefix}_{name}"] = partial(f, name=name)
-    for name in workloads.WHOLE:
-        for prefix, f in (("rowsum", row_sums), ("bounds", bounds), ("profile", profile), ("degree", neighbours), ("edges", edge_counts)):
-            out[f"{prefix}_{name}"] = partial(f, name=name)
-        out[f"m5_{name}"] = partial(full, name=name, method="m5")
-    for name in workloads.ALL_VIEWS:
+    for name in workloads.VIEWS:
         for method in ("m4", "m5"):
             out[f"{method}_full_{name}"] = partial(full, name=name, method=method)
     for name in TREE_VIEWS:
@@ -433,7 +470,10 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     out |= {"two_pass_latest": partial(two_pass, last=None), "incremental_latest": partial(incremental, top=None)}
     out |= {f"shape_{k}": partial(shapes, kind=k) for k in ("closed", "maximal", "topk")}
     out |= {"ex_all17": partial(example, what="all"), "ex_connected15": partial(example, what="connected"), "ex_neighbors": partial(example, what="neighbors"), "ex_matrix_t6": partial(example, what="t6"), "ex_matrix_t9": partial(example, what="t9")}
-    out |= {"x1_agreement": x1_agreement, "x2_space": x2_space, "x3_work": x3_work, "x4_minsup": x4_minsup, "x5_batches": x5_batches, "x6_vertices": x6_vertices, "x7_windows": x7_windows, "planned": planned}
+    out |= {"x2_space": x2_space, "x3_work": x3_work, "x4_minsup": x4_minsup, "x5_batches": x5_batches, "x7_windows": x7_windows, "planned": planned}
+    out |= {f"x1_{name}": partial(x1_agreement, name=name) for name in TREE_VIEWS}
+    out |= {f"x6_{kind}": partial(x6_vertices, topology=kind) for kind in ("random", "ring", "star", "clique", "scale_free")}
+    out |= {f"{method}_rule_{name}": partial(mined, name=name, method=method, rule="isolated") for method in ("m1", "m2", "m3") for name in RULED}
     return out
 
 
@@ -447,8 +487,7 @@ def oracle_sql() -> dict[str, str]:
         out[f"all_{name}"] = oracle.everything(v.sql, v.minsup, v.cap)
         out[f"m4_rule_{name}"] = oracle.isolated(v.sql, v.minsup, v.cap)
         out[f"disjoint_{name}"] = oracle.disjoint(v.sql, v.minsup, v.cap)
-        if name != "line_profile":
-            out[f"gap_{name}"] = oracle.gap(v.sql, v.minsup, v.cap)
+        out[f"gap_{name}"] = f"SELECT * FROM ({out[f'm4_rule_{name}']}) EXCEPT SELECT * FROM ({strict})"
         e = f"WITH {oracle.cleaned(v.sql)}"
         out[f"rowsum_{name}"] = f"{e} SELECT edge, count(*) AS support FROM e GROUP BY edge"
         out[f"bounds_{name}"] = f"{e}, n AS (SELECT batch_id, count(DISTINCT tx_id) AS columns FROM e GROUP BY batch_id) SELECT batch_id, columns, CAST(sum(columns) OVER (ORDER BY batch_id) AS BIGINT) AS last_column FROM n"
@@ -466,17 +505,9 @@ SELECT batch_id, edge, seq, lead(edge) OVER w AS next_edge, lead(seq) OVER w AS
             out[f"wtree_{name}"] = f"{e}, {lists.format('e')}, n AS (SELECT es, unnest(range(1, len(es) + 1)) AS i FROM l) SELECT array_to_string(es[1:i], ' + ') AS path, CAST(i AS BIGINT) AS depth, count(*) AS n FROM n GROUP BY 1, 2"
             own = f"f AS (SELECT batch_id, tx_id, edge FROM e WHERE edge IN (SELECT edge FROM e GROUP BY edge HAVING count(*) >= {v.minsup}))"
             out[f"proj_{name}"] = f"{e}, {own}, {lists.format('f')}, n AS (SELECT es, unnest(range(1, len(es) + 1)) AS i FROM l) SELECT es[i] AS root, array_to_string(es[i + 1:], ' + ') AS path, count(*) AS cnt FROM n GROUP BY 1, 2"
-    for name, v in workloads.WHOLE.items():
-        e = f"WITH {oracle.cleaned(v.sql)}"
-        out[f"rowsum_{name}"] = f"{e} SELECT edge, count(*) AS support FROM e GROUP BY edge"
-        out[f"bounds_{name}"] = f"{e}, n AS (SELECT batch_id, count(DISTINCT tx_id) AS columns FROM e GROUP BY batch_id) SELECT batch_id, columns, CAST(sum(columns) OVER (ORDER BY batch_id) AS BIGINT) AS last_column FROM n"
-        out[f"profile_{name}"] = f"""{e}, t AS (SELECT tx_id, count(*) AS n FROM e GROUP BY tx_id) SELECT (SELECT count(*) FROM t) AS n_tx, (SELECT count(DISTINCT edge) FROM e) AS n_edges,
-(SELECT count(DISTINCT v) FROM (SELECT src AS v FROM e UNION ALL SELECT dst FROM e)) AS n_vertices, (SELECT CAST(max(n) AS BIGINT) FROM t) AS longest, (SELECT count(*) FROM e) AS ones"""
-        out[f"degree_{name}"] = f"""{e}, v AS (SELECT DISTINCT edge, src, dst FROM e), ends AS (SELECT edge, src AS u FROM v UNION ALL SELECT edge, dst FROM v),
-p AS (SELECT DISTINCT a.edge, b.edge AS other FROM ends a JOIN ends b ON a.u = b.u AND a.edge != b.edge) SELECT v.edge AS edge, count(p.other) AS n_neighbors FROM v LEFT JOIN p ON p.edge = v.edge GROUP BY v.edge"""
-        out[f"edges_{name}"] = f"{e} SELECT batch_id, edge, count(*) AS n FROM e GROUP BY batch_id, edge"
     for name in ("order_supply", "event_hour", "event_walk", "event_walk_week"):
         v = workloads.VIEWS[name]
+        out[f"nodes_{name}"] = _nodes(v)
         out[f"win_{name}"] = oracle.strict(v.sql, max(2, v.minsup // 3), v.cap, _window_where(v))
     supply, v = workloads.ORDER_SUPPLY, workloads.VIEWS["order_supply"]
     for k in ("blocks", "words", "tids", "bitmap", "dedup", "unpruned"):
@@ -508,5 +539,7 @@ SELECT array_to_string(es, ' + ') AS pattern, vertex, count(*) AS frequency FROM
     out["ex_connected15"] = oracle.strict(ex, 2, 6, "batch_id > 1")
     out["ex_neighbors"] = _EXAMPLE_NEIGHBORS
     out["ex_matrix_t6"], out["ex_matrix_t9"] = _example_matrix(2), _example_matrix(3)
-    out["x1_agreement"], out["x4_minsup"], out["x7_windows"] = _X1, _x4(), _x7()
+    out["x2_space"], out["x4_minsup"], out["x5_batches"], out["x7_windows"] = _x2(workloads.VIEWS["order_supply"]), _x4(), _x5(), _x7()
+    out |= {f"x1_{name}": _x1(workloads.VIEWS[name]) for name in TREE_VIEWS}
+    out |= {f"{method}_rule_{name}": out[f"m4_rule_{name}"] for method in ("m1", "m2", "m3") for name in RULED}
     return out

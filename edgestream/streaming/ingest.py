@@ -90,10 +90,13 @@ def deduplicated(stream: DataFrame, delay: str = "1 hour") -> DataFrame:
 
 
 def sliding_support(stream: DataFrame, batches: int = 5, delay: str = "1 hour") -> DataFrame:
-    """``(window, edge, support)`` over windows of ``batches`` days that slide by a day."""
+    """``(window, edge, support)`` over windows of ``batches`` days that slide by a day.
+
+    Exact: an edge counts once for each graph of a window, so the state holds an edge's graphs.
+    """
     edge = vocab.edge_name(F.least("src", "dst"), F.greatest("src", "dst"))
     rows = stream.withWatermark("ts", delay).where("src != dst")
-    return rows.groupBy(F.window("ts", f"{batches} days", "1 day"), edge.alias("edge")).agg(F.approx_count_distinct("tx_id", 0.01).alias("support"))
+    return rows.groupBy(F.window("ts", f"{batches} days", "1 day"), edge.alias("edge")).agg(F.size(F.collect_set("tx_id")).cast("long").alias("support"))
 
 
 def graphs(stream: DataFrame, delay: str = "1 hour") -> DataFrame:

@@ -65,6 +65,17 @@ def extend(vocabulary: DataFrame, edges: DataFrame) -> DataFrame:
     return vocabulary.unionByName(more.select("edge_id", "edge", "src", "dst"))
 
 
+def degrees(edges: DataFrame) -> DataFrame:
+    """``(edge_id, n_neighbors)``, from counts at the ends: a hub's edges never meet each other."""
+    ends = edges.select("edge_id", F.explode(F.array_distinct(F.array("src", "dst"))).alias("v"))
+    at = ends.groupBy("v").agg(F.count("*").alias("n"))
+    pair = [F.least("src", "dst").alias("a"), F.greatest("src", "dst").alias("b")]
+    twins = edges.select(*pair).groupBy("a", "b").agg(F.count("*").alias("both"))
+    rows = edges.select("edge_id", *pair).join(twins, ["a", "b"])
+    rows = rows.join(at.withColumnsRenamed({"v": "a", "n": "na"}), "a").join(at.withColumnsRenamed({"v": "b", "n": "nb"}), "b")
+    return rows.select("edge_id", F.when(F.col("a") == F.col("b"), F.col("na") - 1).otherwise(F.col("na") + F.col("nb") - F.col("both") - 1).alias("n_neighbors"))
+
+
 def adjacency(edges: DataFrame, at: str = "edge_id") -> DataFrame:
     """``(at, nbrs)``: edges that share an end point. Joined over the ends, so a hub's edges meet at the hub only."""
     ends = edges.select(at, F.explode(F.array_distinct(F.array("src", "dst"))).alias("vertex"))

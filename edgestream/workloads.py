@@ -103,45 +103,27 @@ FROM (SELECT page_id, h, unnest(range(1, len(h))) AS i FROM (SELECT page_id, reg
 LETTERS = "[a-zß-öø-ÿ]+"
 
 
-def doc_bigram(spark, d, words: int | None = 40):
-    """Adjacent words among the first ``words``, or of whole texts without a number."""
-    found = F.regexp_extract_all(F.lower("text"), F.lit(f"({LETTERS})"), F.lit(1))
-    words = found if words is None else F.slice(found, 1, words)
+def doc_bigram(spark, d):
+    """Adjacent words of whole texts."""
+    words = F.regexp_extract_all(F.lower("text"), F.lit(f"({LETTERS})"), F.lit(1))
     p = table(spark, d, "documents").select("doc_id", words.alias("h"))
     pairs = p.select("doc_id", F.posexplode("h").alias("i", "b"), "h").where("i > 0").select("doc_id", F.get("h", F.col("i") - 1).alias("a"), "b")
     return _rows(pairs, F.floor(F.col("doc_id") / 100), F.col("doc_id"), F.col("a"), F.col("b"))
 
 
 DOC_BIGRAM = f"""SELECT CAST(floor(doc_id / 100) AS BIGINT) AS batch_id, doc_id AS tx_id, h[i] AS src, h[i + 1] AS dst
-FROM (SELECT doc_id, h, unnest(range(1, len(h))) AS i FROM (SELECT doc_id, regexp_extract_all(lower(text), '{LETTERS}')[1:40] AS h FROM documents))"""
-
-
-def doc_bigram_whole(spark, d):
-    return doc_bigram(spark, d, None)
+FROM (SELECT doc_id, h, unnest(range(1, len(h))) AS i FROM (SELECT doc_id, regexp_extract_all(lower(text), '{LETTERS}') AS h FROM documents))"""
 
 
-def embed_sign(spark, d, edges: int | None = 43):
-    """Signs of adjacent components: the first ``edges`` edges, or all of them without a number."""
-    last = F.size("embedding") - 1 if edges is None else F.lit(edges)
+def embed_sign(spark, d):
+    """Signs of adjacent components, all of them."""
     sign = lambda i: F.concat(i.cast("string"), F.when(F.element_at("embedding", i) >= 0, "+").otherwise("-"))
-    e = table(spark, d, "embeddings")
-    if edges is None:
-        e = e.where(F.size("embedding") > 1)
-    e = e.select("vec_id", "embedding", F.explode(F.sequence(F.lit(1), last)).alias("i"))
+    e = table(spark, d, "embeddings").where(F.size("embedding") > 1)
+    e = e.select("vec_id", "embedding", F.explode(F.sequence(F.lit(1), F.size("embedding") - 1)).alias("i"))
     return _rows(e, F.floor(F.col("vec_id") / 100), F.col("vec_id"), sign(F.col("i")), sign(F.col("i") + 1))
 
 
-def embed_sign_whole(spark, d):
-    return embed_sign(spark, d, None)
-
-
 EMBED_SIGN = """SELECT CAST(floor(vec_id / 100) AS BIGINT) AS batch_id, vec_id AS tx_id, i || CASE WHEN embedding[i] >= 0 THEN '+' ELSE '-' END AS src,
-(i + 1) || CASE WHEN embedding[i + 1] >= 0 THEN '+' ELSE '-' END AS dst FROM (SELECT vec_id, embedding, unnest(range(1, 44)) AS i FROM embeddings)"""
-
-DOC_BIGRAM_WHOLE = f"""SELECT CAST(floor(doc_id / 100) AS BIGINT) AS batch_id, doc_id AS tx_id, h[i] AS src, h[i + 1] AS dst
-FROM (SELECT doc_id, h, unnest(range(1, len(h))) AS i FROM (SELECT doc_id, regexp_extract_all(lower(text), '{LETTERS}') AS h FROM documents))"""
-
-EMBED_SIGN_WHOLE = """SELECT CAST(floor(vec_id / 100) AS BIGINT) AS batch_id, vec_id AS tx_id, i || CASE WHEN embedding[i] >= 0 THEN '+' ELSE '-' END AS src,
 (i + 1) || CASE WHEN embedding[i + 1] >= 0 THEN '+' ELSE '-' END AS dst FROM (SELECT vec_id, embedding, unnest(range(1, len(embedding))) AS i FROM embeddings)"""
 
 _PROFILE = ["'F:' || l_returnflag", "'L:' || l_linestatus", "'O:' || o_orderstatus", "'P:' || substr(o_orderpriority, 1, 1)", "'S:' || c_mktsegment", "'T:' || p_type"]
@@ -205,7 +187,7 @@ VIEWS = {
         View("event_walk", event_walk, _walk_sql(86_400, 0), 14, 4),
         View("event_walk_week", event_walk_week, _walk_sql(604_800, 259_200), 38, 10, 2),
         View("page_links", page_links, PAGE_LINKS, 5, 5),
-        View("doc_bigram", doc_bigram, DOC_BIGRAM, 20, 5),
+        View("doc_bigram", doc_bigram, DOC_BIGRAM, 100, 5),
         View("embed_sign", embed_sign, EMBED_SIGN, 25, 3),
         View("line_profile", line_profile, LINE_PROFILE, 3000, 3),
         View("conv_roles", conv_roles, CONV_ROLES, 5, 5),
@@ -214,16 +196,6 @@ VIEWS = {
     ]
 }
 
-#: Views over every word and every component. ``doc_bigram`` and ``embed_sign`` read a prefix of each row.
-WHOLE = {
-    v.name: v
-    for v in [
-        View("doc_bigram_whole", doc_bigram_whole, DOC_BIGRAM_WHOLE, 20, None),
-        View("embed_sign_whole", embed_sign_whole, EMBED_SIGN_WHOLE, 25, None),
-    ]
-}
-ALL_VIEWS = VIEWS | WHOLE
-
 #: The worked example: fixed values. Vertices of each edge, and the graphs of each batch.
 EXAMPLE_EDGES = {"a": ("1", "2"), "b": ("1", "3"), "c": ("1", "4"), "d": ("2", "3"), "e": ("2", "4"), "f": ("3", "4")}
 EXAMPLE_BATCHES = [["cdf", "aef", "acf"], ["acdf", "adef", "abc"], ["acf", "acdf", "bcd"]]
