@@ -28,7 +28,7 @@ def _supports(bits: DataFrame, sets: DataFrame, minsup: int) -> DataFrame:
     known = save(ids.select("ids", F.size("ids").alias("size")), "sets")
     levels = []
     for k in [r[0] for r in known.select("size").distinct().orderBy("size").collect() if r[0] > 1]:
-        levels.append(counter.frequent(known.where(F.col("size") == k).select("ids"), k))
+        levels.append(counter.frequent(known.where(F.col("size") == k).select("ids"), k)[0])
     return patterns(levels, counter.singles, counter.m)
 
 

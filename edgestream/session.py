@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import os
 import tempfile
+import threading
 import uuid
 import zipfile
 
@@ -11,6 +12,9 @@ from pyspark.sql import DataFrame, Observation, SparkSession
 from pyspark.sql import functions as F
 
 
+_SHIPPING = threading.Lock()
+
+
 def shared_dir(spark: SparkSession) -> str:
     """Folder that the driver and all executors see, without a trailing slash.
 
@@ -37,6 +41,11 @@ def scratch(spark: SparkSession, name: str) -> str:
 def ship(spark: SparkSession) -> None:
     """Give the Python workers this package, once for each application, wherever it lies on the driver."""
     sc = spark.sparkContext
+    with _SHIPPING:
+        _ship(sc)
+
+
+def _ship(sc) -> None:
     if getattr(sc, "_edgestream_shipped", False):
         return
     root = os.path.dirname(os.path.abspath(__file__))
