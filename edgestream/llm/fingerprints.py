@@ -8,6 +8,9 @@ cell by cell; what both texts hold cancels. Peeling then takes cells with one di
 left and removes that digest from its other cells, and so recovers the digests that
 differ. Pairs that get stuck are tried again with larger tables and other hashes.
 
+Likeness is that of the digest sets that two sketches hold, from what peeling recovers. Both texts of a pair
+are cut by one rule, the piece size of the longer one, which is each text's own where they are of a length.
+
 All of it is DataFrame operations. Cells are rows, only those touched exist, and one
 peeling step works on one subtable, where a digest has one cell, so that no digest is
 removed twice. All steps share the partitioning by pair: peeling shuffles nothing.
@@ -144,21 +147,22 @@ def edited_pairs(docs: DataFrame) -> DataFrame:
     rows = with_next(docs).withColumn("n_chars", F.char_length("text").cast("long"))
     half = F.expr("cast(n_chars div 2 as int)")
     rows = rows.withColumn("edited", F.concat(F.expr("left(text, cast(n_chars as int) - cast(n_chars div 2 as int))"), F.left(F.col("next_text"), half)))
-    own, other = piece_size(F.col("n_chars")), piece_size(F.char_length("edited"))
+    own, other, ahead = piece_size(F.col("n_chars")), piece_size(F.char_length("edited")), piece_size(F.char_length("next_text"))
+    pair = F.greatest(own, ahead)  # an edited text is never the longer one
     kept = save(
         rows.select(
             F.monotonically_increasing_id().alias("row"), "doc_id", "n_chars", F.sha2("edited", 256).alias("edited_sha256"),
-            digests(F.col("text"), own).alias("a"), digests(F.col("edited"), own).alias("e"), digests(F.col("next_text"), own).alias("x"),
-            F.when(own != other, digests(F.col("edited"), other)).alias("e_own"),
+            digests(F.col("text"), own).alias("a"), digests(F.col("edited"), own).alias("e"), digests(F.col("next_text"), pair).alias("x"),
+            F.when(own != pair, digests(F.col("text"), pair)).alias("a_next"), F.when(own != other, digests(F.col("edited"), other)).alias("e_own"),
         ),
         "digests",
     )
-    both = kept.select(F.explode(F.array(F.struct((F.col("row") * 2).alias("pair"), F.col("a"), F.col("e").alias("b")), F.struct((F.col("row") * 2 + 1).alias("pair"), F.col("a"), F.col("x").alias("b")))).alias("s")).select("s.*")
+    both = kept.select(F.explode(F.array(F.struct((F.col("row") * 2).alias("pair"), F.col("a"), F.col("e").alias("b")), F.struct((F.col("row") * 2 + 1).alias("pair"), F.coalesce("a_next", "a").alias("a"), F.col("x").alias("b")))).alias("s")).select("s.*")
     found = differences(both, recovered=False).select(F.expr("pair div 2").alias("row"), F.expr("pair % 2").alias("side"), "only_a", "only_b")
     found = found.groupBy("row").agg(*[F.max(F.when(F.col("side") == s, F.col(c))).alias(f"{c}_{s}") for s in (0, 1) for c in ("only_a", "only_b")])
 
     def likeness(s: int) -> Column:
-        size = F.size("a").cast("double")
+        size = F.size(F.coalesce("a_next", "a") if s else F.col("a")).cast("double")
         union = size + F.col(f"only_b_{s}")
         return F.when(union == 0, F.lit(1.0)).otherwise((size - F.col(f"only_a_{s}")) / union)
 
