@@ -77,5 +77,16 @@ def queries() -> dict:
     return {"op1_toxicity": op1_toxicity, "op2_mix": op2_mix, "op3_near_duplicates": op3_near_duplicates, "op4_main_text": op4_main_text, "op5_quality": op5_quality, "op6_fingerprints": op6_fingerprints, "op10_bpe": op10_bpe, "op7_token_counts": op7_token_counts, "op8_nearest": op8_nearest, "op9_line_dedup": op9_line_dedup}
 
 
+#: Distinct shingles of four words, all pairs that share one, and the least document in reach.
+_OP3 = """WITH RECURSIVE w AS (SELECT doc_id, regexp_extract_all(translate(text, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\\x20\\x09-\\x0D]+') AS h FROM documents WHERE text IS NOT NULL),
+s AS (SELECT DISTINCT doc_id, array_to_string(h[i:i + 3], ' ') AS g FROM (SELECT doc_id, h, unnest(range(1, greatest(len(h) - 3, 1) + 1)) AS i FROM w WHERE len(h) > 0)),
+n AS (SELECT doc_id, count(*) AS n FROM s GROUP BY doc_id),
+p AS (SELECT x.doc_id AS a, y.doc_id AS b, count(*) AS c FROM s x JOIN s y ON x.g = y.g AND x.doc_id < y.doc_id GROUP BY 1, 2),
+l AS (SELECT a, b FROM p JOIN n x ON x.doc_id = a JOIN n y ON y.doc_id = b WHERE 100 * c >= 80 * (x.n + y.n - c)),
+z AS (SELECT a, b FROM l UNION ALL SELECT b, a FROM l),
+r AS (SELECT doc_id AS v, doc_id AS m FROM documents UNION SELECT z.b, r.m FROM r JOIN z ON z.a = r.v)
+SELECT r.v AS doc_id, coalesce(any_value(n.n), 0) AS n_shingles, min(r.m) AS component_id, r.v = min(r.m) AS kept FROM r LEFT JOIN n ON n.doc_id = r.v GROUP BY r.v"""
+
+
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return {"op3_near_duplicates": _OP3}

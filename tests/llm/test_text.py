@@ -306,3 +306,40 @@ def test_edited(spark):
     assert all(0 <= r.near_edited <= 1 and 0 <= r.near_next <= 1 for r in got.values())
     assert fingerprints.edited_pairs(df.limit(1)).head().near_next == 1.0
     assert fingerprints.edited_pairs(df.limit(0)).count() == 0
+
+
+def test_likeness_is_that_of_the_digest_sets(spark):
+    import math
+    import re
+
+    rng = random.Random(8)
+    texts = ["", "x", "a\nb", *("\n".join(" ".join(rng.choice(["ab", "cde", "fghij"]) for _ in range(rng.choice([3, 30, 200]))) for _ in range(rng.randint(1, 4))) for _ in range(25))]
+    texts += [texts[5], texts[5], texts[6] + "\nmore"]
+
+    def size(t):
+        return max(4, 2 ** math.ceil(math.log2(max(len(t), 1) / 8)))
+
+    def pieces(t, k):
+        return set(re.findall(f"[^\\n]{{1,{k}}}", t))
+
+    def like(a, b):
+        x, y = (pieces(t, max(size(a), size(b))) for t in (a, b))
+        return len(x & y) / len(x | y) if x | y else 1.0
+
+    got = {r.doc_id: r for r in fingerprints.edited_pairs(docs(spark, texts)).collect()}
+    for i, t in enumerate(texts):
+        after = texts[(i + 1) % len(texts)]
+        half = len(t) // 2
+        edited = t[: len(t) - half] + after[:half]
+        assert got[i].near_edited == pytest.approx(like(t, edited)) and got[i].near_next == pytest.approx(like(t, after))
+
+
+def test_near_duplicates_as_sql(spark):
+    import duckdb
+
+    from edgestream.llm import queries
+
+    d = "/root/testdata/sf0.001"
+    got = queries.op3_near_duplicates(spark, d).select("doc_id", "n_shingles", "component_id", "kept").collect()
+    duckdb.execute(f"CREATE OR REPLACE VIEW documents AS SELECT * FROM '{d}/documents.parquet'")
+    assert sorted(map(tuple, got)) == sorted(duckdb.execute(queries.oracle_sql()["op3_near_duplicates"]).fetchall())
