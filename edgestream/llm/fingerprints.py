@@ -8,8 +8,10 @@ cell by cell; what both texts hold cancels. Peeling then takes cells with one di
 left and removes that digest from its other cells, and so recovers the digests that
 differ. Pairs that get stuck are tried again with larger tables and other hashes.
 
-Likeness is that of the digest sets that two sketches hold, from what peeling recovers. Both texts of a pair
-are cut by one rule, the piece size of the longer one, which is each text's own where they are of a length.
+Likeness is that of the digest sets that two sketches hold, from what peeling recovers. The first try subtracts
+sketches of the published size, cell for cell the published ones where the texts have one piece size. Where the sizes
+differ, the shorter text is cut and sketched anew by the longer one's. A published sketch is written sparsely, so
+it grows with its text up to ``CELLS`` cells.
 
 All of it is DataFrame operations. Cells are rows, only those touched exist, and one
 peeling step works on one subtable, where a digest has one cell, so that no digest is
@@ -29,8 +31,8 @@ from pyspark.sql import functions as F
 
 from edgestream.session import save
 
-#: Cells of a published fingerprint, in three subtables.
-CELLS = 12
+#: Cells of a published fingerprint, in three subtables: pairs that differ by some 60 digests peel.
+CELLS = 96
 #: Pieces aimed at in a text of one paragraph.
 PIECES = 8
 
@@ -55,26 +57,41 @@ def _cell(key: Column, subtable: Column, cells: Column, salt: int) -> Column:
 
 
 def fingerprint(keys: Column) -> Column:
-    """The sketch of ``CELLS`` cells as text: count, digests and checks of each cell in hex."""
+    """The sketch of ``CELLS`` cells as text: each cell in use with its count, digests and checks in hex.
 
-    def cell(c: Column) -> Column:
-        own = F.filter(keys, lambda k: _cell(k, (c / (CELLS // 3)).cast("int"), F.lit(CELLS // 3), 0) == c % (CELLS // 3))
-        x = F.aggregate(own, F.struct(F.lit(0).cast("long").alias("n"), F.lit(0).cast("long").alias("k"), F.lit(0).cast("long").alias("c")), lambda s, k: F.struct((s["n"] + 1).alias("n"), s["k"].bitwiseXOR(k).alias("k"), s["c"].bitwiseXOR(_check(k)).alias("c")))
-        return F.concat_ws(".", F.lower(F.hex(x["n"])), F.lower(F.hex(x["k"])), F.lower(F.hex(x["c"])))
+    One fold over the entries in the order of cells; an entry of another cell than the last one writes that out.
+    """
+    third = CELLS // 3
+    entry = lambda s: lambda k: F.struct((_cell(k, F.lit(s), F.lit(third), 0) + s * third).alias("c"), k.alias("k"))
+    entries = F.array_sort(F.flatten(F.array(*[F.transform(keys, entry(s)) for s in range(3)])))
+    zero = F.lit(0).cast("long")
+    start = F.struct(F.lit("").alias("out"), F.lit(-1).cast("long").alias("c"), zero.alias("n"), zero.alias("k"), zero.alias("h"))
+
+    def written(s: Column) -> Column:
+        cell = F.concat(F.lower(F.hex(s["c"])), F.lit(":"), F.lower(F.hex(s["n"])), F.lit("."), F.lower(F.hex(s["k"])), F.lit("."), F.lower(F.hex(s["h"])))
+        return F.when(s["c"] < 0, s["out"]).when(s["out"] == "", cell).otherwise(F.concat(s["out"], F.lit("-"), cell))
+
+    def step(s: Column, x: Column) -> Column:
+        same = s["c"] == x["c"]
+        keep = lambda c: F.when(same, s[c]).otherwise(zero)
+        return F.struct(F.when(same, s["out"]).otherwise(written(s)).alias("out"), x["c"].alias("c"), (keep("n") + 1).alias("n"), keep("k").bitwiseXOR(x["k"]).alias("k"), keep("h").bitwiseXOR(_check(x["k"])).alias("h"))
 
-    return F.array_join(F.transform(F.sequence(F.lit(0), F.lit(CELLS - 1)), cell), "-")
+    return F.aggregate(entries, start, step, written)
 
 
-def differences(pairs: DataFrame, cells: float = 1.5, rounds: int = 5, levels: int = 8, recovered: bool = True) -> DataFrame:
+def differences(pairs: DataFrame, cells: float = 1.5, rounds: int = 5, levels: int = 8, recovered: bool = True, first: int | None = None) -> DataFrame:
     """``(pair, only_a, only_b, keys_a, keys_b)``: numbers of digests that only ``a`` or only ``b`` hold, and which.
 
     ``pairs`` has ``pair long`` (unique), ``a`` and ``b array<long>`` (distinct digests). ``cells`` is the
-    number of cells for each digest of the first try; every retry doubles it. What ``levels`` tries
+    number of cells for each digest of the first try; every retry doubles it. With ``first``, a try of so
+    many cells in all, whatever the sets' sizes, comes before. What ``levels`` tries
     leave, if anything, is compared digest by digest. ``keys_*`` are null unless ``recovered``.
     """
     todo, done = pairs, []
-    for level in range(levels):
-        tried = save(_peel(todo, cells * 2**level / 3, level, rounds, recovered), "peeled")
+    sizes = [F.lit(first // 3).cast("long")] if first else []
+    sizes += [F.ceil((F.size("a") + F.size("b")) * F.lit(cells * 2**level / 3)).cast("long") + 2 for level in range(levels)]
+    for salt, size in enumerate(sizes):
+        tried = save(_peel(todo, size, salt, rounds, recovered), "peeled")
         good = tried.where("NOT stuck").drop("stuck")
         stuck = tried.where("stuck").select("pair")
         done.append(good)
@@ -90,9 +107,9 @@ def differences(pairs: DataFrame, cells: float = 1.5, rounds: int = 5, levels: i
     return out
 
 
-def _peel(pairs: DataFrame, per_key: float, salt: int, rounds: int, recovered: bool) -> DataFrame:
+def _peel(pairs: DataFrame, size: Column, salt: int, rounds: int, recovered: bool) -> DataFrame:
+    """One try with ``size`` cells in each of the three subtables."""
     entry = lambda sign: lambda k: F.struct(k.alias("k"), F.lit(sign).cast("long").alias("n"))
-    size = F.ceil((F.size("a") + F.size("b")) * F.lit(per_key)).cast("long") + 2
     keys = pairs.repartition("pair").select("pair", size.alias("m"), F.explode(F.concat(F.transform("a", entry(1)), F.transform("b", entry(-1)), F.array(F.lit(None).cast("struct<k:bigint,n:bigint>")))).alias("e"))
     # Each pair's one row of subtable 3 stays when all else cancels; recovered digests are counted there.
     zero = F.lit(0).cast("long")
@@ -118,27 +135,46 @@ def _peel(pairs: DataFrame, per_key: float, salt: int, rounds: int, recovered: b
     return rows.groupBy("pair").agg(left.alias("stuck"), F.sum("p").alias("only_a"), F.sum("q").alias("only_b"), keys_a.alias("keys_a"), keys_b.alias("keys_b"))
 
 
-def with_next(docs: DataFrame, rows_per_bucket: int = 1000, most_buckets: int = 200_000) -> DataFrame:
+def _ranges(keyed: DataFrame, rows_per_range: int, most_ranges: int) -> tuple[DataFrame, DataFrame]:
+    """``keyed`` with ``at``, its range of ``key`` within ``kind``, and a row for each range: ``at, n, low, high, kind``.
+
+    Ranges begin with equal widths. Those far too full, as an outlying key makes them, are cut again between their own
+    least and greatest key, until they hold few rows or one key.
+    """
+    n, kinds = keyed.count(), keyed.groupBy("kind").agg(F.count("*").alias("n"), F.min("key").alias("low"), F.max("key").alias("high"))
+    share = max(rows_per_range, -(-n // most_ranges))
+    wide = lambda c: F.col(c).cast("decimal(38,0)")
+    heavy, at = kinds.select(F.col("kind").cast("string").alias("of"), "n", "low", "high"), F.col("kind").cast("string")
+    dealt = keyed.withColumn("at", at)
+    while True:
+        cut = F.broadcast(heavy.select("of", F.col("low").alias("_low"), F.floor((wide("high") - wide("low")) / F.ceil(F.col("n") / share)).cast("decimal(38,0)").alias("_w")))  # a row for each range at most
+        part = F.floor((wide("key") - wide("_low")) / (F.col("_w") + 1)).cast("long")
+        dealt = dealt.join(cut, dealt["at"] == cut["of"], "left").withColumn("at", F.when(F.col("of").isNull(), F.col("at")).otherwise(F.concat_ws(".", "at", part.cast("string")))).drop("of", "_low", "_w")
+        ranges = save(dealt.groupBy("at").agg(F.count("*").alias("n"), F.min("key").alias("low"), F.max("key").alias("high"), F.first("kind").alias("kind")), "ranges")
+        heavy = ranges.where((F.col("n") > 8 * share) & (F.col("low") < F.col("high"))).select(F.col("at").alias("of"), "n", "low", "high")
+        if heavy.isEmpty():
+            return dealt, ranges
+
+
+def with_next(docs: DataFrame, rows_per_range: int = 1000, most_ranges: int = 200_000) -> DataFrame:
     """``(doc_id, text, next_text)``: each text and that of the next document by id, in one shuffle of the texts.
 
-    Ids are dealt into at most ``most_buckets`` ranges of equal width. The first row of a range also
-    goes to the range before, as its last row; the table of first ids has a row for each range and is broadcast.
+    Ids are dealt into some ``most_ranges`` ranges at most. The first row of a range also goes to the range
+    before, as its last row; the table of first ids has a row for each range and is broadcast.
+    Null ids make ranges of their own, by their texts' hashes.
     """
     docs = docs.select("doc_id", F.coalesce("text", F.lit("")).alias("text"))
-    stats = docs.agg(F.count("*").alias("n"), F.min("doc_id").alias("low"), F.max("doc_id").alias("high")).head()
-    n, low, high = stats["n"], stats["low"] or 0, stats["high"] or 0
-    buckets = max(1, min(most_buckets, -(-n // rows_per_bucket)))
-    width = -(-(high - low + 1) // buckets)
-    bucket = F.coalesce(((F.col("doc_id") - low) / width).cast("long") if width < (1 << 40) else F.floor((F.col("doc_id").cast("decimal(20,0)") - F.lit(str(low)).cast("decimal(20,0)")) / F.lit(str(width)).cast("decimal(20,0)")).cast("long"), F.lit(-1).cast("long"))
-    dealt = docs.withColumn("bucket", bucket)
-    by = W.orderBy("bucket")  # over one row a range
-    firsts = docs.select("doc_id").withColumn("bucket", bucket).groupBy("bucket").agg(F.min("doc_id").alias("first"))
-    firsts = firsts.select("bucket", "first", F.coalesce(F.lag("bucket").over(by), F.max("bucket").over(by.rowsBetween(W.unboundedPreceding, W.unboundedFollowing))).alias("before"))
-    few = F.broadcast(firsts.withColumnRenamed("bucket", "b"))
-    joined = dealt.join(few, (dealt.bucket == few.b) & dealt.doc_id.eqNullSafe(few["first"]), "left")
-    places = F.array_compact(F.array(F.struct(F.col("bucket").alias("at"), F.lit(0).alias("guest")), F.when(F.col("before").isNotNull(), F.struct(F.col("before").alias("at"), F.lit(1).alias("guest")))))
-    spread = joined.select("doc_id", "text", F.explode(places).alias("p")).select("doc_id", "text", "p.at", "p.guest")
-    order = W.partitionBy("at").orderBy("guest", F.col("doc_id").asc_nulls_first(), F.xxhash64("text"))
+    if docs.where("doc_id IS NULL").isEmpty():
+        keyed = docs.select("doc_id", "text", F.lit(1).alias("kind"), F.col("doc_id").alias("key"))
+    else:
+        keyed = docs.select("doc_id", "text", F.col("doc_id").isNotNull().cast("int").alias("kind"), F.coalesce("doc_id", F.xxhash64("text")).alias("key"))
+    dealt, ranges = _ranges(keyed, rows_per_range, most_ranges)
+    by = W.orderBy("kind", "low")  # over one row a range
+    firsts = ranges.select(F.col("at").alias("b"), F.col("low").alias("first"), F.coalesce(F.lag("at").over(by), F.last("at").over(by.rowsBetween(W.unboundedPreceding, W.unboundedFollowing))).alias("before"))
+    joined = dealt.join(F.broadcast(firsts), (F.col("at") == F.col("b")) & (F.col("key") == F.col("first")), "left")
+    places = F.array_compact(F.array(F.struct(F.col("at").alias("at"), F.lit(0).alias("guest")), F.when(F.col("before").isNotNull(), F.struct(F.col("before").alias("at"), F.lit(1).alias("guest")))))
+    spread = joined.select("doc_id", "key", "text", F.explode(places).alias("p")).select("doc_id", "key", "text", "p.at", "p.guest")
+    order = W.partitionBy("at").orderBy("guest", "key", F.xxhash64("text"))
     return spread.withColumn("next_text", F.lead("text").over(order)).where("guest = 0").select("doc_id", "text", "next_text")
 
 
@@ -158,7 +194,7 @@ def edited_pairs(docs: DataFrame) -> DataFrame:
         "digests",
     )
     both = kept.select(F.explode(F.array(F.struct((F.col("row") * 2).alias("pair"), F.col("a"), F.col("e").alias("b")), F.struct((F.col("row") * 2 + 1).alias("pair"), F.coalesce("a_next", "a").alias("a"), F.col("x").alias("b")))).alias("s")).select("s.*")
-    found = differences(both, recovered=False).select(F.expr("pair div 2").alias("row"), F.expr("pair % 2").alias("side"), "only_a", "only_b")
+    found = differences(both, recovered=False, first=CELLS).select(F.expr("pair div 2").alias("row"), F.expr("pair % 2").alias("side"), "only_a", "only_b")
     found = found.groupBy("row").agg(*[F.max(F.when(F.col("side") == s, F.col(c))).alias(f"{c}_{s}") for s in (0, 1) for c in ("only_a", "only_b")])
 
     def likeness(s: int) -> Column:

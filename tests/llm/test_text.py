@@ -1,3 +1,4 @@
+import math
 import random
 
 import pytest
@@ -309,7 +310,6 @@ def test_edited(spark):
 
 
 def test_likeness_is_that_of_the_digest_sets(spark):
-    import math
     import re
 
     rng = random.Random(8)
@@ -334,6 +334,59 @@ def test_likeness_is_that_of_the_digest_sets(spark):
         assert got[i].near_edited == pytest.approx(like(t, edited)) and got[i].near_next == pytest.approx(like(t, after))
 
 
+def test_likeness_follows_from_the_published_fingerprints(spark):
+    rng = random.Random(9)
+    line = lambda: " ".join(rng.choice(["ab", "cde", "fghij"]) for _ in range(12))
+    texts = ["\n".join(line() for _ in range(9)) for _ in range(8)]
+    df, third = docs(spark, texts), fingerprints.CELLS // 3
+    got = {r.doc_id: r for r in fingerprints.edited_pairs(df).collect()}
+    pairs = [(got[i].fingerprint, got[(i + 1) % 8].fingerprint, got[i].near_next) for i in range(8)]
+    pairs += [(got[i].fingerprint, got[i].edited_fingerprint, got[i].near_edited) for i in range(8)]
+
+    def cells(sketch):
+        return {int(c, 16): [int(v, 16) for v in rest.split(".")] for c, rest in (x.split(":") for x in sketch.split("-") if x)}
+
+    keys = {c[1] for a, b, _ in pairs for s in (a, b) for c in cells(s).values()}
+    signed = spark.createDataFrame([(k - (k >> 63 << 64),) for k in keys], "k long")
+    where = signed.select("k", fingerprints._check(F.col("k")).alias("h"), *[fingerprints._cell(F.col("k"), F.lit(s), F.lit(third), 0).alias(f"c{s}") for s in range(3)]).collect()
+    at = {r.k % 2**64: (r.h, [r[f"c{s}"] + s * third for s in range(3)]) for r in where}
+    peeled = 0
+    for a, b, near in pairs:
+        a, b, diff, only = cells(a), cells(b), {}, {1: 0, -1: 0}
+        size = sum(c[0] for k, c in a.items() if k < third)
+        for side, sign in ((a, 1), (b, -1)):
+            for c, (n, k, h) in side.items():
+                d = diff.setdefault(c, [0, 0, 0])
+                diff[c] = [d[0] + sign * n, d[1] ^ k, d[2] ^ h]
+        more = True
+        while more:
+            more = False
+            for c, (n, k, h) in list(diff.items()):
+                if abs(n) == 1 and k in at and at[k][0] == h and c in at[k][1]:
+                    only[n], more = only[n] + 1, True
+                    for o in at[k][1]:
+                        d = diff[o]
+                        diff[o] = [d[0] - n, d[1] ^ k, d[2] ^ h]
+                    break
+        if not any(any(d) for d in diff.values()) and (size - only[1]) / (size + only[-1]) == pytest.approx(near):
+            peeled += 1
+    assert peeled >= 10  # texts of one piece size; the others are cut anew
+
+
+def test_next_texts_with_outlying_and_null_ids(spark):
+    rng = random.Random(3)
+    ids = [*range(-20, 400), 2**62, -(2**63), 2**63 - 1] + [None] * 60
+    texts = [f"text {k}" for k in range(len(ids))]
+    order = list(range(len(ids)))
+    rng.shuffle(order)
+    df = spark.createDataFrame([(ids[k], texts[k]) for k in order], "doc_id long, text string")
+    hashes = {r.text: r.h for r in df.select("text", F.xxhash64("text").alias("h")).collect()}
+    rows = sorted(zip(ids, texts), key=lambda r: (r[0] is not None, r[0] if r[0] is not None else hashes[r[1]]))
+    want = {t: rows[(k + 1) % len(rows)][1] for k, (_, t) in enumerate(rows)}
+    for per in (3, 1000):
+        assert {r.text: r.next_text for r in fingerprints.with_next(df, per).collect()} == want
+
+
 def test_near_duplicates_as_sql(spark):
     import duckdb
 
