@@ -79,17 +79,17 @@ def fingerprint(keys: Column) -> Column:
     return F.aggregate(entries, start, step, written)
 
 
-def differences(pairs: DataFrame, cells: float = 1.5, rounds: int = 5, levels: int = 8, recovered: bool = True, first: int | None = None) -> DataFrame:
+def differences(pairs: DataFrame, cells: float = 4.0, rounds: int = 5, levels: int = 8, recovered: bool = True, first: int | None = None) -> DataFrame:
     """``(pair, only_a, only_b, keys_a, keys_b)``: numbers of digests that only ``a`` or only ``b`` hold, and which.
 
     ``pairs`` has ``pair long`` (unique), ``a`` and ``b array<long>`` (distinct digests). ``cells`` is the
-    number of cells for each digest of the first try; every retry doubles it. With ``first``, a try of so
-    many cells in all, whatever the sets' sizes, comes before. What ``levels`` tries
+    number of cells for each digest of the first try; every retry takes four times as many, since only cells in
+    use are rows. With ``first``, a try of so many cells in all, whatever the sets' sizes, comes before. What ``levels`` tries
     leave, if anything, is compared digest by digest. ``keys_*`` are null unless ``recovered``.
     """
     todo, done = pairs, []
     sizes = [F.lit(first // 3).cast("long")] if first else []
-    sizes += [F.ceil((F.size("a") + F.size("b")) * F.lit(cells * 2**level / 3)).cast("long") + 2 for level in range(levels)]
+    sizes += [F.ceil((F.size("a") + F.size("b")) * F.lit(cells * 4**level / 3)).cast("long") + 2 for level in range(levels)]
     for salt, size in enumerate(sizes):
         tried = save(_peel(todo, size, salt, rounds, recovered), "peeled")
         good = tried.where("NOT stuck").drop("stuck")
