@@ -8,7 +8,7 @@ from pyspark.sql import functions as F
 
 from edgestream.capture import bitmatrix
 from edgestream.mine.counting import WIDEST
-from edgestream.vocab import adjacency
+from edgestream.vocab import degrees
 
 
 @dataclass
@@ -24,7 +24,7 @@ def profile(window, minsup: int) -> Profile:
     """A few sums over the window: frequent edges, their mean number of frequent neighbours, non-zero words."""
     sums = bitmatrix.row_sums(window.bits).where(F.col("support") >= minsup)
     own = window.vocabulary.join(sums.select("edge_id"), "edge_id", "left_semi")
-    n = adjacency(own).agg(F.count("*"), F.avg(F.size("nbrs"))).head()
+    n = degrees(own).agg(F.count("*"), F.avg("n_neighbors")).head()
     size = window.bits.agg(F.count("*"), F.sum(F.bit_count("bits"))).head()
     return Profile(window.n_tx, n[0], float(n[1] or 0), size[0], int(size[1] or 0))
 
