@@ -53,10 +53,10 @@ def parsed(docs: DataFrame) -> DataFrame:
     # As an array's element the clean text is made once, however often it is named.
     text = F.transform(F.array(clean), masked)[0]
     rows = docs.where(F.col("text").isNotNull()).select("doc_id", F.xxhash64("text").alias("th"), _lines(text).alias("lines"))
-    rows = rows.select("doc_id", "th", "lines", F.transform("lines", lambda x: F.xxhash64(x)).alias("hs"))
-    total = F.aggregate("hs", F.lit(0).cast("long"), lambda a, h: a + F.when(h == F.xxhash64(F.lit("")), F.lit(0)).otherwise(_share(h)))
-    rows = rows.select("doc_id", "th", "hs", total.alias("total"), F.posexplode("lines").alias("i", "x")).where("x != ''")
-    rows = rows.select("doc_id", "th", "i", "hs", "total", "x", F.split("x", " ").alias("t"))
+    total = F.aggregate("lines", F.lit(0).cast("long"), lambda a, x: a + F.when(x == "", F.lit(0)).otherwise(_share(F.xxhash64(x))))
+    # An inner explode adds a filter on the list's size, which makes the list a second time; no list here is empty.
+    rows = rows.select("doc_id", "th", total.alias("total"), F.posexplode_outer("lines").alias("i", "x")).where("x != ''")
+    rows = rows.select("doc_id", "th", "i", "total", "x", F.split("x", " ").alias("t"))
     n, rest = F.size("t"), F.size("t") - LEADING
     count = F.least(rest, F.lit(SEGMENTS))
     start = lambda s: F.floor(s * rest / count).cast("int")
@@ -66,7 +66,7 @@ def parsed(docs: DataFrame) -> DataFrame:
     # A line of variable tokens alone says nothing that could recur.
     rows = rows.where(F.replace(F.replace("x", F.lit(VARIABLE), F.lit("")), F.lit(" "), F.lit("")) != "")
     return rows.select(
-        "doc_id", "th", "i", n.alias("n"), F.xxhash64(n, F.substring_index("x", " ", LEADING)).alias("leaf"), F.get("hs", F.col("i")).alias("h"),
+        "doc_id", "th", "i", n.alias("n"), F.xxhash64(n, F.substring_index("x", " ", LEADING)).alias("leaf"), F.xxhash64("x").alias("h"),
         segments.alias("seg"), "total",
     )
 
@@ -88,10 +88,10 @@ def templates(distinct: DataFrame) -> DataFrame:
     """``(h, key, texts, first)`` of the templates that several distinct lines in several texts share, a row for each of their lines."""
     long = distinct.where("seg IS NOT NULL")
     shared = long.groupBy("leaf").agg(F.count("*").alias("m")).where("m > 1").select("leaf")
-    at_leaf = long.join(shared, "leaf").select("h", "texts", "low", "high", "first", F.explode(_masks(F.col("seg"), F.col("leaf"))).alias("key"))
+    at_leaf = long.join(shared, "leaf").select("h", "texts", "low", "high", "first", F.explode_outer(_masks(F.col("seg"), F.col("leaf"))).alias("key"))
     keyed = save(at_leaf, "line-templates")
     # A line in fewer than three texts names them all by the least and the greatest.
-    each = keyed.select("key", "h", "texts", "first", F.explode(F.array_distinct(F.array("low", "high"))).alias("th"))
+    each = keyed.select("key", "h", "texts", "first", F.explode_outer(F.array_distinct(F.array("low", "high"))).alias("th"))
     by_text = each.groupBy("key", "th").agg(F.min("h").alias("a"), F.max("h").alias("z"), F.max("texts").alias("texts"), F.min("first").alias("first"))
     counted = by_text.groupBy("key").agg(F.min("a").alias("a"), F.max("z").alias("z"), F.greatest(F.max("texts"), F.count("*")).alias("texts"), F.min("first").alias("first"))
     several = counted.where("a != z AND texts > 1").select("key", "texts", "first")
